@@ -4,10 +4,12 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, functions as F
 
 from .kernel import table
+from .langid import language_id
 from .line_dedup import line_dedup
+from .mixing import mix_sources
 
 Query = Callable[[SparkSession, str], DataFrame]
 
@@ -29,9 +31,35 @@ FROM m GROUP BY doc_id
 """
 
 
+def op5_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return mix_sources(table(spark, sf_dir, "documents").select("doc_id", "source", "text"))
+
+
+SQL_OP5 = """
+WITH mass AS (SELECT coalesce(source, chr(0) || 'none') AS s, coalesce(sum(length(text)), 0)::DOUBLE AS mass FROM documents GROUP BY 1),
+rates AS (SELECT s, CASE WHEN mass = 0 THEN 1.0 ELSE pow(mass, 0.7) / sum(pow(mass, 0.7)) OVER () * sum(mass) OVER () / mass END AS rate FROM mass),
+cdf AS (SELECT s, k, sum(exp(-rate + k * ln(rate) - lgamma(k + 1))) OVER (PARTITION BY s ORDER BY k) AS c FROM rates, range(0, 60) t(k)),
+u AS (SELECT *, ('0x' || substr(md5('mix:' || doc_id), 1, 13))::BIGINT / 4503599627370496.0 AS u FROM documents),
+n AS (SELECT doc_id, source, text, (SELECT count(*) FROM cdf WHERE cdf.s = coalesce(u.source, chr(0) || 'none') AND c <= u.u) AS n_copies FROM u)
+SELECT doc_id, source, text, copy::INTEGER AS copy, n_copies::INTEGER AS n_copies, md5('mix:' || doc_id || ':' || copy) AS shuffle_key
+FROM (SELECT *, unnest(range(1, n_copies + 1)) AS copy FROM n WHERE n_copies > 0)
+"""
+
+
+def fold(modulus: int) -> Column:
+    return F.pmod(F.crc32(F.col("doc_id").cast("string")), F.lit(modulus))
+
+
+def op7_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    training = docs.where(F.coalesce(fold(4) != 2, F.lit(False))).select("text", "lang")
+    out = language_id(docs.select("doc_id", "text"), training)
+    return out.select("doc_id", (fold(4) == 2).alias("held_out"), "lang_pred", "score", "rejected")
+
+
 def queries() -> dict[str, Query]:
-    return {"op2_line_dedup": op2_line_dedup}
+    return {"op2_line_dedup": op2_line_dedup, "op5_mix_sources": op5_mix_sources, "op7_language_id": op7_language_id}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op2_line_dedup": SQL_OP2}
+    return {"op2_line_dedup": SQL_OP2, "op5_mix_sources": SQL_OP5}
