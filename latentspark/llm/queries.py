@@ -10,10 +10,15 @@ from .kernel import table
 from .langid import language_id
 from .line_dedup import line_dedup
 from .mixing import mix_sources
+from .toxicity import toxicity
 
 Query = Callable[[SparkSession, str], DataFrame]
 
 
+def fold(modulus: int) -> Column:
+    return F.pmod(F.crc32(F.col("doc_id").cast("string")), F.lit(modulus))
+
+
 def op2_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = line_dedup(table(spark, sf_dir, "documents").select("doc_id", "text"))
     return out.select("doc_id", "n_lines", "n_dropped", "kept_sha256")
@@ -31,6 +36,12 @@ FROM m GROUP BY doc_id
 """
 
 
+def op3_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    labels = table(spark, sf_dir, "labels").where(F.coalesce(fold(3) != 1, F.lit(False)))
+    out = toxicity(table(spark, sf_dir, "documents").select("doc_id", "text"), labels)
+    return out.select("doc_id", (fold(3) == 1).alias("held_out"), "score", (F.col("score") >= 0.7).cast("int").alias("predicted"), "spans")
+
+
 def op5_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mix_sources(table(spark, sf_dir, "documents").select("doc_id", "source", "text"))
 
@@ -46,10 +57,6 @@ FROM (SELECT *, unnest(range(1, n_copies + 1)) AS copy FROM n WHERE n_copies > 0
 """
 
 
-def fold(modulus: int) -> Column:
-    return F.pmod(F.crc32(F.col("doc_id").cast("string")), F.lit(modulus))
-
-
 def op7_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     training = docs.where(F.coalesce(fold(4) != 2, F.lit(False))).select("text", "lang")
@@ -58,7 +65,7 @@ def op7_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Query]:
-    return {"op2_line_dedup": op2_line_dedup, "op5_mix_sources": op5_mix_sources, "op7_language_id": op7_language_id}
+    return {"op2_line_dedup": op2_line_dedup, "op3_toxicity": op3_toxicity, "op5_mix_sources": op5_mix_sources, "op7_language_id": op7_language_id}
 
 
 def oracle_sql() -> dict[str, str]:
