@@ -32,6 +32,15 @@ _INVERSE = pow(_BASE, -1, 1 << 64)
 _powers: dict[str, np.ndarray] = {}
 
 
+def fold_case(data: np.ndarray) -> np.ndarray:
+    """Lower case for A-Z and for the Latin-1 letters, which keep their length in UTF-8."""
+    out = LOWER[data]
+    if len(data) > 1:
+        second = (data[:-1] == 0xC3) & (data[1:] >= 0x80) & (data[1:] <= 0x9E) & (data[1:] != 0x97)
+        out[1:][second] += 32
+    return out
+
+
 def mix(x: np.ndarray) -> np.ndarray:
     """A 64-bit finaliser (shift-multiply rounds); a bijection, so it adds no collisions."""
     x = x.astype(np.uint64, copy=True)

@@ -19,12 +19,12 @@ from pyspark.sql import DataFrame, functions as F
 from . import kernel as K
 
 U = np.uint64
-_FOLD = np.where(K.LETTER, K.LOWER, 32).astype(np.uint32)
+_GAP = np.where(K.LETTER, np.arange(256), 32).astype(np.uint32)
 
 
 def grams(data: np.ndarray, offs: np.ndarray, buckets: int):
     """For n = 3 and 4: bucket of the gram at each byte; bucket ``buckets`` where none begins."""
-    x = _FOLD[data]
+    x = _GAP[K.fold_case(data)]
     n = len(x)
     left = np.repeat(offs[1:], np.diff(offs)) - np.arange(n)
     pad = np.concatenate([x, np.full(4, 32, np.uint32)])

@@ -6,6 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import Column, DataFrame, SparkSession, functions as F
 
+from .editprint import edit_fingerprints
 from .kernel import table
 from .langid import language_id
 from .line_dedup import line_dedup
@@ -64,8 +65,12 @@ def op7_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("doc_id", (fold(4) == 2).alias("held_out"), "lang_pred", "score", "rejected")
 
 
+def op10_edit_fingerprint(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return edit_fingerprints(table(spark, sf_dir, "documents"))
+
+
 def queries() -> dict[str, Query]:
-    return {"op2_line_dedup": op2_line_dedup, "op3_toxicity": op3_toxicity, "op5_mix_sources": op5_mix_sources, "op7_language_id": op7_language_id}
+    return {"op2_line_dedup": op2_line_dedup, "op3_toxicity": op3_toxicity, "op5_mix_sources": op5_mix_sources, "op7_language_id": op7_language_id, "op10_edit_fingerprint": op10_edit_fingerprint}
 
 
 def oracle_sql() -> dict[str, str]:

@@ -36,7 +36,7 @@ def tokens(data: np.ndarray, offs: np.ndarray):
 
 
 def features(data: np.ndarray, starts: np.ndarray, ends: np.ndarray, row: np.ndarray) -> list[np.ndarray]:
-    h = K.Spans(K.LOWER[data])
+    h = K.Spans(K.fold_case(data))
     size = ends - starts
 
     def hashed(kind: int, a: np.ndarray, b: np.ndarray, ok: np.ndarray | None = None) -> np.ndarray:
