@@ -6,11 +6,14 @@ from collections.abc import Callable
 
 from pyspark.sql import Column, DataFrame, SparkSession, functions as F
 
+from .decontaminate import contaminated
 from .editprint import edit_fingerprints
+from .html_text import extract_text
 from .kernel import table
 from .langid import language_id
 from .line_dedup import line_dedup
 from .mixing import mix_sources
+from .quality import weak_quality
 from .toxicity import toxicity
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -65,12 +68,24 @@ def op7_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("doc_id", (fold(4) == 2).alias("held_out"), "lang_pred", "score", "rejected")
 
 
+def op4_weak_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return weak_quality(table(spark, sf_dir, "documents").select("doc_id", "text")).drop("text")
+
+
+def op6_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return contaminated(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+
+
+def op9_html_text(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return extract_text(table(spark, sf_dir, "pages"))
+
+
 def op10_edit_fingerprint(spark: SparkSession, sf_dir: str) -> DataFrame:
     return edit_fingerprints(table(spark, sf_dir, "documents"))
 
 
 def queries() -> dict[str, Query]:
-    return {"op2_line_dedup": op2_line_dedup, "op3_toxicity": op3_toxicity, "op5_mix_sources": op5_mix_sources, "op7_language_id": op7_language_id, "op10_edit_fingerprint": op10_edit_fingerprint}
+    return {"op2_line_dedup": op2_line_dedup, "op3_toxicity": op3_toxicity, "op4_weak_quality": op4_weak_quality, "op5_mix_sources": op5_mix_sources, "op6_decontaminate": op6_decontaminate, "op7_language_id": op7_language_id, "op9_html_text": op9_html_text, "op10_edit_fingerprint": op10_edit_fingerprint}
 
 
 def oracle_sql() -> dict[str, str]:
