@@ -12,6 +12,7 @@ from .html_text import extract_text
 from .kernel import table
 from .langid import language_id
 from .line_dedup import line_dedup
+from .lm import score_texts
 from .mixing import mix_sources
 from .quality import weak_quality
 from .toxicity import toxicity
@@ -76,6 +77,11 @@ def op6_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
     return contaminated(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
 
 
+def op8_context_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    out = score_texts(table(spark, sf_dir, "documents"), fold(5) != 1)
+    return out.withColumn("held_out", fold(5) == 1)
+
+
 def op9_html_text(spark: SparkSession, sf_dir: str) -> DataFrame:
     return extract_text(table(spark, sf_dir, "pages"))
 
@@ -85,7 +91,7 @@ def op10_edit_fingerprint(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Query]:
-    return {"op2_line_dedup": op2_line_dedup, "op3_toxicity": op3_toxicity, "op4_weak_quality": op4_weak_quality, "op5_mix_sources": op5_mix_sources, "op6_decontaminate": op6_decontaminate, "op7_language_id": op7_language_id, "op9_html_text": op9_html_text, "op10_edit_fingerprint": op10_edit_fingerprint}
+    return {"op2_line_dedup": op2_line_dedup, "op3_toxicity": op3_toxicity, "op4_weak_quality": op4_weak_quality, "op5_mix_sources": op5_mix_sources, "op6_decontaminate": op6_decontaminate, "op7_language_id": op7_language_id, "op8_context_mixing": op8_context_mixing, "op9_html_text": op9_html_text, "op10_edit_fingerprint": op10_edit_fingerprint}
 
 
 def oracle_sql() -> dict[str, str]:
