@@ -14,6 +14,7 @@ from .langid import language_id
 from .line_dedup import line_dedup
 from .lm import score_texts
 from .mixing import mix_sources
+from .ngram_join import near_classes
 from .quality import weak_quality
 from .toxicity import toxicity
 
@@ -24,6 +25,23 @@ def fold(modulus: int) -> Column:
     return F.pmod(F.crc32(F.col("doc_id").cast("string")), F.lit(modulus))
 
 
+def op1_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return near_classes(table(spark, sf_dir, "documents"))
+
+
+SQL_OP1 = r"""
+WITH RECURSIVE w AS (
+  SELECT doc_id, list_filter(string_split_regex(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[\x20\x09-\x0D]+'), lambda x: x <> '') AS w FROM documents),
+s AS (SELECT doc_id, CASE WHEN len(w) = 0 THEN [] WHEN len(w) < 5 THEN [array_to_string(w, ' ')]
+        ELSE list_distinct(list_transform(range(1, len(w) - 3), lambda i: array_to_string(w[i:i + 4], ' '))) END AS s FROM w),
+x AS (SELECT doc_id, len(s) AS n, unnest(s) AS g FROM s),
+links AS (SELECT a.doc_id AS a, b.doc_id AS b FROM x a JOIN x b ON a.g = b.g AND a.doc_id <> b.doc_id
+          GROUP BY a.doc_id, b.doc_id, a.n, b.n HAVING 100 * count(*) >= 75 * (a.n + b.n - count(*))),
+reach AS (SELECT a, b FROM links UNION SELECT r.a, l.b FROM reach r JOIN links l ON r.b = l.a)
+SELECT doc_id, len(s)::BIGINT AS n_shingles, least(doc_id, coalesce((SELECT min(b) FROM reach WHERE a = doc_id), doc_id)) AS component_id FROM s
+"""
+
+
 def op2_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = line_dedup(table(spark, sf_dir, "documents").select("doc_id", "text"))
     return out.select("doc_id", "n_lines", "n_dropped", "kept_sha256")
@@ -91,8 +109,8 @@ def op10_edit_fingerprint(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Query]:
-    return {"op2_line_dedup": op2_line_dedup, "op3_toxicity": op3_toxicity, "op4_weak_quality": op4_weak_quality, "op5_mix_sources": op5_mix_sources, "op6_decontaminate": op6_decontaminate, "op7_language_id": op7_language_id, "op8_context_mixing": op8_context_mixing, "op9_html_text": op9_html_text, "op10_edit_fingerprint": op10_edit_fingerprint}
+    return {"op1_ngram_join": op1_ngram_join, "op2_line_dedup": op2_line_dedup, "op3_toxicity": op3_toxicity, "op4_weak_quality": op4_weak_quality, "op5_mix_sources": op5_mix_sources, "op6_decontaminate": op6_decontaminate, "op7_language_id": op7_language_id, "op8_context_mixing": op8_context_mixing, "op9_html_text": op9_html_text, "op10_edit_fingerprint": op10_edit_fingerprint}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op2_line_dedup": SQL_OP2, "op5_mix_sources": SQL_OP5}
+    return {"op1_ngram_join": SQL_OP1, "op2_line_dedup": SQL_OP2, "op5_mix_sources": SQL_OP5}
