@@ -29,7 +29,7 @@ from pyspark.sql import DataFrame, functions as F
 from . import kernel as K
 
 U = np.uint64
-BLOCK = 16
+BLOCK = 4
 _TERM = K.LETTER.copy()
 _TERM[48:58] = True
 
@@ -158,8 +158,8 @@ def search(index: Index, h: np.ndarray, row: np.ndarray, least: float):
     for a in range(0, len(head), 4096):  # a bounded matrix of bounds at a time
         heads = head[a : a + 4096]
         end = head[a + 4096] if a + 4096 < len(head) else len(r)
-        bound = np.add.reduceat(index.bound[t[heads[0] : end]], heads - heads[0], axis=0, dtype=np.float64)
-        for i, block in zip(*np.nonzero(bound >= least), strict=True):
+        bound = np.add.reduceat(index.bound[t[heads[0] : end]], heads - heads[0], axis=0)
+        for i, block in zip(*np.nonzero(bound >= least - 1e-4), strict=True):
             lo = heads[i]
             hi = heads[i + 1] if i + 1 < len(heads) else end
             start = int(w[lo]) * stride
@@ -171,7 +171,7 @@ def _covered(part: np.ndarray, present: np.ndarray) -> float:
     return float(np.isin(part, present).mean()) if len(part) else 1.0
 
 
-def contaminated(docs: DataFrame, items: DataFrame, least: float = 0.5, question: float = 0.6, answer: float = 0.5, run: int = 4, min_terms: int = 4, shard_items: int = 4096, shard_chars: int = 16 << 20) -> DataFrame:
+def contaminated(docs: DataFrame, items: DataFrame, least: float = 0.5, question: float = 0.6, answer: float = 0.5, run: int = 4, min_terms: int = 4, shard_items: int = 1024, shard_chars: int = 2 << 20) -> DataFrame:
     """(doc_id, item_id, score, question_overlap, answer_overlap) of every document and item that it holds."""
     spark = docs.sparkSession
     items = items.select(F.col("item_id").cast("long").alias("item_id"), F.col("text").cast("string").alias("text")).where("text IS NOT NULL")
