@@ -190,7 +190,7 @@ def _blocks(percent: int):
     return run
 
 
-def near_classes(docs: DataFrame, size: int = 5, percent: int = 75, short: int = 48, block: int = 256, chunk_bytes: int = 20 << 20) -> DataFrame:
+def near_classes(docs: DataFrame, size: int = 5, percent: int = 75, short: int = 48, block: int = 256, chunk_bytes: int = 8 << 20) -> DataFrame:
     """(doc_id, n_shingles, component_id) of every row."""
     sets = K.materialise(shingle_sets(docs, size, percent, chunk_bytes))
     taking = sets.where("fp1 IS NOT NULL")
