@@ -135,16 +135,15 @@ class Model:
     def viterbi(self, features: list[np.ndarray], offs: np.ndarray) -> np.ndarray:
         return viterbi(self.emit(features), self.trans, offs)
 
-    def fit(self, batches: list[tuple[list[np.ndarray], np.ndarray, np.ndarray]], epochs: int = 8, rate: float = 0.3, decay: float = 1e-4) -> Model:
-        """Adaptive gradient ascent on the likelihood of labelled sequences; a batch is (features, offs, states)."""
+    def fit(self, batches, epochs: int = 8, rate: float = 0.3, decay: float = 1e-4) -> Model:
+        """Adaptive gradient ascent on the likelihood of labelled sequences; ``batches`` can be gone through again and again, a batch is (features, offs, states)."""
         g2w, g2t = np.full_like(self.weight, 1e-3), np.full_like(self.trans, 1e-3)
         s = len(self.trans)
-        layouts = [Layout(o) for _, o, _ in batches]
         for _ in range(epochs):
-            for (features, offs, y), lay in zip(batches, layouts, strict=True):
+            for features, offs, y in batches:
                 if not len(y):
                     continue
-                alpha, beta, psi, t = forward_backward(self.emit(features), self.trans, offs, lay)
+                alpha, beta, psi, t = forward_backward(self.emit(features), self.trans, offs)
                 p = alpha * beta
                 p /= p.sum(1, keepdims=True)
                 heads = offs[:-1][np.diff(offs) > 0]

@@ -16,6 +16,8 @@ offsets count code points; other columns pass through.
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, functions as F
@@ -80,7 +82,7 @@ class Scorer:
         return 1 / (1 + np.exp(-np.clip(x @ self.coef, -30, 30)))
 
 
-def fit(texts: list[str], toxic: np.ndarray, chunk: int = 256) -> Scorer:
+def fit(texts: list[str], toxic: np.ndarray, chunk: int = 128) -> Scorer:
     if not len(texts) or toxic.min() == toxic.max():
         return Scorer(None, np.array([-30.0, 0, 0]))
     docs = []
@@ -98,8 +100,7 @@ def fit(texts: list[str], toxic: np.ndarray, chunk: int = 256) -> Scorer:
     seed = (bad * -odds >= 4) & (bad / n[1] >= 20 * clean / n[0])
     seed[SIZE] = False
 
-    def batches(which: np.ndarray) -> list:
-        out = []
+    def batch(which: np.ndarray) -> Iterator:
         for a in range(0, len(which), chunk):
             part = [docs[i] for i in which[a : a + chunk]]
             lens = [len(d[0]) for d in part]
@@ -108,14 +109,20 @@ def fit(texts: list[str], toxic: np.ndarray, chunk: int = 256) -> Scorer:
             for k in range(1 + len(BEGINNINGS)):
                 y |= seed[f[k]]
             y &= np.repeat(toxic[which[a : a + chunk]], lens)
-            out.append((f, np.concatenate([[0], np.cumsum(lens)]), y))
-        return out
+            yield f, np.concatenate([[0], np.cumsum(lens)]), y
+
+    class Batches:  # put together anew in each epoch, so that the features are held once
+        def __init__(self, which: np.ndarray):
+            self.which = which
+
+        def __iter__(self) -> Iterator:
+            return batch(self.which)
 
     order = np.random.default_rng(5).permutation(len(texts))
     half, rest = order[::2], order[1::2]
-    trial = Model(SIZE, 2).fit(batches(half))
+    trial = Model(SIZE, 2).fit(Batches(half))
     scorer = Scorer(trial, np.zeros(3))
-    x = np.concatenate([scorer.measures(trial.marginals(f, o), o) for f, o, _ in batches(rest)])
+    x = np.concatenate([scorer.measures(trial.marginals(f, o), o) for f, o, _ in Batches(rest)])
     y = toxic[rest]
     w = np.array([-1.0, 1.0, 0.0])
     for _ in range(60):  # Newton steps with a little shrinkage
@@ -124,10 +131,10 @@ def fit(texts: list[str], toxic: np.ndarray, chunk: int = 256) -> Scorer:
         h = (x * (p * (1 - p))[:, None]).T @ x + np.diag([1e-3, 0.5, 0.5])
         w = w + np.clip(np.linalg.solve(h, g), -1, 1)
     w[1:] = np.maximum(w[1:], 0)
-    return Scorer(Model(SIZE, 2).fit(batches(order)), w)
+    return Scorer(Model(SIZE, 2).fit(Batches(order)), w)
 
 
-def toxicity(docs: DataFrame, labelled: DataFrame, toxic_rows: int = 1500, clean_rows: int = 3000) -> DataFrame:
+def toxicity(docs: DataFrame, labelled: DataFrame, toxic_rows: int = 1500, clean_rows: int = 2000) -> DataFrame:
     """Every row of ``docs`` with score and spans; ``labelled`` has doc_id and toxic, for learning."""
     new = ("score", "spans")
     docs = docs.select(*[c for c in docs.columns if c not in new])
