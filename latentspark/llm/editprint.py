@@ -10,7 +10,8 @@ are compared at the coarser of their levels; steps that only one text has count
 agreement that chance gives is taken off.
 
 ``near_pairs`` finds near copies: bands of sampled steps at a level common to neighbouring lengths are
-the keys, rows of a bucket are linked to its smallest row only, and links are verified by likeness.
+the keys, rows of a bucket are linked to its smallest row only, and links are verified by likeness.  It
+is an approximate search: copies that share no band are missed, and its recall is measured in the tests.
 
 Rules for odd input: null is the empty text, whose fingerprint is ``0:``; two empty texts have likeness
 1; equal texts have equal fingerprints; rows with equal doc_id follow one another in text order; the
@@ -20,6 +21,7 @@ document after the last is the first, which for a single row is itself; null doc
 from __future__ import annotations
 
 import hashlib
+import zlib
 
 import numpy as np
 import pyarrow as pa
@@ -81,7 +83,7 @@ class Walks:
         order = np.argsort(first, kind="stable")
         entered, live = 0, np.zeros(0, np.int64)
         j = int(first.min()) if n else 0
-        chars, least = self.chars, int(level.min()) if n else 0
+        chars = self.chars
         while True:
             while entered < n and first[order[entered]] <= j:
                 more = int(np.searchsorted(first[order], j, "right"))
@@ -102,10 +104,13 @@ class Walks:
             levels = step_level[j:until].tolist()
             absolute, stop = pos + at, at + end
             goal_at = goal + at if save is not None else None
+            least = int(lev.min())
+            # a cursor moves by one at most, so places further away than the run of steps are not asked for
+            watch = save is not None and due.any() and int((goal_at - absolute)[due].min()) <= until - j
             for k, (w, sl) in enumerate(zip(words_, levels, strict=True)):
                 inside = absolute < stop
                 c = chars[np.where(inside, absolute, 0)]
-                if save is not None and due.any():
+                if watch:
                     now = due & (absolute >= goal_at)
                     if now.any():
                         came_step[live[now]], came[live[now]] = j + k, absolute[now] - at[now]
@@ -198,6 +203,54 @@ def likeness(a: str, b: str) -> float:
     return float(min(1.0, max(0.0, (same - chance) / max(on.sum() - chance, 1e-9))))
 
 
+def bands(print_: str, rows: int = 6, most: int = 40) -> list[int]:
+    """Keys of runs of ``rows`` sampled symbols, at the fingerprint's level and the next coarser one.
+
+    Texts whose lengths differ by less than a factor of two share one of the levels.
+    """
+    n, steps, symbols = _parse(print_)
+    out = []
+    for lev in (level_of(n), level_of(n) + 1):
+        x = symbols[(_steps["level"][steps] >= lev) & (symbols != PAST)]
+        size = min(len(x), rows)
+        for k in range(min(most, len(x) // size) if size else 0):
+            out.append(zlib.crc32(x[k * size : k * size + size].tobytes(), lev * 64 + k) << 20 | lev << 8 | k)
+    return out
+
+
+def near_pairs(docs: DataFrame, least: float = 0.8, rows: int = 6) -> DataFrame:
+    """(a, b, likeness): documents with a band in common, each linked to the smallest doc_id of the bucket and verified.
+
+    Equal texts have equal fingerprints and are grouped first, so a bucket holds one row for each
+    different text, and a bucket of m rows gives m - 1 candidates.
+    """
+    def run(batches):
+        for b in batches:
+            texts = [t.as_py() or b"" for t in b.column(1).cast(pa.binary())]
+            prints = fingerprints(texts)
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(prints)], ["id", "print"])
+
+    def keys(batches):
+        for b in batches:
+            found = [bands(p, rows) for p in b.column(1).to_pylist()]
+            at = pa.array(np.repeat(np.arange(len(found)), [len(f) for f in found]))
+            yield pa.RecordBatch.from_arrays([b.column(0).take(at), b.column(1).take(at), pa.array([k for f in found for k in f], pa.int64())], ["id", "print", "key"])
+
+    def verify(batches):
+        for b in batches:
+            x = [likeness(p, q) for p, q in zip(b.column(2).to_pylist(), b.column(3).to_pylist(), strict=True)]
+            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(x, pa.float64())], ["a", "b", "likeness"])
+
+    rows_ = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text")).where("doc_id IS NOT NULL")
+    every = K.materialise(rows_.mapInArrow(run, "id long, print string"))
+    one = every.groupBy("print").agg(F.min("id").alias("id"))
+    same = every.join(one.withColumnRenamed("id", "first"), "print").where("id <> first").select(F.col("first").alias("a"), F.col("id").alias("b"), F.lit(1.0).alias("likeness"))
+    keyed = one.select("id", "print").mapInArrow(keys, "id long, print string, key long")
+    first = keyed.groupBy("key").agg(F.min(F.struct("id", "print")).alias("f"))
+    pairs = keyed.join(first, "key").where(F.col("id") != F.col("f.id")).select(F.col("f.id").alias("a"), F.col("id").alias("b"), F.col("f.print").alias("p"), F.col("print").alias("q")).dropDuplicates(["a", "b"])
+    return same.unionByName(pairs.mapInArrow(verify, "a long, b long, likeness double").where(F.col("likeness") >= least))
+
+
 def code_point_array(data: np.ndarray) -> np.ndarray:
     return np.frombuffer(data.tobytes().decode("utf-8").encode("utf-32-le"), np.uint32)
 
@@ -282,8 +335,8 @@ def edit_fingerprints(docs: DataFrame, parts: int | None = None, group_bytes: in
     parts = parts or int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     rows, used = ordered_neighbours(docs.select("doc_id", "text"), parts)
     rows = rows.repartition(max(1, used), "_b").sortWithinPartitions("_b", "_end", F.desc("_key"), "text")
-    out = "doc_id long, n_chars long, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double"
-    names = [x.split()[0] for x in out.split(", ")]
+    out = "doc_id long, n_chars long, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double, bands array<long>"
+    names = [x.split()[0] for x in out.split(", ")]  # bands: keys for candidate search
 
     def run(batches):
         ids, texts, nexts, held = [], [], [], 0
@@ -296,7 +349,7 @@ def edit_fingerprints(docs: DataFrame, parts: int | None = None, group_bytes: in
             following.update(zip(rest, fingerprints(rest), strict=True))
             near = [likeness(x, y) for x, y in zip(a, b, strict=True)]
             near_next = [likeness(x, following[t]) for x, t in zip(a, nexts, strict=True)]
-            return pa.RecordBatch.from_arrays([pa.array(doc, pa.int64()), pa.array(size), pa.array(sha), pa.array(a), pa.array(b), pa.array(near), pa.array(near_next)], names)
+            return pa.RecordBatch.from_arrays([pa.array(doc, pa.int64()), pa.array(size), pa.array(sha), pa.array(a), pa.array(b), pa.array(near), pa.array(near_next), pa.array([bands(x) for x in a], pa.list_(pa.int64()))], names)
 
         for batch in batches:
             bucket, end, doc = batch.column(3).to_numpy(zero_copy_only=False), batch.column(4).to_pylist(), batch.column(1).to_pylist()

@@ -108,7 +108,7 @@ class PerfectHash:
 
     @staticmethod
     def _slot(keys: np.ndarray, level: int, m: int) -> np.ndarray:
-        return (K.mix(keys ^ (U(level + 1) * _SALT)) % U(m)).astype(np.int64)
+        return (K.mix(keys ^ U((level + 1) * int(_SALT) % 2**64)) % U(m)).astype(np.int64)
 
     @staticmethod
     def _ranks(packed: np.ndarray) -> np.ndarray:

@@ -68,3 +68,21 @@ def test_odd_tables(spark):
     assert len(one) == 1 and one[0]["near_next"] == 1.0
     twice = E.edit_fingerprints(spark.createDataFrame([(1, "abcdef"), (1, "abcdef")], DOC)).collect()
     assert len(twice) == 2 and np.isclose([r["near_next"] for r in twice], 1).all()
+
+
+def test_near_pairs_find_copies(spark):
+    rng = random.Random(5)
+    rows, planted = [], []
+    for g in range(60):
+        base = "".join(rng.choice("abcdefghij klmnop ") for _ in range(rng.randint(300, 1500)))
+        rows.append((2 * g, base))
+        t = list(base)
+        for _ in range(len(t) // 100):
+            t[rng.randrange(len(t))] = rng.choice("xyz")
+        rows.append((2 * g + 1, "".join(t)))
+        planted.append((2 * g, 2 * g + 1))
+    rows.append((500, rows[0][1]))
+    found = {(r["a"], r["b"]): r["likeness"] for r in E.near_pairs(spark.createDataFrame(rows, DOC), 0.6).collect()}
+    assert found[0, 500] == 1.0
+    assert sum(p in found for p in planted) / len(planted) >= 0.9
+    assert all(b - a == 1 or (a, b) == (0, 500) or b == 500 or a // 2 == b // 2 for a, b in found)
