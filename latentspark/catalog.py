@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 
 from latentspark import registry
-from latentspark.queries import chains, mixtures, placing, profiles, replicas, streams, surround, topics  # noqa: F401
+from latentspark.queries import chains, experiments, mixtures, placing, profiles, replicas, streams, surround, topics  # noqa: F401
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:

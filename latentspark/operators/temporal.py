@@ -153,7 +153,7 @@ def barrier_reduce(df: DataFrame, value: str, tasks: int = 4) -> float:
         mine = sum(r[0] for r in rows)
         yield sum(float(x) for x in ctx.allGather(str(mine)))
 
-    return df.select(F.col(value).cast("double")).rdd.map(tuple).repartition(tasks).barrier().mapPartitions(run).first()
+    return df.select(F.col(value).cast("double")).rdd.map(tuple).repartition(tasks).barrier().mapPartitions(run).collect()[0]  # one number from each task
 
 
 def assign_users(users: DataFrame, p: int) -> DataFrame:
