@@ -60,6 +60,11 @@ def shingles(data: np.ndarray, offs: np.ndarray, size: int) -> tuple[np.ndarray,
     return out[new], np.searchsorted(rows[new], np.arange(n + 1))
 
 
+def counted(h: np.ndarray) -> np.ndarray:
+    """What is counted of a shingle: its upper 48 bits.  They only set the order of shingles, so a shared value costs time, not links."""
+    return h & ~U(0xFFFF)
+
+
 def needed(n: int, percent: int) -> int:
     """Least overlap of a set of n with any set that it links to."""
     return -(-percent * n // 100)
@@ -95,7 +100,7 @@ def shingle_sets(docs: DataFrame, size: int, percent: int, chunk_bytes: int) ->
         known = np.array(t.column("doc_id").is_valid())
         for lo, data, offs in C.text_slices(t):
             h, edges = shingles(data, offs, size)
-            keys.append(h[np.repeat(known[lo : lo + len(edges) - 1], np.diff(edges))])
+            keys.append(counted(h[np.repeat(known[lo : lo + len(edges) - 1], np.diff(edges))]))
         k = np.concatenate(keys)
         k.sort()
         head = np.flatnonzero(np.concatenate([[True], k[1:] != k[:-1]])) if len(k) else np.zeros(0, np.int64)
@@ -111,12 +116,13 @@ def shingle_sets(docs: DataFrame, size: int, percent: int, chunk_bytes: int) ->
         ids = t.column("doc_id").to_pylist()
         parts = [(lo, *shingles(data, offs, size)) for lo, data, offs in C.text_slices(t)]
         known = np.array(t.column("doc_id").is_valid())
-        k = np.concatenate([h[np.repeat(known[lo : lo + len(e) - 1], np.diff(e))] for lo, h, e in parts])
+        k = np.concatenate([counted(h[np.repeat(known[lo : lo + len(e) - 1], np.diff(e))]) for lo, h, e in parts])
         k = np.unique(k)
         count = C.answered(replies, k, bits)
         for lo, h, edges in parts:
-            at = np.minimum(np.searchsorted(k, h), max(0, len(k) - 1))
-            df = np.where(k[at] == h, count[at], 1) if len(k) else np.ones(len(h), np.int64)
+            c = counted(h)
+            at = np.minimum(np.searchsorted(k, c), max(0, len(k) - 1))
+            df = np.where(k[at] == c, count[at], 1) if len(k) else np.ones(len(h), np.int64)
             again = df > 1
             repeated = np.concatenate([[0], np.cumsum(again)])
             a, b = K.mix(h), K.mix(h ^ U(0x5851F42D4C957F2D))
