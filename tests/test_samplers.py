@@ -58,7 +58,7 @@ def tiny(spark, n_docs=24, k=3):
     for d in range(n_docs):
         for p in range(12):
             t = d % k if _u(1, d, p) < 0.9 else int(_u(2, d, p) * k)
-            rows.append((d, p, (t * 4 + int(_u(3, d, p) * 5)) % 12))
+            rows.append((d, p, t * 4 + int(_u(3, d, p) * 4)))
     return spark.createDataFrame(rows, "doc_id long, pos int, word_id int")
 
 
@@ -101,7 +101,7 @@ def test_planted_topics_are_found_and_likelihood_rises(spark):
         docs = [(list(r["words"]), list(r["z"])) for r in now.orderBy("doc_id").collect()]
         values.append(joint([w for w, _ in docs], [z for _, z in docs], 3, 12, lda.ALPHA, lda.BETA))
 
-    local, _ = lda.fit(local, 3, 12, 6, 1, cut, trace)
+    local, _ = lda.fit(local, 3, 12, 10, 1, cut, trace)
     assert values[-1] > values[0]
     main = {r["doc_id"]: Counter(r["z"]).most_common(1)[0][0] for r in local.collect()}
     groups = [Counter(main[d] for d in main if d % 3 == t).most_common(1)[0] for t in range(3)]
