@@ -218,7 +218,7 @@ def bands(print_: str, rows: int = 6, most: int = 40) -> list[int]:
     return out
 
 
-def near_pairs(docs: DataFrame, least: float = 0.8, rows: int = 6) -> DataFrame:
+def near_pairs(docs: DataFrame, least: float = 0.5, rows: int = 6) -> DataFrame:
     """(a, b, likeness): documents with a band in common, each linked to the smallest doc_id of the bucket and verified.
 
     Equal texts have equal fingerprints and are grouped first, so a bucket holds one row for each

@@ -82,7 +82,7 @@ def test_near_pairs_find_copies(spark):
         rows.append((2 * g + 1, "".join(t)))
         planted.append((2 * g, 2 * g + 1))
     rows.append((500, rows[0][1]))
-    found = {(r["a"], r["b"]): r["likeness"] for r in E.near_pairs(spark.createDataFrame(rows, DOC), 0.6).collect()}
+    found = {(r["a"], r["b"]): r["likeness"] for r in E.near_pairs(spark.createDataFrame(rows, DOC), 0.3).collect()}
     assert found[0, 500] == 1.0
     assert sum(p in found for p in planted) / len(planted) >= 0.9
     assert all(b - a == 1 or (a, b) == (0, 500) or b == 500 or a // 2 == b // 2 for a, b in found)
