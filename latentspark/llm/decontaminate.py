@@ -65,15 +65,19 @@ class Item:
 
 
 class Index:
-    def __init__(self, items: list[Item], k1: float = 1.2, b: float = 0.75):
+    """Index of a shard of items; ``statistics`` gives number, mean length and term frequencies over all items."""
+
+    def __init__(self, items: list[Item], k1: float = 1.2, b: float = 0.75, statistics=None):
         self.items = items = [i for i in items if len(i.all)]
         n = len(items)
         pairs = [np.unique(i.all, return_counts=True) for i in items]
         self.vocabulary = np.unique(np.concatenate([p[0] for p in pairs])) if n else np.zeros(0, np.uint64)
         at = [np.searchsorted(self.vocabulary, p[0]) for p in pairs]
         df = np.bincount(np.concatenate(at), minlength=len(self.vocabulary)) if n else np.zeros(0)
-        idf = np.log1p((n - df + 0.5) / (df + 0.5))
-        mean = np.mean([len(i.all) for i in items]) if n else 1
+        whole, mean = n, np.mean([len(i.all) for i in items]) if n else 1
+        if statistics is not None:
+            whole, mean, df = statistics(self.vocabulary)
+        idf = np.log1p((whole - df + 0.5) / (df + 0.5))
         self.n_blocks = -(-n // BLOCK)
         self.bound = np.zeros((len(self.vocabulary), max(1, self.n_blocks)), np.float32)
         self.postings: list[dict[int, list[tuple[int, float]]]] = [{} for _ in range(self.n_blocks)]
@@ -167,6 +171,33 @@ def search(index: Index, h: np.ndarray, row: np.ndarray, least: float):
                 yield int(r[lo]), item, score, start, start + 2 * stride
 
 
+def corpus_statistics(items: DataFrame, vocabulary: np.ndarray) -> tuple[int, float, np.ndarray]:
+    """Number of items with terms, their mean length, and in how many items each term of a shard's vocabulary is."""
+    def count(batches):
+        for b in batches:
+            n = size = 0
+            df = np.zeros(len(vocabulary), np.int64)
+            for _, _, data, offs in K.slices(b.column(0)):
+                h, row = terms(data, offs)
+                n, size = n + len(np.unique(row)), size + len(h)
+                key = np.unique(np.stack([row.astype(np.uint64), h]), axis=1)[1]
+                at = np.minimum(np.searchsorted(vocabulary, key), len(vocabulary) - 1)
+                df += np.bincount(at[vocabulary[at] == key], minlength=len(vocabulary))
+            some = np.flatnonzero(df)
+            yield pa.RecordBatch.from_arrays([pa.array(np.append(some, [-1, -2])), pa.array(np.append(df[some], [n, size]))], ["term", "n"])
+
+    out = np.zeros(len(vocabulary), np.int64)
+    n = size = 0
+    for r in items.select("text").mapInArrow(count, "term long, n long").groupBy("term").agg(F.sum("n").alias("n")).toLocalIterator():
+        if r["term"] == -1:
+            n = r["n"]
+        elif r["term"] == -2:
+            size = r["n"]
+        else:
+            out[r["term"]] = r["n"]
+    return n, size / max(1, n), out
+
+
 def _covered(part: np.ndarray, present: np.ndarray) -> float:
     return float(np.isin(part, present).mean()) if len(part) else 1.0
 
@@ -183,7 +214,7 @@ def contaminated(docs: DataFrame, items: DataFrame, least: float = 0.5, question
     result = None
     for shard in range(shards):
         mine = items if shards == 1 else items.where(F.pmod(F.xxhash64("item_id", "text"), F.lit(shards)) == shard)
-        index = Index([Item(r["item_id"], r["text"], run) for r in mine.orderBy("item_id", "text").toLocalIterator()])
+        index = Index([Item(r["item_id"], r["text"], run) for r in mine.orderBy("item_id", "text").toLocalIterator()], statistics=None if shards == 1 else lambda vocabulary: corpus_statistics(items, vocabulary))
         shared = spark.sparkContext.broadcast(index)
 
         def find(batches, shared=shared):

@@ -205,5 +205,5 @@ def test_search_equals_scoring_every_item(spark):
     frame, bench = spark.createDataFrame(rows, "doc_id long, text string"), spark.createDataFrame(items, "item_id long, text string")
     one = {(r["doc_id"], r["item_id"]) for r in D.contaminated(frame, bench).collect()}
     assert {(d, i) for d, _, i, _ in planted} <= one and not {d for d, _ in one} & set(range(60))
-    assert one == {(r["doc_id"], r["item_id"]) for r in D.contaminated(frame, bench, shard_items=1024).collect()}
+    assert one == {(r["doc_id"], r["item_id"]) for r in D.contaminated(frame, bench, shard_items=10).collect()}
     assert D.contaminated(frame, bench.where("false")).count() == 0
