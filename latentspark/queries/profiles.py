@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, functions as F
 
 from latentspark.operators import chain as C, features as X, lda, metrics, temporal as P
+from latentspark.queries import topics as TQ
 from latentspark.registry import query
 from latentspark.sources import tables as T
 from latentspark.sources.tables import load
@@ -166,6 +167,27 @@ def feat_bow(spark, sf):
     return t.groupBy("doc_id", bucket).agg(F.count(F.lit(1)).alias("n"))
 
 
+@query("WITH " + TQ.Z0 + TQ.sweep_sql("t0", "t1", 1) + " SELECT doc_id, " + ", ".join(f"round(((count(*) FILTER (z = {t})) + 1e-1) / (count(*) + 4 * 1e-1), 6) AS p{t}" for t in range(4)) + " FROM t1 GROUP BY doc_id")
+def feat_topics(spark, sf):
+    """Topic shares of every document as a feature vector, spelled out."""
+    from pyspark.ml.functions import vector_to_array
+
+    z, vocab = TQ.start(spark, sf)
+    v = X.topic_shares(lda.theta(lda.count_doc_topic(lda.sweep_frozen(z, TQ.K, TQ.v_size(vocab), 1, TQ.SEED)), TQ.K), TQ.K)
+    a = vector_to_array("topics")
+    return v.select("doc_id", *[F.round(F.get(a, F.lit(t)), 6).alias(f"p{t}") for t in range(TQ.K)])
+
+
+@query("""WITH k AS (SELECT count(DISTINCT l_partkey) AS k, count(*) AS n FROM lineitem), g AS (SELECT unnest([100, 300, 1000]) AS machines)
+SELECT machines::INTEGER AS machines, round(n * 4 / (machines * 1e6), 9) AS rebuild_s, round(k * 2 / (machines * 1e3), 9) AS sync_s, round(k * 16 / (machines * 1e8), 9) AS load_s FROM k, g""")
+def recovery_model(spark, sf):
+    """Modelled recovery: rebuild from all local state, one full synchronisation of all keys, or a load of the snapshot."""
+    li = load(spark, sf, "lineitem").agg(F.count_distinct("l_partkey").alias("k"), F.count(F.lit(1)).alias("n"))
+    g = li.withColumn("machines", F.explode(F.array(F.lit(100), F.lit(300), F.lit(1000))))
+    m = F.col("machines")
+    return g.select("machines", F.round(F.col("n") * 4 / (m * F.lit(1e6)), 9).alias("rebuild_s"), F.round(F.col("k") * 2 / (m * F.lit(1e3)), 9).alias("sync_s"), F.round(F.col("k") * 16 / (m * F.lit(1e8)), 9).alias("load_s"))
+
+
 def _roc(spark, sf, kind: str, sweeps: int = 3) -> DataFrame:
     from latentspark.operators.snapshot import materialiser
 
