@@ -95,18 +95,17 @@ def run(events: DataFrame, symbols: list[str], k: int, days: list[int], sweeps:
     Yields (day, assignments, omega).  Earlier days are never read again.
     """
     cut = cut or (lambda df: df.checkpoint())
-    spark = events.sparkSession
     all_days = init_user_days(events, symbols, k, seed).persist()
-    user = spark.createDataFrame([], "user_id long, topic int, past double")
-    topic = spark.createDataFrame([], "topic int, past double")
-    action = spark.createDataFrame([], "word int, topic int, past double")
+    history = events.sparkSession.createDataFrame([], "kind string, id long, topic int, past double")
     for d in days:
         z = all_days.where(F.col("day_idx") == d)
+        past = lambda kind, key: history.where(F.col("kind") == kind).select(F.col("id").alias(key), "topic", "past")  # noqa: B023, E731
         for s in range(sweeps):
-            z = cut(day_sweep(z, user, topic, action, k, len(symbols), d * 100 + s + 1, seed))
-        n = lambda *keys: z.groupBy(*keys, F.col("z").alias("topic")).agg(F.count(F.lit(1)).alias("n"))  # noqa: B023, E731
-        omega = resample_omega(n(), k, seed=seed, stage=d)
-        user, topic, action = (cut(carry(h, n(*ks), [*ks, "topic"], decay)) for h, ks in ((user, ["user_id"]), (topic, []), (action, ["word"])))
+            z = cut(day_sweep(z, past("user", "user_id"), past("all", "all").drop("all"), past("word", "word"), k, len(symbols), d * 100 + s + 1, seed))
+        each = F.explode(F.array(*[F.struct(F.lit(kind).alias("kind"), key.cast("long").alias("id")) for kind, key in (("user", F.col("user_id")), ("word", F.col("word")), ("all", F.lit(0)))]))
+        today = z.select(each.alias("e"), F.col("z").alias("topic")).groupBy("e.kind", "e.id", "topic").agg(F.count(F.lit(1)).alias("n"))
+        omega = resample_omega(today.where("kind = 'all'"), k, seed=seed, stage=d)
+        history = cut(carry(history, today, ["kind", "id", "topic"], decay))
         yield d, z, omega
 
 

@@ -127,18 +127,22 @@ def sched_compare(spark, sf):
 
 
 SCHED = f"WITH {RANKED}, k AS (SELECT count(DISTINCT p_partkey)::DOUBLE AS k FROM part), " + ", ".join(f"e{r} AS ({eff_sql('o', r)})" for r in (1, 2, 5, 10, 150)) + " " + " UNION ALL ".join(
-    f"SELECT {r} AS fanout, count(*)::BIGINT AS slots, round(max(k) / 150 * {r} * sum(1 / eff_any), 4) AS work FROM e{r}, k" for r in (1, 2, 5, 10, 150)
+    f"SELECT {r} AS fanout, count(*)::BIGINT AS slots, round(max(k) / 150 * {r} * sum(1 / eff_any), 4) AS work, round(max(k) / 150 * {r} * sum(1 / eff_any) * (1 + 1e-2 * ({r} - 1)), 4) AS modelled_time FROM e{r}, k" for r in (1, 2, 5, 10, 150)
 )
 
 
 @query(SCHED)
 def w_schedule(spark, sf):
-    """Schedule experiment over 150 clients: modelled work of a pass is keys moved over the share of servers in use."""
+    """Schedule experiment over 150 clients.
+
+    ``work`` is keys moved over the share of servers in use; ``modelled_time`` lets every further open
+    connection cost a hundredth of the throughput, which is an assumption of ours.
+    """
     k = keys(spark, sf).agg(F.count_distinct("key").cast("double").alias("k"))
     out = None
     for r in (1, 2, 5, 10, 150):
         e = C.measure_efficiency(C.contact_slots(C.orders(spark, 150, 150), r), 150, r).withColumn("eff_any", F.round("eff_any", 6))
-        row = e.join(F.broadcast(k)).agg(F.count(F.lit(1)).alias("slots"), F.round(F.max("k") / 150 * r * F.sum(1 / F.col("eff_any")), 4).alias("work")).select(F.lit(r).alias("fanout"), "slots", "work")
+        row = e.join(F.broadcast(k)).agg(F.count(F.lit(1)).alias("slots"), F.round(F.max("k") / 150 * r * F.sum(1 / F.col("eff_any")), 4).alias("work"), F.round(F.max("k") / 150 * r * F.sum(1 / F.col("eff_any")) * F.lit(1 + 0.01 * (r - 1)), 4).alias("modelled_time")).select(F.lit(r).alias("fanout"), "slots", "work", "modelled_time")
         out = row if out is None else out.unionByName(row)
     return out
 

@@ -24,6 +24,11 @@ def start(spark, sf) -> DataFrame:
     return P.init_user_days(events(spark, sf), C.SYMBOLS, K)
 
 
+def days_of(spark, sf) -> list[int]:
+    """Day numbers in the log, in order: one for each calendar day."""
+    return sorted(r["d"] for r in load(spark, sf, "events").select(T.day_index(F.col("ts")).alias("d")).distinct().collect())
+
+
 @query("SELECT user_id, (ts::DATE)::VARCHAR AS day, (ts::DATE - DATE '2024-01-01')::INTEGER AS day_idx, string_agg(event_type, ' ' ORDER BY ts, event_id) AS actions FROM events GROUP BY user_id, ts::DATE")
 def user_day_bags(spark, sf):
     d = T.user_days(events(spark, sf))
@@ -104,11 +109,11 @@ def tlda_static(spark, sf):
 
 @query()
 def tlda_run_ll(spark, sf):
-    """Log-likelihood of the first days' blocks under day-by-day inference."""
+    """Log-likelihood of every day's block under day-by-day inference."""
     from latentspark.operators.snapshot import materialiser
 
     out = None
-    for d, z, omega in P.run(events(spark, sf), C.SYMBOLS, K, list(range(5)), 2, DECAY, cut=materialiser(spark)):
+    for d, z, omega in P.run(events(spark, sf), C.SYMBOLS, K, days_of(spark, sf), 1, DECAY, cut=materialiser(spark)):
         t = z.select(F.col("user_id").alias("doc_id"), F.col("word").alias("word_id"), "z")
         row = metrics.topic_log_lik(lda.count_word_topic(t), lda.count_doc_topic(t), 5, K).select(F.lit(d).alias("day_idx"), "log_lik", F.lit(omega[0]).alias("omega0"))
         out = row if out is None else out.unionByName(row)
@@ -117,11 +122,11 @@ def tlda_run_ll(spark, sf):
 
 @query()
 def w_daily_profile(spark, sf):
-    """Interest of every user after a week of daily stages."""
+    """Interest of every user on the last day of daily stages."""
     from latentspark.operators.snapshot import materialiser
 
     last = None
-    for d, z, _ in P.run(events(spark, sf), C.SYMBOLS, K, list(range(7)), 1, DECAY, cut=materialiser(spark)):
+    for d, z, _ in P.run(events(spark, sf), C.SYMBOLS, K, days_of(spark, sf), 1, DECAY, cut=materialiser(spark)):
         last = z
     n = last.groupBy(F.col("user_id").alias("doc_id"), F.col("z").alias("topic")).agg(F.count(F.lit(1)).alias("n"))
     return lda.theta(n, K).withColumnRenamed("doc_id", "user_id")

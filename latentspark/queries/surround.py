@@ -94,16 +94,16 @@ def interval_join(spark, sf):
 
 ASOF = """WITH v AS (SELECT l_partkey AS key, o_orderdate AS "at", sum(l_quantity) AS q FROM lineitem JOIN orders ON l_orderkey = o_orderkey GROUP BY ALL),
 c AS (SELECT key, "at", sum(q) OVER (PARTITION BY key ORDER BY "at") AS val FROM v), r AS (SELECT DISTINCT l_partkey AS key, l_shipdate AS "at" FROM lineitem)
-SELECT r.key, r."at"::VARCHAR AS "at", (SELECT arg_max(c.val, c."at") FROM c WHERE c.key = r.key AND c."at" <= r."at") AS val FROM r WHERE r.key % 20 = 0"""
+SELECT r.key, r."at"::VARCHAR AS "at", c.val FROM r ASOF LEFT JOIN c ON r.key = c.key AND r."at" >= c."at" """
 
 
 @query(ASOF)
 def asof_master(spark, sf):
     """The newest master value of a part at every read time."""
     li, o = load(spark, sf, "lineitem"), load(spark, sf, "orders")
-    v = li.join(o, F.col("l_orderkey") == F.col("o_orderkey")).where("l_partkey % 20 = 0").groupBy(F.col("l_partkey").alias("key"), F.col("o_orderdate").alias("at")).agg(F.sum("l_quantity").alias("q"))
+    v = li.join(o, F.col("l_orderkey") == F.col("o_orderkey")).groupBy(F.col("l_partkey").alias("key"), F.col("o_orderdate").alias("at")).agg(F.sum("l_quantity").alias("q"))
     c = v.select("key", "at", F.sum("q").over(W.partitionBy("key").orderBy("at")).alias("val"))
-    reads = li.where("l_partkey % 20 = 0").select(F.col("l_partkey").alias("key"), F.col("l_shipdate").alias("at")).distinct()
+    reads = li.select(F.col("l_partkey").alias("key"), F.col("l_shipdate").alias("at")).distinct()
     return R.asof_join(reads, c, "key", "at", "val").select("key", F.date_format("at", "yyyy-MM-dd HH:mm:ss").alias("at"), "val")
 
 

@@ -92,10 +92,11 @@ def lda_nk(spark, sf):
     return lda.count_topic(start(spark, sf)[0])
 
 
-@query(f"WITH {Z0}{sweep_sql('t0', 't1', 1)} SELECT doc_id, pos::INTEGER AS pos, max(q) FILTER (k = 0) AS q0, max(q) FILTER (k = 1) AS q1, max(q) FILTER (k = 2) AS q2, max(q) FILTER (k = 3) AS q3 FROM q_t1 WHERE doc_id % 10 = 0 GROUP BY ALL", name="lda_weights_sample")
+@query(f"WITH {Z0}{sweep_sql('t0', 't1', 1)} SELECT doc_id, pos::INTEGER AS pos, max(q) FILTER (k = 0) AS q0, max(q) FILTER (k = 1) AS q1, max(q) FILTER (k = 2) AS q2, max(q) FILTER (k = 3) AS q3 FROM q_t1 GROUP BY ALL")
 def lda_weights_sample(spark, sf):
+    """Integer weights of the conditional for every token."""
     z, vocab = start(spark, sf)
-    return lda.topic_weights(z, K, v_size(vocab)).where("doc_id % 10 = 0").select("doc_id", "pos", "q0", "q1", "q2", "q3")
+    return lda.topic_weights(z, K, v_size(vocab)).select("doc_id", "pos", "q0", "q1", "q2", "q3")
 
 
 @query(f"WITH {Z0}{sweep_sql('t0', 't1', 1)} SELECT doc_id, pos::INTEGER AS pos, word_id::INTEGER AS word_id, z FROM t1")
@@ -120,7 +121,7 @@ def lda_sweep_arrays(spark, sf):
     return lda.count_word_topic(lda.sweep_frozen_arrays(z, K, rows, [totals.get(t, 0) for t in range(K)], v_size(vocab), 1, SEED))
 
 
-@query(f"WITH {Z0}{sweep_sql('t0', 't1', 1)}, d AS (SELECT doc_id, count(*) AS total FROM t1 GROUP BY 1), n AS (SELECT doc_id, z AS topic, count(*) AS n FROM t1 GROUP BY ALL) SELECT d.doc_id, k::INTEGER AS topic, round((coalesce(n.n, 0) + 1e-1) / (total + 4 * 1e-1), 6) AS p FROM d CROSS JOIN range(0, 4) r(k) LEFT JOIN n ON n.doc_id = d.doc_id AND n.topic = k", name="lda_theta")
+@query(f"WITH {Z0}{sweep_sql('t0', 't1', 1)}, d AS (SELECT doc_id, count(*) AS total FROM t1 GROUP BY 1), n AS (SELECT doc_id, z AS topic, count(*) AS n FROM t1 GROUP BY ALL) SELECT d.doc_id, k::INTEGER AS topic, round((coalesce(n.n, 0) + 1e-1) / (total + 4 * 1e-1), 6) AS p FROM d CROSS JOIN range(0, 4) r(k) LEFT JOIN n ON n.doc_id = d.doc_id AND n.topic = k")
 def lda_theta(spark, sf):
     z, vocab = start(spark, sf)
     ndk = lda.count_doc_topic(lda.sweep_frozen(z, K, v_size(vocab), 1, SEED))
