@@ -46,7 +46,7 @@ SCALE = float(1 << 40)
 
 
 def scaled(weight: Column) -> Column:
-    """A weight as an integer, so that sums do not depend on order."""
+    """A weight below 2**22 as an integer, so that sums do not depend on order."""
     return F.floor(weight * SCALE).cast("long")
 
 

@@ -43,7 +43,7 @@ def _wide(z: DataFrame, key: str, k: int, prefix: str) -> DataFrame:
     return z.groupBy(key).agg(*[F.sum(F.when(F.col("z") == t, 1).otherwise(0)).alias(f"{prefix}{t}") for t in range(k)])
 
 
-def topic_weights(z: DataFrame, k: int, vocab_size, alpha: float = ALPHA, beta: float = BETA, counts_from: DataFrame | None = None) -> DataFrame:
+def topic_weights(z: DataFrame, k: int, vocab_size, alpha: float | list[float] = ALPHA, beta: float = BETA, counts_from: DataFrame | None = None) -> DataFrame:
     """Tokens with integer weights q0..q(k-1): the collapsed conditional with the token's own count taken off."""
     source = z if counts_from is None else counts_from
     words, docs = _wide(source, "word_id", k, "w"), _wide(z, "doc_id", k, "d")
@@ -51,15 +51,16 @@ def topic_weights(z: DataFrame, k: int, vocab_size, alpha: float = ALPHA, beta:
     joined = z.join(words, "word_id", "left" if counts_from is not None else "inner").join(docs, "doc_id").join(F.broadcast(totals))  # totals is one row
     size = F.lit(float(vocab_size)) if not hasattr(vocab_size, "cast") else vocab_size
     q = []
+    prior = [alpha] * k if isinstance(alpha, float) else alpha
     for t in range(k):
         own = F.when(F.col("z") == t, 1).otherwise(0) if counts_from is None else F.lit(0)
         own_doc = F.when(F.col("z") == t, 1).otherwise(0)
         word = F.coalesce(F.col(f"w{t}"), F.lit(0))
-        q.append(scaled((F.col(f"d{t}") - own_doc + F.lit(alpha)) * (word - own + F.lit(beta)) / (F.col(f"t{t}") - own + size * F.lit(beta))).alias(f"q{t}"))
+        q.append(scaled((F.col(f"d{t}") - own_doc + F.lit(prior[t])) * (word - own + F.lit(beta)) / (F.col(f"t{t}") - own + size * F.lit(beta))).alias(f"q{t}"))
     return joined.select(*z.columns, *q)
 
 
-def sweep_frozen(z: DataFrame, k: int, vocab_size, epoch: int, seed: int = 7, alpha: float = ALPHA, beta: float = BETA, counts_from: DataFrame | None = None, exact: bool = True) -> DataFrame:
+def sweep_frozen(z: DataFrame, k: int, vocab_size, epoch: int, seed: int = 7, alpha: float | list[float] = ALPHA, beta: float = BETA, counts_from: DataFrame | None = None, exact: bool = True) -> DataFrame:
     """New topics for all tokens, each drawn from frozen counts."""
     q = topic_weights(z, k, vocab_size, alpha, beta, counts_from)
     u = (uniform if exact else fast_uniform)(seed, epoch, "doc_id", "pos")

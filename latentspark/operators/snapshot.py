@@ -84,6 +84,14 @@ def rebuild_globals(local: DataFrame) -> DataFrame:
     return long_counts(local)
 
 
+def snapshot_via_sync(path: str, epoch: int, master: DataFrame, replica: DataFrame) -> None:
+    """Baseline: a full synchronisation pass over all keys first, then one table is written."""
+    from latentspark.operators.sync import quiesce
+
+    settled, _ = quiesce(master, replica)
+    write_snapshot(path, epoch, {"master": settled})
+
+
 def checkpoint_plan(mtbf: float, cost: float, machines: int, recovery: float = 0.0) -> dict[str, float]:
     """Interval that balances the cost of snapshots against work lost, by the square-root rule, and the expected overhead."""
     rate = mtbf / machines

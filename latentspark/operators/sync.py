@@ -18,6 +18,13 @@ def open_replicas(master: DataFrame, needed: DataFrame) -> DataFrame:
     return needed.join(master, "key").select("client", "key", F.col("val").alias("cur"), F.col("val").alias("base"), F.lit(False).alias("inflight"))
 
 
+def extend_master(master: DataFrame, keys: DataFrame, group: Group | None = None) -> DataFrame:
+    """Master with the keys that it has not had yet, at the neutral element."""
+    g = group or additive()
+    fresh = keys.select("key").distinct().join(master, "key", "left_anti")
+    return master.select("key", "val").unionByName(fresh.select("key", g.zero().alias("val")))
+
+
 def edit(replica: DataFrame, updates: DataFrame, group: Group | None = None) -> DataFrame:
     """Local edits (client, key, amount) applied to ``cur``."""
     g = group or additive()

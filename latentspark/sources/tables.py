@@ -41,6 +41,14 @@ def build_vocab(tokens: DataFrame, min_count: int = 20, max_df: float | None = N
     return vocab if size is None else vocab.where(F.col("word_id") < size)
 
 
+def extend_vocab(vocab: DataFrame, tokens: DataFrame, min_count: int = 1) -> DataFrame:
+    """Known words with their ids, and new ones numbered after them; known ids never move."""
+    fresh = tokens.join(vocab.select("word"), "word", "left_anti").groupBy("word").agg(F.count(F.lit(1)).alias("n"), F.count_distinct("doc_id").alias("df")).where(F.col("n") >= min_count)
+    known = vocab.agg(F.coalesce(F.max("word_id") + 1, F.lit(0)).alias("_known"))
+    ranked = rank_words(fresh).join(F.broadcast(known))  # known is one row
+    return vocab.select("word", "word_id", "n", "df").unionByName(ranked.select("word", (F.col("word_id") + F.col("_known")).cast("int").alias("word_id"), "n", "df"))
+
+
 def to_ids(tokens: DataFrame, vocab: DataFrame) -> DataFrame:
     """(doc_id, pos, word_id) of the tokens in the vocabulary."""
     return tokens.join(vocab.select("word", "word_id"), "word").select("doc_id", "pos", "word_id")

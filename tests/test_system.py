@@ -146,3 +146,24 @@ def test_plans(spark):
         assert "CartesianProduct" not in plan(n)
     assert "partial_sum" in plan("sync_apply_merged") and "partial_count" in plan("lda_nk")
     assert set(catalog.oracle_sql()) <= set(q)
+
+
+def test_state_grows_without_moving_what_is_known(spark, tmp_path):
+    from latentspark.operators import lda, sync
+    from latentspark.sources import tables as tab
+
+    tok = spark.createDataFrame([(1, 0, "a"), (1, 1, "b"), (1, 2, "a")], "doc_id long, pos int, word string")
+    vocab = tab.build_vocab(tok, 1)
+    more = tok.unionByName(spark.createDataFrame([(2, 0, "z"), (2, 1, "c"), (2, 2, "z"), (2, 3, "a")], tok.schema))
+    ids = {r["word"]: r["word_id"] for r in tab.extend_vocab(vocab, more).collect()}
+    assert ids == {"a": 0, "b": 1, "z": 2, "c": 3}
+    master = spark.createDataFrame([(1, 5.0)], "key long, val double")
+    grown = sync.extend_master(master, spark.createDataFrame([(1,), (2,), (2,)], "key long"))
+    assert sorted(map(tuple, grown.collect())) == [(1, 5.0), (2, 0.0)]
+    replica = sync.open_replicas(grown, spark.createDataFrame([(0, 1), (1, 2)], "client int, key long"))
+    edited = sync.edit(replica, spark.createDataFrame([(0, 1, 2.0)], "client int, key long, amount double"))
+    S.snapshot_via_sync(str(tmp_path / "s"), 1, grown, edited)
+    assert sorted(map(tuple, S.restore(spark, str(tmp_path / "s"))[1]["master"].collect())) == [(1, 7.0), (2, 0.0)]
+    z = lda.init_topics(tab.to_ids(more, tab.build_vocab(more, 1)), 2)
+    even, skewed = (lda.sweep_frozen(z, 2, 4, 1, alpha=a).agg(F.sum("z")).first()[0] for a in (0.1, [1e-9, 1e4]))
+    assert even < skewed == 7
