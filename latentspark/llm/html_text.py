@@ -245,6 +245,8 @@ def labelled_page(rng: random.Random) -> str:
     for kind in ("ad", "side", "share", "form", "notice"):
         if rng.random() < 0.15:
             body.insert(rng.randint(0, len(body)), boil[kind]())
+    if rng.random() < 0.12:
+        body.append(boil["talk"]())
     title = f"<h1>{MARK}{rng.choice([sentence(9), passage()])}</h1>" if rng.random() < 0.85 else ""
     if title and rng.random() < 0.15:
         title = f"<header>{title}</header>"
