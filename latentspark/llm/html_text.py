@@ -149,7 +149,7 @@ SAYINGS = {
     "share": "Share|Tweet|Print|Follow us|Like",
     "side": "Related|Most read|Read more|You may also like|Trending",
     "ad": "Advertisement|Sponsored|Buy now|Save today|Shop now",
-    "talk": "Reply|says:|Leave a comment|Report|Like",
+    "talk": "Comments|Reply|says:|Leave a comment|Report|Like|3 comments|Discussion|Responses",
 }
 
 _ids: dict[str, int] = {}
@@ -213,6 +213,8 @@ def labelled_page(rng: random.Random) -> str:
     links = lambda kind, n: "".join(f'<li><a href="/{word()}">{say(kind)}</a></li>' for _ in range(n))
     passage = lambda: " ".join(sentence() for _ in range(rng.choice([1, 1, 2, 3, 5, 9])))
 
+    plain = rng.choice(["p"] * 8 + ["div", "section"])  # the element that this page writes paragraphs in
+
     def paragraph(mark: str) -> str:
         text = mark + passage()
         if rng.random() < 0.25:
@@ -221,7 +223,7 @@ def labelled_page(rng: random.Random) -> str:
             text += f' <a href="/{word()}">{word()}</a> {word()}.'
         form = rng.random()
         if form < 0.8:
-            return f"<p>{text}" + ("</p>" if rng.random() < 0.9 else "")
+            return f"<{plain}>{text}" + (f"</{plain}>" if plain != "p" or rng.random() < 0.9 else "")
         if form < 0.87:
             return "<ul>" + "".join(f"<li>{mark}{sentence()}</li>" for _ in range(rng.randint(1, 5))) + "</ul>"
         if form < 0.92:
@@ -230,15 +232,19 @@ def labelled_page(rng: random.Random) -> str:
             return f"<h{rng.randint(2, 4)}>{mark}{sentence(7)}</h{rng.randint(2, 4)}>"
         return f"<table><tr><td>{mark}{word()}</td><td>{mark}{word()}</td></tr></table>"
 
+    def heading(kind: str) -> str:
+        level = rng.randint(2, 5)
+        return rng.choice([f"<h{level}>{say(kind)}</h{level}>", f"<h{level}>{say(kind)}</h{level}>", f"<p>{say(kind)}</p>", ""])
+
     boil = {
         "nav": lambda: holder("nav", "nav nav div ul", f"<ul>{links('nav', rng.randint(2, 9))}</ul>"),
         "head": lambda: holder("head", "header header div", rng.choice([f"<h1>{sentence(4)}</h1>", f"<p>{sentence(5)}</p>", f"<div>{sentence(4)}</div>", f"<a href='/'>{word()}</a>"])),
         "foot": lambda: holder("foot", "footer footer div", rng.choice([f"&copy; {word()}.{word()} &middot; {passage()}", f"<p>{say('foot')}</p><ul>{links('foot', 3)}</ul>", f"<p>{passage()}</p>"])),
-        "side": lambda: holder("side", "aside aside div section", f"<h3>{say('side')}</h3>" + rng.choice([f"<ul>{links('side', rng.randint(2, 6))}</ul>", f"<p>{passage()}</p>"])),
+        "side": lambda: holder("side", "aside aside div section", heading("side") + rng.choice([f"<ul>{links('side', rng.randint(2, 6))}</ul>", f"<p>{passage()}</p>"])),
         "ad": lambda: holder("ad", "div div div aside section", rng.choice([sentence(12), passage(), f"<p>{passage()}</p>", f"<a href='/x'>{say('ad')}</a>"])),
         "notice": lambda: holder("notice", "div div section dialog", f"<p>{say('notice')} {rng.choice(['', passage()])}</p><button>{say('notice')}</button>"),
         "form": lambda: f"<form action='/go'>" + holder("form", "div p label fieldset", say("form")) + f"<label>{say('form')}</label><input name=q><button>{say('form')}</button></form>",
-        "talk": lambda: holder("talk", "section div div ul", f"<h3>{say('talk')}</h3>" + "".join(rng.choice(["<div class='comment'><p>{}</p></div>", "<li class='comment'><p>{}</p></li>", "<article class='comment'><p>{}</p></article>", "<p>{}</p>"]).format(passage()) for _ in range(rng.randint(1, 5)))),
+        "talk": lambda: holder("talk", "section div div ul", heading("talk") + "".join(rng.choice(["<div class='comment'><p>{}</p></div>", "<li class='comment'><p>{}</p></li>", "<article class='comment'><p>{}</p></article>", "<p>{}</p>"]).format(passage()) for _ in range(rng.randint(1, 5)))),
         "share": lambda: holder("share", "div ul", f"<ul>{links('share', 3)}</ul>"),
     }
     body = [paragraph(MARK) for _ in range(rng.choice([1, 1, 2, 4, 8, 15, 30]))]
@@ -254,8 +260,10 @@ def labelled_page(rng: random.Random) -> str:
     form = rng.random()
     if form < 0.55:
         text = f"<article{rng.choice(['', '', ' class=post', ' id=story'])}>{inner}</article>"
-    elif form < 0.7:
+    elif form < 0.68:
         text = f"<main>{inner}</main>"
+    elif form < 0.74:
+        text = inner
     else:
         text = holder("text", "div section div", inner)
     if rng.random() < 0.3:
@@ -284,7 +292,7 @@ def _batch(pages: list[list[Block]]) -> tuple[list[np.ndarray], np.ndarray]:
     return list(f.T), offs
 
 
-def train(pages: int = 3000, seed: int = 11) -> Model:
+def train(pages: int = 5000, seed: int = 11) -> Model:
     made = labelled_pages(pages, seed)
     model = Model(SIZE, 2)
     batches = []
