@@ -226,6 +226,36 @@ def roc_both(spark, sf):
     return _roc(spark, sf, "both")
 
 
+UP = "('0x' || substr(md5('17:{e}:' || user_id || ':' || d), 1, 13))::BIGINT / 4503599627370496.0::DOUBLE"
+PLANTED = f"""WITH u AS (SELECT user_id, d FROM (SELECT DISTINCT user_id FROM events), range(0, 30) r(d)),
+f AS (SELECT *, CASE WHEN d = 0 THEN ({UP.format(e=0)} < 5e-1)::INTEGER ELSE ({UP.format(e=0)} < 4e-2)::INTEGER END AS flip FROM u),
+s AS (SELECT *, sum(flip) OVER (PARTITION BY user_id ORDER BY d) % 2 AS state FROM f),
+n AS (SELECT user_id, d, ({UP.format(e=1)} < 35e-2 + 3e-1 * state)::INTEGER + ({UP.format(e=2)} < 35e-2 + 3e-1 * state)::INTEGER + ({UP.format(e=3)} < 35e-2 + 3e-1 * state)::INTEGER AS a FROM s),
+h AS (SELECT x.user_id, x.d, x.a::DOUBLE AS words, round(sum(y.a * pow(8e-1, x.d - y.d)), 9) AS profile, max(z.a) >= 2 AS label FROM n x JOIN n y ON y.user_id = x.user_id AND y.d <= x.d JOIN n z ON z.user_id = x.user_id AND z.d = x.d + 1 GROUP BY ALL),
+l AS (SELECT 'words' AS features, words AS score, label::INTEGER AS label FROM h UNION ALL SELECT 'profile', profile, label::INTEGER FROM h),
+r AS (SELECT features, label, rank() OVER (PARTITION BY features ORDER BY score) + (count(*) OVER (PARTITION BY features, score) - 1) / 2 AS r FROM l)
+SELECT features, sum(label)::BIGINT AS positives, sum(1 - label)::BIGINT AS negatives, round((sum(r) FILTER (label = 1) - sum(label) * (sum(label) + 1) / 2) / (sum(label) * sum(1 - label)::DOUBLE), 6) AS auc FROM r GROUP BY features"""
+
+
+@query(PLANTED)
+def roc_planted(spark, sf):
+    """Users with planted, slowly changing interest: today's actions against the decayed profile as predictors of tomorrow."""
+    from pyspark.sql import Window as W
+
+    from latentspark.functions.rng import uniform
+
+    u = load(spark, sf, "events").select("user_id").distinct().withColumn("d", F.explode(F.sequence(F.lit(0), F.lit(29))))
+    draw = lambda e: uniform(17, e, "user_id", "d")
+    w = W.partitionBy("user_id").orderBy("d")
+    flip = (draw(0) < F.when(F.col("d") == 0, 0.5).otherwise(0.04)).cast("int")
+    s = u.withColumn("state", F.sum(flip).over(w) % 2)
+    n = s.select("user_id", F.col("d").alias("day_idx"), sum(((draw(e) < 0.35 + 0.3 * F.col("state")).cast("int") for e in (2, 3)), (draw(1) < 0.35 + 0.3 * F.col("state")).cast("int")).alias("n"))
+    past = P.decayed_past(n, ["user_id"], DECAY)
+    h = n.join(past, ["user_id", "day_idx"]).withColumn("label", (F.lead("n").over(W.partitionBy("user_id").orderBy("day_idx")) >= 2).cast("int")).where("label IS NOT NULL")
+    each = F.explode(F.array(F.struct(F.lit("words").alias("features"), F.col("n").cast("double").alias("score")), F.struct(F.lit("profile").alias("features"), F.round(F.col("n") + F.col("past"), 9).alias("score"))))
+    return metrics.roc_area(h.select(each.alias("e"), "label").select("e.features", "e.score", "label"), "features")
+
+
 @query("""WITH m AS (SELECT event_type AS word, count(*)::DOUBLE / (SELECT count(*) FROM events) AS phi FROM events GROUP BY 1), t AS (SELECT user_id, word, c / sum(c) OVER (PARTITION BY user_id) AS theta FROM (SELECT user_id, event_type AS word, count(*)::DOUBLE AS c FROM events GROUP BY user_id, event_type)),
 s AS (SELECT user_id, word, 5e-1 * theta + 5e-1 * phi AS score FROM (SELECT DISTINCT user_id FROM events) u CROSS JOIN m LEFT JOIN t USING (user_id, word) WHERE theta IS NOT NULL)
 SELECT user_id, word, round(score, 6) AS score, row_number() OVER (PARTITION BY user_id ORDER BY round(score, 9) DESC, word)::INTEGER AS rank FROM s QUALIFY rank <= 2""")
