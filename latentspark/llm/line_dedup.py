@@ -184,26 +184,23 @@ def _dropped(batch, table: Table, min_chars: int):
 def _apply(table: Table, min_chars: int):
     def run(batches):
         for b in batches:
-            text, n_lines, n_dropped, points = [], [], [], []
+            other = [i for i in range(b.num_columns) if i != 1]
+            names = [*[b.schema.names[i] for i in other], "text", "n_lines", "n_dropped", "kept_sha256"]
             for lo, hi, data, offs, row, starts, ends, gone in _dropped(b, table, min_chars):
                 per = K.per_row(row, hi - lo)
                 raw = data.tobytes()
-                drops = np.add.reduceat(gone, per[:-1])
-                n_lines.append(np.diff(per))
-                n_dropped.append(drops)
+                drops = np.add.reduceat(gone, per[:-1], dtype=np.int64)
+                text = []
                 for i in range(hi - lo):
                     if drops[i]:
                         a, z = per[i], per[i + 1]
                         text.append(b"\n".join(raw[s:e] for s, e, g in zip(starts[a:z], ends[a:z], gone[a:z], strict=True) if not g))
                     else:
                         text.append(raw[offs[i] : offs[i + 1]])
-            if not text:
-                continue
-            points = [len(t) for t in text]
-            offsets = np.concatenate([[0], np.cumsum(points)]).astype(np.int64)
-            body = pa.LargeStringArray.from_buffers(len(text), pa.py_buffer(offsets), pa.py_buffer(b"".join(text))).cast(pa.string())
-            hashes = pa.array([hashlib.sha256(t).hexdigest() for t in text])
-            yield pa.RecordBatch.from_arrays([*[b.column(i) for i in range(b.num_columns) if i != 1], body, pa.array(np.concatenate(n_lines)), pa.array(np.concatenate(n_dropped).astype(np.int64)), hashes], [*[b.schema.names[i] for i in range(b.num_columns) if i != 1], "text", "n_lines", "n_dropped", "kept_sha256"])
+                body = pa.array(text, pa.binary()).cast(pa.string())
+                hashes = pa.array([hashlib.sha256(t).hexdigest() for t in text])
+                part = b.slice(lo, hi - lo)
+                yield pa.RecordBatch.from_arrays([*[part.column(i) for i in other], body, pa.array(np.diff(per)), pa.array(drops), hashes], names)
 
     return run
 
