@@ -6,7 +6,7 @@ chunked counting service.  The model codes a token as a chain of binary decision
 * is it novel (seen at most once in training)?  The chance adapts to the share of novel tokens so far
   in the text, starting from the share of singletons in training; the mass of unseen types among novel
   ones is the Good-Turing ratio;
-* if not, the bits of its cell (``BITS`` bits of its hash): for each bit, predictors with hashed
+* if not, the bits of its cell (``BITS`` bits of its hash): for each bit, predictors with four
   contexts (none, the token before, the two before, the one before the last) give log-odds from
   training counts; a mixer adds them with weights chosen by a gate (bit and how well the longest
   context is known), learned online by logistic gradient steps with each count less its own occurrence;
@@ -14,9 +14,13 @@ chunked counting service.  The model codes a token as a chain of binary decision
 * its share of the training tokens in its cell.
 
 The chances of all token types and of the unseen type add up to one at every step.  Bits per byte are
--score * log2(10) / bytes.  Counts, predictors and totals are gathered over all training documents; the
-predictor tables have the fixed size ``CONTEXTS`` * 2 ** ``SLOTS``.  The mixer's few hundred weights are
-learned on about ``mixer_rows`` training documents chosen by a hash of doc_id.
+-score * log2(10) / bytes.  Counts, predictors and totals are gathered over all training documents.
+
+Context counts have no table of a fixed size: (context, cell) is a 64-bit key, 54 bits of context above the
+cell, which the counting service counts over all chunks.  Sorted, the cells under a node stand together,
+so a shard sums each node on a key's way down and answers with the counts of the key and of the sibling
+at every bit.  The mixer's few hundred weights are learned on about ``mixer_rows`` training documents
+chosen by a hash of doc_id; they ask the service as one more chunk.
 
 Rules for odd input: null is the empty text, which is one end token; without training documents every
 token is unseen; rows that repeat a doc_id each count; an empty table gives an empty result.
@@ -28,6 +32,8 @@ import math
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute  # noqa: F401
+import zstandard
 from pyspark.sql import Column, DataFrame, functions as F
 
 from . import counts as C, kernel as K
@@ -36,7 +42,6 @@ U = np.uint64
 BITS = 10
 SLOTS = 19
 CONTEXTS = 4
-BLOCKS = 32
 START, END = U(0x1234567890ABCDEF), U(0xFEDCBA0987654321)
 _SEED = [U(0x9E3779B97F4A7C15), U(0xC2B2AE3D27D4EB4F), U(0x165667B19E3779F9), U(0x27D4EB2F165667C5)]
 STAGES = 33
@@ -53,17 +58,27 @@ def token_stream(data: np.ndarray, offs: np.ndarray) -> tuple[np.ndarray, np.nda
     return out, per + np.arange(n + 1)
 
 
-def contexts(tokens: np.ndarray, edges: np.ndarray) -> list[np.ndarray]:
-    """One 64-bit context for each predictor and token."""
-    one, two = np.full(len(tokens), START, np.uint64), np.full(len(tokens), START, np.uint64)
-    one[1:], two[2:] = tokens[:-1], tokens[:-2]
+def context(tokens: np.ndarray, edges: np.ndarray, k: int) -> np.ndarray:
+    """The 64-bit context of predictor k for each token: none, the token before, the two before, the one before the last."""
+    if k == 0:
+        return np.zeros(len(tokens), np.uint64)
     heads = edges[:-1]
-    one[heads] = START
-    two[heads] = START
-    second = heads[np.diff(edges) > 1] + 1
-    two[second] = START
-    zero = np.zeros(len(tokens), np.uint64)
-    return [zero, K.mix(one ^ _SEED[1]), K.mix(K.mix(one ^ _SEED[2]) + two), K.mix(two ^ _SEED[3])]
+
+    def before(step: int) -> np.ndarray:
+        out = np.full(len(tokens), START, np.uint64)
+        out[step:] = tokens[:-step]
+        out[heads] = START
+        if step == 2:
+            out[heads[np.diff(edges) > 1] + 1] = START
+        return out
+
+    if k == 1:
+        return K.mix(before(1) ^ _SEED[1])
+    return K.mix(K.mix(before(1) ^ _SEED[2]) + before(2)) if k == 2 else K.mix(before(2) ^ _SEED[3])
+
+
+def contexts(tokens: np.ndarray, edges: np.ndarray) -> list[np.ndarray]:
+    return [context(tokens, edges, k) for k in range(CONTEXTS)]
 
 
 def slot(context: np.ndarray, node: np.ndarray) -> np.ndarray:
@@ -75,56 +90,173 @@ def cells(tokens: np.ndarray) -> np.ndarray:
     return K.mix(tokens + U(1)) >> U(64 - BITS)
 
 
-def gather(tokens: np.ndarray, edges: np.ndarray, keep: np.ndarray, into: np.ndarray) -> None:
-    """Add the bits of the kept tokens to the tables (CONTEXTS, 2 ** SLOTS, 2)."""
-    cell = cells(tokens)[keep]
-    for k, c in enumerate(contexts(tokens, edges)):
-        c = c[keep]
-        for b in range(BITS):
-            node = (U(1) << U(b)) | (cell >> U(BITS - b))
+def path_keys(tokens: np.ndarray, edges: np.ndarray, k: int) -> np.ndarray:
+    """(context k, cell) of every token: the context in the high bits, the cell in the low ones."""
+    return context(tokens, edges, k) >> U(BITS) << U(BITS) | cells(tokens)
+
+
+def path_counts(keys: np.ndarray, total: np.ndarray) -> np.ndarray:
+    """(BITS + 1, n): for ascending distinct keys, the counts of the sibling at each bit, and last of the key itself."""
+    out = np.empty((BITS + 1, len(keys)), np.uint32)
+    below = total
+    out[BITS] = np.minimum(total, 2**32 - 1)
+    for b in range(BITS - 1, -1, -1):
+        node = keys >> U(BITS - b)
+        head = np.flatnonzero(np.concatenate([[True], node[1:] != node[:-1]]))
+        here = np.repeat(np.add.reduceat(total, head), np.diff(np.append(head, len(keys))))
+        out[b] = np.minimum(here - below, 2**32 - 1)
+        below = here
+    return out
+
+
+def pack_paths(paths: np.ndarray) -> bytes:
+    """A byte for each number, 255 for a large one, and the large ones in order."""
+    return zstandard.ZstdCompressor(level=1).compress(np.minimum(paths, 255).astype(np.uint8).tobytes() + paths[paths >= 255].tobytes())
+
+
+def unpack_paths(raw: bytes, n: int) -> tuple[np.ndarray, np.ndarray]:
+    raw = zstandard.ZstdDecompressor().decompress(raw)
+    edge = (BITS + 1) * n
+    return np.frombuffer(raw, np.uint8, edge).reshape(BITS + 1, n), np.frombuffer(raw[edge:], np.uint32)
+
+
+def path_request(chunk: int, slices, bits: int) -> list[pa.Table]:
+    """What a chunk of (tokens, edges, use) sends: the keys of all tokens, counted where ``use``; context k goes to shards from k << bits."""
+    out = []
+    for k in range(1, CONTEXTS):
+        mine, rest = [np.zeros(0, np.uint64)], [np.zeros(0, np.uint64)]
+        for tokens, edges, use in slices:
+            key = path_keys(tokens, edges, k)
+            mine.append(key[use])
+            rest.append(np.unique(key[~use]))
+        mine, n = np.unique(np.concatenate(mine), return_counts=True)
+        every = np.union1d(mine, np.concatenate(rest))
+        count = np.zeros(len(every), np.int64)
+        count[np.searchsorted(every, mine)] = n
+        t = C.request(chunk, every, count, bits)
+        out.append(t.set_column(0, "shard", pa.array(t.column("shard").to_numpy() + (k << bits), pa.int64())))
+    return out
+
+
+def path_answer(t: pa.Table) -> pa.Table:
+    """For applyInArrow on the shards of a context: counts along the way of each chunk's keys, over all chunks."""
+    shard, n = t.column("shard")[0].as_py(), t.column("n").to_pylist()
+    keys = np.concatenate([C.unpack_keys(k.as_py(), m) for k, m in zip(t.column("keys"), n, strict=True)])
+    counts = np.concatenate([C.unpack_counts(c.as_py(), m) for c, m in zip(t.column("counts"), n, strict=True)])
+    order = np.argsort(keys, kind="stable")
+    keys = keys[order]
+    first = np.concatenate([[True], keys[1:] != keys[:-1]])
+    head = np.flatnonzero(first)
+    rank = np.empty(len(keys), np.int32)
+    rank[order] = np.cumsum(first) - 1
+    paths = path_counts(keys[head], np.add.reduceat(counts[order], head))
+    edge = np.concatenate([[0], np.cumsum(n)])
+    chunk = t.column("chunk").to_pylist()
+    return pa.table({"chunk": pa.array(chunk, pa.int64()), "shard": pa.array([shard] * len(chunk), pa.int64()), "counts": pa.array([pack_paths(paths[:, rank[edge[i] : edge[i + 1]]]) for i in range(len(chunk))], pa.binary())})
+
+
+class Evidence:
+    """The replies to a chunk's keys; calling it for some of the chunk's tokens gives their evidence.
+
+    Evidence of context k goes through the bits, last one first: (bit, counts of the bit that a token has, counts
+    of the other bit, where each token stands in them).
+    """
+
+    def __init__(self, replies: pa.Table, keys: dict[int, np.ndarray], bits: int, cell_total: np.ndarray):
+        self.keys = {0: np.arange(1 << BITS, dtype=np.uint64), **keys}
+        paths = path_counts(self.keys[0], cell_total.astype(np.int64))
+        self.small, self.at, self.big = {0: np.minimum(paths, 255).astype(np.uint8)}, {0: np.flatnonzero(paths >= 255)}, {0: paths[paths >= 255]}
+        shard = replies.column("shard").to_numpy()
+        for k, key in keys.items():
+            edge = np.searchsorted(key >> U(64 - bits), np.arange((1 << bits) + 1, dtype=np.uint64))
+            self.small[k] = np.zeros((BITS + 1, len(key)), np.uint8)
+            at, big = [np.zeros(0, np.int64)], [np.zeros(0, np.uint32)]
+            for i in np.flatnonzero(shard >> bits == k):
+                s = int(shard[i]) & ((1 << bits) - 1)
+                small, numbers = unpack_paths(replies.column("counts")[int(i)].as_py(), int(edge[s + 1] - edge[s]))
+                self.small[k][:, edge[s] : edge[s + 1]] = small
+                row, col = np.nonzero(small == 255)
+                at.append(row * len(key) + col + edge[s])
+                big.append(numbers)
+            at, big = np.concatenate(at), np.concatenate(big)
+            order = np.argsort(at)
+            self.at[k], self.big[k] = at[order], big[order]
+
+    def _read(self, k: int, row: int, where: np.ndarray) -> np.ndarray:
+        out = self.small[k][row][where].astype(np.int64)
+        large = np.flatnonzero(out == 255)
+        if len(large):
+            out[large] = self.big[k][np.searchsorted(self.at[k], row * len(self.keys[k]) + where[large])]
+        return out
+
+    def __call__(self, tokens: np.ndarray, edges: np.ndarray):
+        def source(k: int):
+            key, at = np.unique(path_keys(tokens, edges, k) if k else cells(tokens), return_inverse=True)
+            where = np.searchsorted(self.keys[k], key)
+            own = self._read(k, BITS, where)
+            for b in range(BITS - 1, -1, -1):
+                other = self._read(k, b, where)
+                yield b, own, other, at
+                own = own + other
+
+        return source
+
+
+def chunk_keys(slices) -> dict[int, np.ndarray]:
+    """The distinct keys of (tokens, edges) of a chunk, for each context but the empty one."""
+    return {k: np.unique(np.concatenate([np.zeros(0, np.uint64), *(np.unique(path_keys(t, e, k)) for t, e in slices)])) for k in range(1, CONTEXTS)}
+
+
+def table_evidence(tables: np.ndarray, tokens: np.ndarray, edges: np.ndarray):
+    """The same from tables (CONTEXTS, 2 ** SLOTS, 2) of hashed contexts and nodes."""
+    cell, every = cells(tokens), contexts(tokens, edges)
+
+    def source(k: int):
+        for b in range(BITS - 1, -1, -1):
             bit = ((cell >> U(BITS - 1 - b)) & U(1)).astype(np.int64)
-            into[k] += np.bincount(slot(c, node) * 2 + bit, minlength=2 << SLOTS).astype(np.int32).reshape(-1, 2)
+            n = tables[k][slot(every[k], (U(1) << U(b)) | (cell >> U(BITS - b)))]
+            row = np.arange(len(cell))
+            yield b, n[row, bit], n[row, 1 - bit], row
+
+    return source
 
 
 def _squash(x: np.ndarray) -> np.ndarray:
     return 1 / (1 + np.exp(-x))
 
 
-def _log_odds(n: np.ndarray) -> np.ndarray:
-    return np.log(n[..., 1] + 0.4) - np.log(n[..., 0] + 0.4)
+def _odds(own: np.ndarray, other: np.ndarray) -> np.ndarray:
+    """Log-odds of the own bit."""
+    return np.log(own.astype(np.float32) + np.float32(0.4)) - np.log(other.astype(np.float32) + np.float32(0.4))
 
 
-def _known(n: np.ndarray) -> np.ndarray:
-    total = n.sum(-1)
+def _known(total: np.ndarray) -> np.ndarray:
     return (total > 0).astype(np.int8) + (total > 3)
 
 
 class Mixer:
-    """Tables of log-odds, gated weights and the adaptive map."""
+    """Gated weights and the adaptive map; ``tables`` stand in for the counting service where no evidence is given."""
 
-    def __init__(self, tables: np.ndarray):
-        self.odds = _log_odds(tables.astype(np.float32)).astype(np.float32)
-        self.known = _known(tables[2])
+    def __init__(self, tables: np.ndarray | None = None):
+        self.tables = tables
         self.weight = np.full((BITS * 3, CONTEXTS), 0.4, np.float32)
         self.map = np.tile(_squash(np.linspace(-8, 8, STAGES)), (BITS, 1))
 
-    def learn(self, tables: np.ndarray, tokens: np.ndarray, edges: np.ndarray, keep: np.ndarray, batch: int = 4096, rate: float = 0.02) -> None:
+    def learn(self, tokens: np.ndarray, evidence, batch: int = 4096, rate: float = 0.02) -> None:
         """Online: batches in text order, one step each; a token's own occurrence is taken off its counts."""
-        cell = cells(tokens)[keep]
-        every = [c[keep] for c in contexts(tokens, edges)]
+        cell = cells(tokens)
+        own, other = np.empty((2, CONTEXTS, BITS, len(cell)), np.uint32)
+        for k in range(CONTEXTS):
+            for b, right, wrong, at in evidence(k):
+                own[k, b], other[k, b] = np.minimum(np.maximum(right, 1) - 1, 2**32 - 1)[at], np.minimum(wrong, 2**32 - 1)[at]
         seen, ones = np.full((BITS, STAGES), 4.0), self.map * 4
         for a in range(0, len(cell), batch):
             part = cell[a : a + batch]
             for b in range(BITS):
-                node = (U(1) << U(b)) | (part >> U(BITS - b))
                 bit = ((part >> U(BITS - 1 - b)) & U(1)).astype(np.int64)
-                x = np.empty((len(part), CONTEXTS))
-                for k, c in enumerate(every):
-                    n = tables[k][slot(c[a : a + batch], node)].astype(np.float64)
-                    n[np.arange(len(part)), bit] = np.maximum(n[np.arange(len(part)), bit] - 1, 0)
-                    x[:, k] = _log_odds(n)
-                    if k == 2:
-                        gate = b * 3 + _known(n)
+                right, wrong = own[:, b, a : a + batch], other[:, b, a : a + batch]
+                x = (_odds(right, wrong) * (2 * bit - 1)).T.astype(np.float64)
+                gate = b * 3 + _known(right[2].astype(np.int64) + wrong[2])
                 z = (x * self.weight[gate]).sum(1)
                 p = _squash(np.clip(z, -8, 8))
                 at = np.clip(np.rint((np.clip(z, -8, 8) + 8) * (STAGES - 1) / 16), 0, STAGES - 1).astype(np.int64)
@@ -137,43 +269,46 @@ class Mixer:
                     self.weight[:, k] += rate * total / norm
         self.map = ones / seen
 
-    def log_chance(self, tokens: np.ndarray, edges: np.ndarray, keep: np.ndarray) -> np.ndarray:
+    def log_chance(self, tokens: np.ndarray, edges: np.ndarray, keep: np.ndarray, evidence=None) -> np.ndarray:
         """ln P(cell | contexts) of the kept tokens."""
-        cell = cells(tokens)[keep]
-        every = [c[keep] for c in contexts(tokens, edges)]
-        out = np.zeros(len(cell))
+        evidence = evidence or table_evidence(self.tables, tokens, edges)
+        cell = cells(tokens[keep])
+        z, gate = np.zeros((BITS, len(keep)), np.float32), np.empty((BITS, len(keep)), np.int8)
+        for k in (2, 0, 1, 3):  # the longest context first: it opens the gate
+            kept = None
+            for b, own, other, at in evidence(k):
+                kept = at[keep] if kept is None else kept
+                if k == 2:
+                    gate[b] = b * 3 + _known(own.astype(np.int64) + other)[kept]
+                z[b] += self.weight[:, k][gate[b]] * _odds(own, other)[kept]
+        out = np.zeros(len(keep))
         for b in range(BITS):
-            node = (U(1) << U(b)) | (cell >> U(BITS - b))
             bit = ((cell >> U(BITS - 1 - b)) & U(1)) == 1
-            at = [slot(c, node) for c in every]
-            w = self.weight[b * 3 + self.known[at[2]].astype(np.int64)]
-            z = self.odds[0][at[0]] * w[:, 0]
-            for k in range(1, CONTEXTS):
-                z += self.odds[k][at[k]] * w[:, k]
-            z = np.clip(z, -8, 8)
-            p = 0.5 * _squash(z) + 0.5 * self.map[b][np.rint((z + 8) * ((STAGES - 1) / 16)).astype(np.int64)]
-            out += np.log(np.where(bit, p, 1 - p))
+            own = np.clip(z[b], -8, 8)
+            one = self.map[b][np.rint((np.where(bit, own, -own) + 8) * ((STAGES - 1) / 16)).astype(np.int64)]
+            out += np.log(0.5 * _squash(own) + 0.5 * np.where(bit, one, 1 - one))
         return out
 
 
 class Totals:
-    """N, V, singletons, doubletons, and the tokens of repeated types in each cell, summed over shards."""
+    """N, V, singletons, doubletons, and the tokens of repeated types and of all types in each cell, summed over shards."""
 
     def __init__(self):
         self.n = self.v = self.once = self.twice = 0
-        self.cell = np.zeros(1 << BITS)
+        self.cell, self.every = np.zeros((2, 1 << BITS))
 
     @staticmethod
     def stats(keys: np.ndarray, total: np.ndarray) -> bytes:
         head = np.array([total.sum(), (total > 0).sum(), (total == 1).sum(), (total == 2).sum()], np.float64)
         more = total > 1
         cell = np.bincount(cells(keys[more]).astype(np.int64), weights=total[more], minlength=1 << BITS)
-        return np.concatenate([head, cell]).tobytes()
+        every = np.bincount(cells(keys).astype(np.int64), weights=total, minlength=1 << BITS)
+        return np.concatenate([head, cell, every]).tobytes()
 
     def add(self, raw: bytes) -> None:
         a = np.frombuffer(raw)
         self.n, self.v, self.once, self.twice = self.n + int(a[0]), self.v + int(a[1]), self.once + int(a[2]), self.twice + int(a[3])
-        self.cell = self.cell + a[4:]
+        self.cell, self.every = self.cell + a[4 : 4 + (1 << BITS)], self.every + a[4 + (1 << BITS) :]
 
     @property
     def unseen(self) -> float:
@@ -188,7 +323,7 @@ class Totals:
 OUT = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double, bits_per_byte double"
 
 
-def _score(tokens: np.ndarray, edges: np.ndarray, count: np.ndarray, t: Totals, mixer: Mixer, prior: float = 24.0):
+def _score(tokens: np.ndarray, edges: np.ndarray, count: np.ndarray, t: Totals, mixer: Mixer, prior: float = 24.0, evidence=None):
     n = np.diff(edges)
     novel = count <= 1
     before = np.concatenate([[0], np.cumsum(novel)])
@@ -202,7 +337,7 @@ def _score(tokens: np.ndarray, edges: np.ndarray, count: np.ndarray, t: Totals,
         out[count == 1] += math.log((1 - t.unseen) / t.once)
     more = np.flatnonzero(~novel)
     if len(more):
-        out[more] += mixer.log_chance(tokens, edges, more) + np.log(count[more] / t.cell[cells(tokens[more]).astype(np.int64)])
+        out[more] += mixer.log_chance(tokens, edges, more, evidence) + np.log(count[more] / t.cell[cells(tokens[more]).astype(np.int64)])
     base = np.log10((count + 0.5) / (t.n + 0.5 * (t.v + 1)))
     return np.add.reduceat(base, edges[:-1]), np.add.reduceat(out, edges[:-1]) / math.log(10), np.add.reduceat((count > 0).astype(np.int64), edges[:-1])
 
@@ -211,70 +346,62 @@ def score_texts(docs: DataFrame, train: Column, mixer_rows: int = 600, chunk_byt
     """Scores of all rows of ``docs`` (doc_id, text), learning from the rows where ``train`` is true."""
     spark = docs.sparkSession
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"), F.coalesce(train, F.lit(False)).alias("train"))
-    rows, _, bits = C.chunked(rows, chunk_bytes)
+    rows, n_chunks, bits = C.chunked(rows, chunk_bytes)
+    size = rows.agg(F.count(F.when(F.col("train"), 1))).first()[0]
+    u = F.pmod(F.xxhash64(F.lit("mixer"), "doc_id"), F.lit(1 << 30)) / float(1 << 30)
+    chosen = F.coalesce(F.col("train") & (u < mixer_rows / max(1, size)), F.lit(False))
+    also = F.lit(n_chunks).cast("long")  # the chunk of the mixer's documents, which only asks
+    asking = rows.withColumn("chunk", F.explode(F.when(chosen, F.array("chunk", also)).otherwise(F.array("chunk")))).withColumn("train", F.col("train") & (F.col("chunk") < also))
 
     def ask(t: pa.Table) -> pa.Table:
         chunk, train = t.column("chunk")[0].as_py(), t.column("train").to_numpy()
-        table = np.zeros((CONTEXTS, 1 << SLOTS, 2), np.int32)
-        keys, mine = [], []
+        parts, keys, mine = [], [], []
         for lo, data, offs in C.text_slices(t):
             tokens, edges = token_stream(data, offs)
             use = np.repeat(train[lo : lo + len(offs) - 1], np.diff(edges))
-            gather(tokens, edges, np.flatnonzero(use), table)
+            parts.append((tokens, edges, use))
             k, at = np.unique(tokens, return_inverse=True)
             keys.append(k)
             mine.append(np.bincount(at, weights=use, minlength=len(k)).astype(np.int64))
         k, at = np.unique(np.concatenate(keys), return_inverse=True)
         out = C.request(chunk, k, np.bincount(at, weights=np.concatenate(mine), minlength=len(k)).astype(np.int64), bits)
-        flat = table.reshape(BLOCKS, -1)
-        blocks = [b for b in range(BLOCKS) if flat[b].any()]
-        return pa.concat_tables([out, pa.table({"shard": pa.array([-1 - b for b in blocks], pa.int64()), "chunk": pa.array([chunk] * len(blocks), pa.int64()), "n": pa.array([flat.shape[1]] * len(blocks), pa.int64()), "keys": pa.array([b""] * len(blocks), pa.binary()), "counts": pa.array([C.pack_counts(flat[b]) for b in blocks], pa.binary())})])
+        del k, at, keys, mine
+        return pa.concat_tables([out, *path_request(chunk, parts, bits)])
 
     reply = C.answer(Totals.stats)
 
     def meet(t: pa.Table) -> pa.Table:
-        shard = t.column("shard")[0].as_py()
-        if shard >= 0:
-            return reply(t)
-        n = t.column("n")[0].as_py()
-        total = np.zeros(n, np.int64)
-        for c in t.column("counts"):
-            total += C.unpack_counts(c.as_py(), n)
-        return pa.table({"chunk": pa.array([-1], pa.int64()), "shard": pa.array([shard], pa.int64()), "counts": pa.array([C.pack_counts(total)], pa.binary())})
-
-    replies = K.materialise(rows.groupBy("chunk").applyInArrow(ask, C.REQUEST).groupBy("shard").applyInArrow(meet, C.REPLY))
-    totals, tables = Totals(), np.zeros((BLOCKS, (CONTEXTS << SLOTS) * 2 // BLOCKS), np.int32)
-    for r in replies.where("chunk = -1").orderBy("shard").toLocalIterator():  # fixed-size blocks, and 8 KB for each shard
-        if r["shard"] >= 0:
-            totals.add(r["counts"])
-        else:
-            tables[-1 - r["shard"]] = np.minimum(C.unpack_counts(bytes(r["counts"]), tables.shape[1]), 2**31 - 1)
-    tables = tables.reshape(CONTEXTS, 1 << SLOTS, 2)
-    mixer = Mixer(tables)
-    size = rows.agg(F.count(F.when(F.col("train"), 1))).first()[0]
-    u = F.pmod(F.xxhash64(F.lit("mixer"), "doc_id"), F.lit(1 << 30)) / float(1 << 30)
-    chosen = [r["text"] for r in rows.where(F.col("train") & (u < mixer_rows / max(1, size))).select("doc_id", "text").orderBy("doc_id", "text").toLocalIterator()]
-    if chosen:
-        for _, _, data, offs in K.slices(pa.array(chosen, pa.string())):
-            tokens, edges = token_stream(data, offs)
-            mixer.learn(tables, tokens, edges, np.arange(len(tokens)))
-    shared = spark.sparkContext.broadcast((mixer, totals))  # (CONTEXTS + 1) * 2 ** SLOTS numbers at most
+        return path_answer(t) if t.column("shard")[0].as_py() >> bits else reply(t)
+
+    replies = K.materialise(asking.groupBy("chunk").applyInArrow(ask, C.REQUEST).groupBy("shard").applyInArrow(meet, C.REPLY))
+    totals, mixer = Totals(), Mixer()
+    for r in replies.where("chunk = -1").orderBy("shard").toLocalIterator():  # 16 KB for each shard
+        totals.add(r["counts"])
+    texts = [r["text"] for r in rows.where(chosen).select("doc_id", "text").orderBy("doc_id", "text").toLocalIterator()]
+    if texts:
+        slices = [token_stream(data, offs) for _, _, data, offs in K.slices(pa.array(texts, pa.string()))]
+        evidence = Evidence(replies.where(F.col("chunk") == also).toArrow(), chunk_keys(slices), bits, totals.every)
+        for tokens, edges in slices:
+            mixer.learn(tokens, evidence(tokens, edges))
+    shared = spark.sparkContext.broadcast((mixer, totals))  # a few thousand numbers
 
     def score(docs_: pa.Table, replies_: pa.Table) -> pa.Table:
         mixer, totals = shared.value
         if not docs_.num_rows:
             return pa.table({n: pa.array([], k) for n, k in zip((x.split()[0] for x in OUT.split(", ")), (pa.int64(), pa.bool_(), pa.int64(), pa.int64(), pa.int64(), pa.float64(), pa.float64(), pa.float64()), strict=True)})
-        keys = np.unique(np.concatenate([np.unique(token_stream(data, offs)[0]) for _, data, offs in C.text_slices(docs_)]))
-        known = C.answered(replies_, keys, bits)
+        slices = [token_stream(data, offs) for _, data, offs in C.text_slices(docs_)]
+        size = np.concatenate([np.diff(offs) for _, _, offs in C.text_slices(docs_)])
+        keys = np.unique(np.concatenate([np.unique(tokens) for tokens, _ in slices]))
+        known = C.answered(replies_.filter(pa.compute.less(replies_.column("shard"), 1 << bits)), keys, bits)
+        evidence = Evidence(replies_, chunk_keys(slices), bits, totals.every)
         parts = []
-        for _, data, offs in C.text_slices(docs_):
-            tokens, edges = token_stream(data, offs)
-            base, own, n_known = _score(tokens, edges, known[np.searchsorted(keys, tokens)], totals, mixer)
-            parts.append((np.diff(edges), n_known, base, own, -own * math.log2(10) / np.maximum(1, np.diff(offs))))
-        n, n_known, base, own, per_byte = (np.concatenate(x) for x in zip(*parts, strict=True))
+        for tokens, edges in slices:
+            base, own, n_known = _score(tokens, edges, known[np.searchsorted(keys, tokens)], totals, mixer, evidence=evidence(tokens, edges))
+            parts.append((np.diff(edges), n_known, base, own))
+        n, n_known, base, own = (np.concatenate(x) for x in zip(*parts, strict=True))
         return pa.table({
             "doc_id": docs_.column("doc_id"), "held_out": pa.array(~docs_.column("train").to_numpy()), "n_tokens": pa.array(n), "n_known": pa.array(n_known),
-            "train_tokens": pa.array(np.full(len(n), totals.n)), "base_score": pa.array(base), "score": pa.array(own), "bits_per_byte": pa.array(per_byte),
+            "train_tokens": pa.array(np.full(len(n), totals.n)), "base_score": pa.array(base), "score": pa.array(own), "bits_per_byte": pa.array(-own * math.log2(10) / np.maximum(1, size)),
         })
 
-    return rows.groupBy("chunk").cogroup(replies.where("chunk >= 0").groupBy("chunk")).applyInArrow(score, OUT)
+    return rows.groupBy("chunk").cogroup(replies.where(F.col("chunk").between(0, n_chunks - 1)).groupBy("chunk")).applyInArrow(score, OUT)

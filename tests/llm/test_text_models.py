@@ -6,6 +6,8 @@ import random
 from collections import Counter
 
 import numpy as np
+import pyarrow as pa
+import pyarrow.compute  # noqa: F401
 import pytest
 from pyspark.sql import functions as F
 
@@ -161,6 +163,40 @@ def test_chances_of_one_step_add_up():
     assert total <= 1 + 1e-9 and (total > 0.2 or empty)
 
 
+def test_context_counts_do_not_fade_as_contexts_grow(spark):
+    """Far more (context, node) keys than 2 ** SLOTS: node counts stay those of a plain count, fixed pairs stay sure."""
+    rng = np.random.default_rng(8)
+    noise = [(i, " ".join(f"w{x}" for x in rng.integers(0, 20000, 100))) for i in range(0, 12000, 2)]
+    pairs = " ".join(f"a{j} b{j}" for j in range(40))
+    rows = [*noise, *((20000 + 2 * i, " ".join(f"a{j} b{j}" for j in rng.permutation(40))) for i in range(30)), (99999, pairs)]
+    frame = spark.createDataFrame(rows, "doc_id long, text string")
+    r = lm.score_texts(frame, F.col("doc_id") % 2 == 0, chunk_bytes=1 << 20).where("doc_id = 99999").first()
+    assert r["score"] - r["base_score"] > 60  # 95 with plain counts, 13 with hashed slots
+
+
+def test_counts_along_the_way_equal_plain_counts():
+    rng = np.random.default_rng(9)
+    docs = [[rng.integers(1, 12, rng.integers(0, 9)).astype(np.uint64) for _ in range(6)] for _ in range(3)]
+    streams = [(np.concatenate([x for d in c for x in (d, [lm.END])]).astype(np.uint64), np.concatenate([[0], np.cumsum([len(d) + 1 for d in c])])) for c in docs]
+    use = [np.repeat(np.arange(6) % 3 != 1, np.diff(e)) for _, e in streams]
+    asked = pa.concat_tables([x for i, ((t, e), u) in enumerate(zip(streams, use, strict=True)) for x in lm.path_request(i, [(t, e, u)], 2)])
+    replies = pa.concat_tables([lm.path_answer(asked.filter(pa.compute.equal(asked["shard"], s))) for s in sorted(set(asked["shard"].to_pylist()))])
+    seen = [Counter() for _ in range(lm.CONTEXTS)]
+    every = np.zeros(1 << lm.BITS)
+    for (t, e), u in zip(streams, use, strict=True):
+        every += np.bincount(lm.cells(t[u]).astype(np.int64), minlength=1 << lm.BITS)
+        for k, c in enumerate(lm.contexts(t, e)):
+            for x, y in zip(c[u].tolist(), lm.cells(t[u]).tolist(), strict=True):
+                seen[k].update((x, b, y >> (lm.BITS - b)) for b in range(lm.BITS + 1))
+    for i, (t, e) in enumerate(streams):
+        evidence = lm.Evidence(replies.filter(pa.compute.equal(replies["chunk"], i)), lm.chunk_keys([(t, e)]), 2, every)(t, e)
+        for k, c in enumerate(lm.contexts(t, e)):
+            for b, own, other, at in evidence(k):
+                for j, (x, y) in enumerate(zip(c.tolist(), lm.cells(t).tolist(), strict=True)):
+                    bit = y >> (lm.BITS - 1 - b)
+                    assert (own[at[j]], other[at[j]]) == (seen[k][x, b + 1, bit], seen[k][x, b + 1, bit ^ 1])
+
+
 # --- pages, benchmark --------------------------------------------------------------------------------
 
 
