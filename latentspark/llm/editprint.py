@@ -10,7 +10,7 @@ are compared at the coarser of their levels; steps that only one text has count
 agreement that chance gives is taken off.
 
 ``near_pairs`` finds near copies: bands of sampled steps at a level common to neighbouring lengths are
-the keys, rows of a bucket are linked to its smallest row only, and links are verified by likeness.  It
+the keys, all rows of a bucket meet, in blocks of bounded size, and pairs are verified by likeness.  It
 is an approximate search: copies that share no band are missed, and its recall is measured in the tests.
 
 Rules for odd input: null is the empty text, whose fingerprint is ``0:``; two empty texts have likeness
@@ -20,6 +20,7 @@ document after the last is the first, which for a single row is itself; null doc
 
 from __future__ import annotations
 
+import functools
 import hashlib
 import zlib
 
@@ -203,7 +204,7 @@ def likeness(a: str, b: str) -> float:
     return float(min(1.0, max(0.0, (same - chance) / max(on.sum() - chance, 1e-9))))
 
 
-def bands(print_: str, rows: int = 6, most: int = 40) -> list[int]:
+def bands(print_: str, rows: int = 6) -> list[int]:
     """Keys of runs of ``rows`` sampled symbols, at the fingerprint's level and the next coarser one.
 
     Texts whose lengths differ by less than a factor of two share one of the levels.
@@ -213,16 +214,17 @@ def bands(print_: str, rows: int = 6, most: int = 40) -> list[int]:
     for lev in (level_of(n), level_of(n) + 1):
         x = symbols[(_steps["level"][steps] >= lev) & (symbols != PAST)]
         size = min(len(x), rows)
-        for k in range(min(most, len(x) // size) if size else 0):
-            out.append(zlib.crc32(x[k * size : k * size + size].tobytes(), lev * 64 + k) << 20 | lev << 8 | k)
+        for k in range(len(x) // size if size else 0):
+            out.append(zlib.crc32(x[k * size : k * size + size].tobytes(), lev * 4096 + k) << 20 | lev << 12 | k)
     return out
 
 
-def near_pairs(docs: DataFrame, least: float = 0.5, rows: int = 6) -> DataFrame:
-    """(a, b, likeness): documents with a band in common, each linked to the smallest doc_id of the bucket and verified.
+def near_pairs(docs: DataFrame, least: float = 0.5, rows: int = 6, block: int = 512) -> DataFrame:
+    """(a, b, likeness): all pairs of different fingerprints with a band in common, verified.
 
-    Equal texts have equal fingerprints and are grouped first, so a bucket holds one row for each
-    different text, and a bucket of m rows gives m - 1 candidates.
+    Rows with equal fingerprints are linked to the smallest of their doc_ids, which stands for them in all other
+    pairs, so a bucket holds one row for each different fingerprint.  A bucket is cut into blocks of about ``block`` rows, and
+    any two blocks meet in a join key of their own; a pair is verified only in its first common band.
     """
     def run(batches):
         for b in batches:
@@ -237,18 +239,27 @@ def near_pairs(docs: DataFrame, least: float = 0.5, rows: int = 6) -> DataFrame:
             yield pa.RecordBatch.from_arrays([b.column(0).take(at), b.column(1).take(at), pa.array([k for f in found for k in f], pa.int64())], ["id", "print", "key"])
 
     def verify(batches):
-        for b in batches:
-            x = [likeness(p, q) for p, q in zip(b.column(2).to_pylist(), b.column(3).to_pylist(), strict=True)]
-            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(x, pa.float64())], ["a", "b", "likeness"])
+        every = functools.lru_cache(4 * block)(lambda p: frozenset(bands(p, rows)))
+        for batch in batches:
+            out = []
+            for a, b, p, q, key in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                if key == min(every(p) & every(q)) and (x := likeness(p, q)) >= least:
+                    out.append((a, b, x))
+            yield pa.RecordBatch.from_arrays([pa.array([r[0] for r in out], pa.int64()), pa.array([r[1] for r in out], pa.int64()), pa.array([r[2] for r in out], pa.float64())], ["a", "b", "likeness"])
 
     rows_ = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text")).where("doc_id IS NOT NULL")
     every = K.materialise(rows_.mapInArrow(run, "id long, print string"))
     one = every.groupBy("print").agg(F.min("id").alias("id"))
     same = every.join(one.withColumnRenamed("id", "first"), "print").where("id <> first").select(F.col("first").alias("a"), F.col("id").alias("b"), F.lit(1.0).alias("likeness"))
     keyed = one.select("id", "print").mapInArrow(keys, "id long, print string, key long")
-    first = keyed.groupBy("key").agg(F.min(F.struct("id", "print")).alias("f"))
-    pairs = keyed.join(first, "key").where(F.col("id") != F.col("f.id")).select(F.col("f.id").alias("a"), F.col("id").alias("b"), F.col("f.print").alias("p"), F.col("print").alias("q")).dropDuplicates(["a", "b"])
-    return same.unionByName(pairs.mapInArrow(verify, "a long, b long, likeness double").where(F.col("likeness") >= least))
+    sizes = keyed.groupBy("key").agg(F.count("*").alias("n")).where("n > 1")
+    own = F.pmod(F.xxhash64("print"), F.ceil(F.col("n") / block))
+    crowd = keyed.join(sizes, "key").withColumn("own", own).withColumn("last", F.ceil(F.col("n") / block) - 1)
+    left = crowd.select("key", F.col("own").alias("i"), F.explode(F.sequence("own", "last")).alias("j"), F.col("id").alias("a"), F.col("print").alias("p"))
+    right = crowd.select("key", F.explode(F.sequence(F.lit(0).cast("long"), "own")).alias("i"), F.col("own").alias("j"), F.col("id").alias("b"), F.col("print").alias("q"))
+    met = left.join(right, ["key", "i", "j"]).where("a <> b AND (i < j OR a < b)").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"), "p", "q", "key")
+    near = met.mapInArrow(verify, "a long, b long, likeness double").groupBy("a", "b").agg(F.max("likeness").alias("likeness"))
+    return same.unionByName(near)
 
 
 def code_point_array(data: np.ndarray) -> np.ndarray:

@@ -86,3 +86,25 @@ def test_near_pairs_find_copies(spark):
     assert found[0, 500] == 1.0
     assert sum(p in found for p in planted) / len(planted) >= 0.9
     assert all(b - a == 1 or (a, b) == (0, 500) or b == 500 or a // 2 == b // 2 for a, b in found)
+
+
+def test_near_pairs_in_crowded_buckets_equal_brute_force(spark):
+    """Texts of a hot source share a long header, so its bands hold them all; copies must still meet."""
+    rng = random.Random(12)
+    some = lambda n: "".join(rng.choice("abcdefghij klmnop ") for _ in range(n))
+    header, rows = some(500), []
+    for g in range(40):
+        body = list(some(700))
+        rows.append((2 * g, header + "".join(body)))
+        for _ in range(7):
+            body[rng.randrange(len(body))] = rng.choice("xyz")
+        rows.append((2 * g + 1, header + "".join(body)))
+    prints = [by_hand(t) for _, t in rows]
+    keys = [set(E.bands(p)) for p in prints]
+    one = [i for i, p in enumerate(prints) if prints.index(p) == i]  # the smallest row stands for an equal fingerprint
+    near = {(a, b): E.likeness(prints[a], prints[b]) for a in one for b in one if a < b}
+    near |= {(prints.index(p), i): 1.0 for i, p in enumerate(prints) if prints.index(p) != i}
+    for least in (0.3, 0.5):
+        found = {(r["a"], r["b"]): r["likeness"] for r in E.near_pairs(spark.createDataFrame(rows, DOC), least, block=16).collect()}
+        assert found == {k: x for k, x in near.items() if x >= least and keys[k[0]] & keys[k[1]]}
+        assert len(found) >= 0.95 * sum(x >= least for x in near.values())
