@@ -115,6 +115,14 @@ def viterbi(emit: np.ndarray, trans: np.ndarray, offs: np.ndarray) -> np.ndarray
     return path
 
 
+class Ragged:
+    """Features of positions, any number for each: ``ids`` from ``edges[i]`` to ``edges[i + 1]`` are those of position i."""
+
+    def __init__(self, ids: np.ndarray, edges: np.ndarray):
+        self.ids, self.edges = ids, edges
+        self.row = np.repeat(np.arange(len(edges) - 1), np.diff(edges))
+
+
 class Model:
     """Weights of hashed features (the last row is the absent feature and stays 0) and transitions."""
 
@@ -124,9 +132,12 @@ class Model:
         self.trans = np.zeros((states, states))
 
     def emit(self, features: list[np.ndarray]) -> np.ndarray:
-        out = self.weight[features[0]].copy()
-        for f in features[1:]:
-            out += self.weight[f]
+        out = 0.0
+        for f in features:
+            if isinstance(f, Ragged):
+                out = out + np.stack([np.bincount(f.row, weights=w[f.ids], minlength=len(f.edges) - 1) for w in self.weight.T], 1)
+            else:
+                out = out + self.weight[f]
         return out
 
     def marginals(self, features: list[np.ndarray], offs: np.ndarray) -> np.ndarray:
@@ -162,7 +173,8 @@ class Model:
                     big = np.flatnonzero(np.abs(miss) > 1e-6)
                     g = np.zeros(self.size + 1)
                     for f in features:
-                        g += np.bincount(f[big], weights=miss[big], minlength=self.size + 1)
+                        at, w = (f.ids, np.where(np.abs(miss) > 1e-6, miss, 0)[f.row]) if isinstance(f, Ragged) else (f[big], miss[big])
+                        g += np.bincount(at, weights=w, minlength=self.size + 1)
                     g[self.size] = 0
                     g -= decay * self.weight[:, c - 1]
                     g2w[:, c - 1] += g * g

@@ -26,10 +26,9 @@ import pyarrow as pa
 import pyarrow.compute  # noqa: F401
 from pyspark.sql import DataFrame
 
-from .crf import Model
+from .crf import Model, Ragged
 
 SIZE = 1 << 15
-WIDTH = 48
 TAG = re.compile(
     r"""<(?:!--(?:.*?)(?:--!?>|\Z)|(/?)([a-zA-Z][^\s/>]*+)(?:([^>"']*+(?:"[^"]*+"[^>"']*+|'[^']*+'[^>"']*+)*+)>|([^>]*+)(?:>|\Z))|[!?/][^>]*+(?:>|\Z))""",
     re.S,
@@ -152,6 +151,8 @@ SAYINGS = {
     "talk": "Comments|Reply|says:|Leave a comment|Report|Like|3 comments|Discussion|Responses",
 }
 
+UTILITIES = "flex grid block hidden relative absolute inset container row col col-md-6 col-lg-8 col-12 px-4 py-2 mt-2 mb-3 mx-auto gap-4 w-full h-full max-w-lg min-h-screen text-base text-sm font-bold leading-6 bg-white rounded shadow border items-center justify-between space-y-4 order-first overflow-hidden prose d-flex align-items-center content-center".split()
+
 _ids: dict[str, int] = {}
 
 
@@ -168,8 +169,9 @@ TELLING = {w.lower() for says in SAYINGS.values() for w in re.split(r"[ |]", say
 SECTIONS = ("nav", "header", "footer", "aside", "form", "article", "main", "button", "menu", "dialog", "figure", "table")
 
 
-def block_features(page: list[Block]) -> np.ndarray:
-    out = np.full((len(page), WIDTH), SIZE, np.int64)
+def block_features(page: list[Block]) -> list[list[int]]:
+    """The hashed features of every block, as many as it has."""
+    out = []
     for i, b in enumerate(page):
         words = b.text.split(" ")
         size, above = len(b.text), set(b.above)
@@ -182,10 +184,10 @@ def block_features(page: list[Block]) -> np.ndarray:
             f.append("copyright sign")
         if i == 0:
             f.append("first")
-        f += [f"name {x}" for x in dict.fromkeys(reversed(b.names))][:14]
+        f += [f"name {x}" for x in dict.fromkeys(reversed(b.names))]
         if len(words) <= 12:
             f += [f"says {w}" for w in map(str.lower, words[:10]) if w in TELLING]
-        out[i, : min(len(f), WIDTH)] = [_id(x) for x in f[:WIDTH]]
+        out.append([_id(x) for x in f])
     return out
 
 
@@ -193,8 +195,28 @@ def block_features(page: list[Block]) -> np.ndarray:
 
 MARK = ""  # stands in every article block of a labelled page
 SYLLABLES = "an ber co den el fir gu han is jo ken lu mi nor ou pre qua ri sto tu und vel wa xi yo zen ter ing ción ette".split()
-def labelled_page(rng: random.Random) -> str:
-    """One page; article blocks hold MARK."""
+OPEN = re.compile(r"<(div|section|aside|article|main|nav|header|footer|ul|li|p|blockquote|h[1-6])((?:\s[^>]*)?)>")
+
+
+def with_utilities(rng: random.Random, body: str) -> str:
+    """The same blocks in a page that is styled by many classes, with plain inner divs around what containers hold."""
+    some = lambda: " ".join(rng.choice(UTILITIES) for _ in range(rng.randint(2, 12)))
+
+    def styled(m: re.Match) -> str:
+        tag, rest = m[1], m[2]
+        if "class=" not in rest and rng.random() < 0.8:
+            return f'<{tag}{rest} class="{some()}">'
+        return re.sub(r'class="([^"]*)"', lambda c: f'class="{c[1]} {some()}"', rest and f"<{tag}{rest}>" or m[0])
+
+    body = OPEN.sub(styled, body)
+    wrap = rng.randint(0, 2)
+    if wrap:  # paragraphs, wherever they stand, inside plain divs
+        body = re.sub(r"(<p[\s>](?:(?!<p[\s>]|</?div|</?section|</?ul|</?article|</?li|</?main).)*?</p>)", lambda m: "".join(f'<div class="{some()}">' for _ in range(wrap)) + m[1] + "</div>" * wrap, body, flags=re.S)
+    return body
+
+
+def labelled_page(rng: random.Random, utility: float = 0.25) -> str:
+    """One page; article blocks hold MARK; a share ``utility`` of pages carries many utility classes."""
     word = lambda: "".join(rng.choice(SYLLABLES) for _ in range(rng.randint(1, 4)))
 
     def sentence(most: int = 18) -> str:
@@ -272,13 +294,16 @@ def labelled_page(rng: random.Random) -> str:
     if rng.random() < 0.3:
         rng.shuffle(before)
     after = [boil[k]() for k, p in (("share", 0.2), ("ad", 0.2), ("talk", 0.35), ("side", 0.35), ("form", 0.2), ("nav", 0.1), ("notice", 0.1), ("foot", 0.85)) if rng.random() < p]
-    return f"<!DOCTYPE html><html><head><title>{sentence()}</title><style>p{{}}</style></head><body>{''.join(before)}{text}{''.join(after)}</body></html>"
+    body = f"{''.join(before)}{text}{''.join(after)}"
+    if rng.random() < utility:
+        body = with_utilities(rng, body)
+    return f"<!DOCTYPE html><html><head><title>{sentence()}</title><style>p{{}}</style></head><body>{body}</body></html>"
 
 
-def labelled_pages(n: int, seed: int) -> list[tuple[list[Block], np.ndarray]]:
+def labelled_pages(n: int, seed: int, utility: float = 0.25) -> list[tuple[list[Block], np.ndarray]]:
     rng, out = random.Random(seed), []
     for _ in range(n):
-        page = blocks(labelled_page(rng))
+        page = blocks(labelled_page(rng, utility))
         y = np.array([MARK in b.text for b in page], np.int64)
         for b in page:
             b.text = b.text.replace(MARK, "")
@@ -286,10 +311,11 @@ def labelled_pages(n: int, seed: int) -> list[tuple[list[Block], np.ndarray]]:
     return out
 
 
-def _batch(pages: list[list[Block]]) -> tuple[list[np.ndarray], np.ndarray]:
+def _batch(pages: list[list[Block]]) -> tuple[list[Ragged], np.ndarray]:
     offs = np.concatenate([[0], np.cumsum([len(p) for p in pages])]).astype(np.int64)
-    f = np.concatenate([block_features(p) for p in pages]) if pages else np.zeros((0, WIDTH), np.int64)
-    return list(f.T), offs
+    rows = [f for p in pages for f in block_features(p)]
+    edges = np.concatenate([[0], np.cumsum([len(f) for f in rows])]).astype(np.int64)
+    return [Ragged(np.fromiter((x for f in rows for x in f), np.int64, edges[-1]), edges)], offs
 
 
 def train(pages: int = 5000, seed: int = 11) -> Model:

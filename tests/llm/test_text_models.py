@@ -219,6 +219,16 @@ def test_field_on_held_out_pages(spark):
     assert out[1]["text"] == out[2]["text"] == "" and out[3]["text"] == "T & t\nSome words in a line." and out[3]["n_chars"] == 27
 
 
+def test_outer_names_count_behind_utility_classes():
+    inner = "".join(f'<div class="{" ".join(f"u{chr(97 + i)}{chr(97 + j)}" for j in range(9))}">' for i in range(4))
+    page = X.blocks(f'<div id="comments">{inner}some words')
+    assert len(page[0].names) == 37 and X._id("name comments") in np.ravel(X.block_features(page)).tolist()
+    model = X.train(600, 3)
+    made = [X.blocks(f'<body><article><h1>A title</h1><p>The first words of it.</p><p>More words of it.</p></article><div id="comments">{inner}<p>I have said it before.</p></div></div></div></div></div></body>')]
+    f, offs = X._batch(made)
+    assert model.viterbi(f, offs).tolist() == [1, 1, 1, 0]
+
+
 def test_search_equals_scoring_every_item(spark):
     rng = random.Random(9)
     words = ["the", "of", "and"] * 10 + [f"w{i}" for i in range(80)]
