@@ -1,29 +1,34 @@
 """Language-model scores by online logistic context mixing (operator 8).
 
-Tokens are the lower-cased words of a text and one end.  Counts over all training tokens come from the
-chunked counting service.  The model codes a token as a chain of binary decisions:
-
-* is it novel (seen at most once in training)?  The chance adapts to the share of novel tokens so far
-  in the text, starting from the share of singletons in training; the mass of unseen types among novel
-  ones is the Good-Turing ratio;
-* if not, the bits of its cell (``BITS`` bits of its hash): for each bit, predictors with four
-  contexts (none, the token before, the two before, the one before the last) give log-odds from
-  training counts; a mixer adds them with weights chosen by a gate (bit and how well the longest
-  context is known), learned online by logistic gradient steps with each count less its own occurrence;
-  an adaptive map from (bit, quantised log-odds) to observed frequency then refines the chance;
-* its share of the training tokens in its cell.
-
-The chances of all token types and of the unseen type add up to one at every step.  Bits per byte are
--score * log2(10) / bytes.  Counts, predictors and totals are gathered over all training documents.
-
-Context counts have no table of a fixed size: (context, cell) is a 64-bit key, 54 bits of context above the
-cell, which the counting service counts over all chunks.  Sorted, the cells under a node stand together,
-so a shard sums each node on a key's way down and answers with the counts of the key and of the sibling
-at every bit.  The mixer's few hundred weights are learned on about ``mixer_rows`` training documents
-chosen by a hash of doc_id; they ask the service as one more chunk.
-
-Rules for odd input: null is the empty text, which is one end token; without training documents every
-token is unseen; rows that repeat a doc_id each count; an empty table gives an empty result.
+A text is coded bit by bit, as the stream of its lower-cased words with one end (how white space runs between words
+is not coded):
+
+* one bit tells whether a token is novel (seen at most once in training).  Its chance follows the share of novel tokens
+  so far in the text, from the share of singletons in training;
+* a token that is not novel is its hash, bit by bit.  Each of the first ``BITS`` bits (the cell) is predicted in four
+  contexts: nothing, the token before, the two before, each from counts over all training documents, and the words of
+  this text so far.  The bits after the cell are predicted from the counts without context alone; their product is the
+  token's share of its cell;
+* a novel token is spelled, byte by byte and a bit at a time, with an end byte that no word holds.  The bits are
+  predicted in hashed contexts of one, two and three bytes before, from counts over the distinct words of every chunk
+  of training documents, and in one of two bytes before and this text's novel words so far.
+
+At every bit a mixer adds the predictors' log-odds with weights chosen by a gate (the place of the bit and how well the
+long contexts are known there).  Weights, the counts of the text's own contexts and an adaptive map from quantised
+log-odds to how often the likelier bit came are updated after each token or byte, within the text; every text starts
+from the same fixed weights, so what a text scores hangs on it and on the counts alone.  Texts of more than ``RUN``
+tokens are coded in runs of that many, each of which adapts anew; contexts reach over the edge.  Many runs are coded
+side by side.
+
+The two chances of each bit add up to one, so -score * log2(10) is the length of a code of the token stream.
+
+What is learned grows with the corpus: the counts of (context, cell) are keyed by the cell under a hash of the context
+whose bits grow with the corpus, and come from the chunked counting service.  Sorted, the cells under a node stand
+together, so a shard sums each node on a key's way down and answers with the counts of the key and of the sibling at every bit.
+
+Rules for odd input: null is the empty text, which is one end token; without training documents every token is novel;
+rows that repeat a doc_id each count; equal texts have equal scores; a row whose ``train`` is null is not learned from;
+other columns are not kept; an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -32,36 +37,43 @@ import math
 
 import numpy as np
 import pyarrow as pa
-import pyarrow.compute  # noqa: F401
-import zstandard
-from pyspark.sql import Column, DataFrame, functions as F
+from pyspark.sql import Column, DataFrame, SparkSession, functions as F
 
 from . import counts as C, kernel as K
 
 U = np.uint64
 BITS = 10
-SLOTS = 19
-CONTEXTS = 4
+CELLS = 1 << BITS
 START, END = U(0x1234567890ABCDEF), U(0xFEDCBA0987654321)
-_SEED = [U(0x9E3779B97F4A7C15), U(0xC2B2AE3D27D4EB4F), U(0x165667B19E3779F9), U(0x27D4EB2F165667C5)]
-STAGES = 33
-
-
-def token_stream(data: np.ndarray, offs: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Hashes of all tokens with ends, and the row edges."""
+_SEED = [U(0x9E3779B97F4A7C15), U(0xC2B2AE3D27D4EB4F), U(0x165667B19E3779F9)]
+RUN = 1024
+LANES = 2048
+STAGES = 17
+RATE, SPEED = 0.02, 0.02
+LIMIT = 8.0
+SPACE = 32
+SPELL_SLOTS = (8, 12, 14)  # bits of the slots of one, two and three bytes before
+SPELL_AT = np.cumsum([0, *(1 << b for b in SPELL_SLOTS)])
+OWN_SLOTS = 11
+ROWS = (1, BITS + 1, BITS + 1, 0)  # numbers that each family of keys is answered with
+SMALL = 0.4
+_LOG = np.log(np.arange(1 << 16) + SMALL).astype(np.float32)
+
+
+def token_spans(data: np.ndarray, offs: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Hashes of all tokens with ends, the row edges, and where each token's bytes start and end."""
     n = len(offs) - 1
     starts, ends, row = K.words(data, offs)
-    h = K.Spans(K.LOWER[data]).hash(starts, ends)
     per = K.per_row(row, n)
-    out = np.full(len(h) + n, END, np.uint64)
-    out[np.arange(len(h)) + row] = h
-    return out, per + np.arange(n + 1)
+    out = np.full(len(starts) + n, END, np.uint64)
+    at = np.arange(len(starts)) + row
+    a, z = np.zeros(len(out), np.int64), np.zeros(len(out), np.int64)
+    out[at], a[at], z[at] = K.Spans(K.LOWER[data]).hash(starts, ends), starts, ends
+    return out, per + np.arange(n + 1), a, z
 
 
-def context(tokens: np.ndarray, edges: np.ndarray, k: int) -> np.ndarray:
-    """The 64-bit context of predictor k for each token: none, the token before, the two before, the one before the last."""
-    if k == 0:
-        return np.zeros(len(tokens), np.uint64)
+def contexts(tokens: np.ndarray, edges: np.ndarray) -> list[np.ndarray]:
+    """The 64-bit contexts of each token: the token before, the two before."""
     heads = edges[:-1]
 
     def before(step: int) -> np.ndarray:
@@ -72,336 +84,449 @@ def context(tokens: np.ndarray, edges: np.ndarray, k: int) -> np.ndarray:
             out[heads[np.diff(edges) > 1] + 1] = START
         return out
 
-    if k == 1:
-        return K.mix(before(1) ^ _SEED[1])
-    return K.mix(K.mix(before(1) ^ _SEED[2]) + before(2)) if k == 2 else K.mix(before(2) ^ _SEED[3])
+    one = before(1)
+    return [K.mix(one ^ _SEED[1]), K.mix(K.mix(one ^ _SEED[2]) + before(2))]
 
 
-def contexts(tokens: np.ndarray, edges: np.ndarray) -> list[np.ndarray]:
-    return [context(tokens, edges, k) for k in range(CONTEXTS)]
+def cells(tokens: np.ndarray) -> np.ndarray:
+    return K.mix(tokens + U(1)) >> U(64 - BITS)
 
 
-def slot(context: np.ndarray, node: np.ndarray) -> np.ndarray:
-    x = (context + node * U(0xD6E8FEB86659FD93)) * U(0xA0761D6478BD642F)
-    return (x >> U(64 - SLOTS)).astype(np.int64)
+def context_bits(corpus_bytes: int) -> int:
+    """Bits of a context's hash: some five more than the number of contexts needs, so about one in a hundred shares its counts."""
+    return min(64 - BITS, int(corpus_bytes).bit_length() + 4)
 
 
-def cells(tokens: np.ndarray) -> np.ndarray:
-    return K.mix(tokens + U(1)) >> U(64 - BITS)
+def path_keys(context: np.ndarray, cell: np.ndarray, width: int) -> np.ndarray:
+    """The context's first ``width`` bits, then the cell, then zeros."""
+    return context >> U(64 - width) << U(64 - width) | cell << U(64 - width - BITS)
 
 
-def path_keys(tokens: np.ndarray, edges: np.ndarray, k: int) -> np.ndarray:
-    """(context k, cell) of every token: the context in the high bits, the cell in the low ones."""
-    return context(tokens, edges, k) >> U(BITS) << U(BITS) | cells(tokens)
+def distinct(keys: np.ndarray, free: int) -> tuple[np.ndarray, np.ndarray]:
+    """Distinct keys, ascending, and the place of each; the last ``free`` bits of every key are 0 and hold its index while sorting, if it fits."""
+    if len(keys) >> free:
+        return np.unique(keys, return_inverse=True)
+    both = keys | np.arange(len(keys), dtype=np.uint64)
+    both.sort()
+    low = U((1 << free) - 1)
+    order, keys = (both & low).astype(np.int64), both & ~low
+    first = np.ones(len(keys), bool)
+    first[1:] = keys[1:] != keys[:-1]
+    place = np.empty(len(keys), np.int64)
+    place[order] = np.cumsum(first) - 1
+    return keys[first], place
 
 
-def path_counts(keys: np.ndarray, total: np.ndarray) -> np.ndarray:
+def path_counts(keys: np.ndarray, total: np.ndarray, width: int) -> np.ndarray:
     """(BITS + 1, n): for ascending distinct keys, the counts of the sibling at each bit, and last of the key itself."""
-    out = np.empty((BITS + 1, len(keys)), np.uint32)
-    below = total
-    out[BITS] = np.minimum(total, 2**32 - 1)
+    out = np.zeros((BITS + 1, len(keys)), np.int64)
+    out[BITS] = total
+    top = keys >> U(64 - width) if width else np.zeros(len(keys), np.uint64)
+    near = top[1:] == top[:-1]
+    some = np.flatnonzero(np.append(near, False) | np.append(False, near))  # the others have no sibling on their way
+    keys, own = keys[some], total[some]
+    below = own
     for b in range(BITS - 1, -1, -1):
-        node = keys >> U(BITS - b)
-        head = np.flatnonzero(np.concatenate([[True], node[1:] != node[:-1]]))
-        here = np.repeat(np.add.reduceat(total, head), np.diff(np.append(head, len(keys))))
-        out[b] = np.minimum(here - below, 2**32 - 1)
+        node = keys >> U(64 - width - b) if width + b else np.zeros(len(keys), np.uint64)
+        head = np.flatnonzero(np.append(True, node[1:] != node[:-1])) if len(node) else np.zeros(0, np.int64)
+        here = np.repeat(np.add.reduceat(own, head), np.diff(np.append(head, len(keys)))) if len(node) else below
+        out[b, some] = here - below
         below = here
     return out
 
 
-def pack_paths(paths: np.ndarray) -> bytes:
-    """A byte for each number, 255 for a large one, and the large ones in order."""
-    return zstandard.ZstdCompressor(level=1).compress(np.minimum(paths, 255).astype(np.uint8).tobytes() + paths[paths >= 255].tobytes())
-
-
-def unpack_paths(raw: bytes, n: int) -> tuple[np.ndarray, np.ndarray]:
-    raw = zstandard.ZstdDecompressor().decompress(raw)
-    edge = (BITS + 1) * n
-    return np.frombuffer(raw, np.uint8, edge).reshape(BITS + 1, n), np.frombuffer(raw[edge:], np.uint32)
-
-
-def path_request(chunk: int, slices, bits: int) -> list[pa.Table]:
-    """What a chunk of (tokens, edges, use) sends: the keys of all tokens, counted where ``use``; context k goes to shards from k << bits."""
-    out = []
-    for k in range(1, CONTEXTS):
-        mine, rest = [np.zeros(0, np.uint64)], [np.zeros(0, np.uint64)]
-        for tokens, edges, use in slices:
-            key = path_keys(tokens, edges, k)
-            mine.append(key[use])
-            rest.append(np.unique(key[~use]))
-        mine, n = np.unique(np.concatenate(mine), return_counts=True)
-        every = np.union1d(mine, np.concatenate(rest))
-        count = np.zeros(len(every), np.int64)
-        count[np.searchsorted(every, mine)] = n
-        t = C.request(chunk, every, count, bits)
-        out.append(t.set_column(0, "shard", pa.array(t.column("shard").to_numpy() + (k << bits), pa.int64())))
+def path_odds(paths: np.ndarray, less: int = 0) -> tuple[np.ndarray, np.ndarray]:
+    """(n, BITS) each: log-odds of the own bit and how well the node is known (0, 1 or 2), with ``less`` taken off the own counts."""
+    last = np.maximum(paths[BITS].astype(np.float32) - np.float32(less), 0)
+    odds = np.repeat((np.log(last + np.float32(SMALL)) - np.float32(math.log(SMALL)))[:, None], BITS, 1)
+    known = np.repeat(((last > 0).astype(np.int8) + (last > 3))[:, None], BITS, 1)
+    some = np.flatnonzero(paths[:BITS].any(0))
+    if len(some):
+        part = paths[:, some]
+        own = np.cumsum(part[:0:-1], axis=0, dtype=np.float32)[::-1] - np.float32(less)
+        np.maximum(own, 0, out=own)
+        other = part[:-1].astype(np.float32)
+        odds[some] = (np.log(own + np.float32(SMALL)) - np.log(other + np.float32(SMALL))).T
+        known[some] = ((own + other > 0).astype(np.int8) + (own + other > 3)).T
+    return odds, known
+
+
+class Evidence:
+    """Log-odds of the ways to a chunk's keys of one family, from the replies."""
+
+    def __init__(self, replies: pa.Table, family: int, keys: np.ndarray, bits: int, less: int = 0):
+        self.odds, self.known = np.zeros((len(keys), BITS), np.float32), np.zeros((len(keys), BITS), np.int8)
+        edge = np.searchsorted(keys >> U(64 - bits), np.arange((1 << bits) + 1, dtype=np.uint64))
+        for s, raw in zip(replies.column("shard").to_pylist(), replies.column("counts"), strict=True):
+            if s >> bits == family:
+                s &= (1 << bits) - 1
+                a, z = edge[s], edge[s + 1]
+                self.odds[a:z], self.known[a:z] = path_odds(C.unpack_counts(raw.as_py(), int(z - a), BITS + 1), less)
+
+
+# --- spelling ----------------------------------------------------------------------------------------
+
+
+def letters(data: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The lower-cased bytes of the words one after another, each with its end byte, and where each begins."""
+    size = ends - starts + 1
+    edge = np.concatenate([[0], np.cumsum(size)])
+    at = np.arange(edge[-1]) - np.repeat(edge[:-1] - starts, size)
+    out = K.LOWER[data[np.minimum(at, max(0, len(data) - 1))]] if len(data) else np.zeros(edge[-1], np.uint8)
+    out[edge[1:] - 1] = SPACE
+    return out, edge
+
+
+def spell_slots(text: np.ndarray, edge: np.ndarray) -> np.ndarray:
+    """(3, n): the slot of each byte's contexts of one, two and three bytes before, none of which reaches out of the word."""
+    nth = np.arange(len(text)) - np.repeat(edge[:-1], np.diff(edge))
+    past = np.zeros(len(text), np.uint64)
+    out = np.empty((len(SPELL_SLOTS), len(text)), np.int64)
+    for k, bits in enumerate(SPELL_SLOTS):
+        back = np.full(len(text), SPACE, np.uint64)
+        back[k + 1 :] = text[: len(text) - k - 1]
+        back[nth <= k] = SPACE
+        past = past << U(8) | back
+        out[k] = SPELL_AT[k] + (past if k == 0 else past * U(0x9E3779B97F4A7C15) >> U(64 - bits)).astype(np.int64)
     return out
 
 
-def path_answer(t: pa.Table) -> pa.Table:
-    """For applyInArrow on the shards of a context: counts along the way of each chunk's keys, over all chunks."""
-    shard, n = t.column("shard")[0].as_py(), t.column("n").to_pylist()
-    keys = np.concatenate([C.unpack_keys(k.as_py(), m) for k, m in zip(t.column("keys"), n, strict=True)])
-    counts = np.concatenate([C.unpack_counts(c.as_py(), m) for c, m in zip(t.column("counts"), n, strict=True)])
-    order = np.argsort(keys, kind="stable")
-    keys = keys[order]
-    first = np.concatenate([[True], keys[1:] != keys[:-1]])
-    head = np.flatnonzero(first)
-    rank = np.empty(len(keys), np.int32)
-    rank[order] = np.cumsum(first) - 1
-    paths = path_counts(keys[head], np.add.reduceat(counts[order], head))
-    edge = np.concatenate([[0], np.cumsum(n)])
-    chunk = t.column("chunk").to_pylist()
-    return pa.table({"chunk": pa.array(chunk, pa.int64()), "shard": pa.array([shard] * len(chunk), pa.int64()), "counts": pa.array([pack_paths(paths[:, rank[edge[i] : edge[i + 1]]]) for i in range(len(chunk))], pa.binary())})
+def spell_keys(text: np.ndarray, edge: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Distinct (slot, byte) of the words, in the first bits of a key, and their counts."""
+    n = np.bincount((spell_slots(text, edge) << 8 | text).ravel(), minlength=int(SPELL_AT[-1]) << 8)
+    some = np.flatnonzero(n)
+    return some.astype(np.uint64) << U(SPELL_SHIFT), n[some]
 
 
-class Evidence:
-    """The replies to a chunk's keys; calling it for some of the chunk's tokens gives their evidence.
+SPELL_SHIFT = 64 - int(SPELL_AT[-1] << 8).bit_length()
 
-    Evidence of context k goes through the bits, last one first: (bit, counts of the bit that a token has, counts
-    of the other bit, where each token stands in them).
+
+# --- mixing ------------------------------------------------------------------------------------------
+
+
+def start_weights(bits: int, gates: int) -> np.ndarray:
+    """(4, bits, gates): where every text begins; the last predictor is the text's own.
+
+    Fixed, not learned: the shorter context leads where the longer ones are not known, and gives way as they are.
     """
+    w = np.empty((4, bits, gates), np.float32)
+    long = np.arange(gates) % (3 if gates == 9 else 2) / (2 if gates == 9 else 1)  # how well the longest context is known, 0 to 1
+    middle = np.arange(gates) // (3 if gates == 9 else 2) / (2 if gates == 9 else 1)
+    w[0] = 0.9 - 0.4 * middle - 0.2 * long
+    w[1] = 0.3 + 0.3 * middle - 0.2 * long
+    w[2] = 0.3 + 0.3 * long
+    w[3] = 0.25
+    return w
 
-    def __init__(self, replies: pa.Table, keys: dict[int, np.ndarray], bits: int, cell_total: np.ndarray):
-        self.keys = {0: np.arange(1 << BITS, dtype=np.uint64), **keys}
-        paths = path_counts(self.keys[0], cell_total.astype(np.int64))
-        self.small, self.at, self.big = {0: np.minimum(paths, 255).astype(np.uint8)}, {0: np.flatnonzero(paths >= 255)}, {0: paths[paths >= 255]}
-        shard = replies.column("shard").to_numpy()
-        for k, key in keys.items():
-            edge = np.searchsorted(key >> U(64 - bits), np.arange((1 << bits) + 1, dtype=np.uint64))
-            self.small[k] = np.zeros((BITS + 1, len(key)), np.uint8)
-            at, big = [np.zeros(0, np.int64)], [np.zeros(0, np.uint32)]
-            for i in np.flatnonzero(shard >> bits == k):
-                s = int(shard[i]) & ((1 << bits) - 1)
-                small, numbers = unpack_paths(replies.column("counts")[int(i)].as_py(), int(edge[s + 1] - edge[s]))
-                self.small[k][:, edge[s] : edge[s + 1]] = small
-                row, col = np.nonzero(small == 255)
-                at.append(row * len(key) + col + edge[s])
-                big.append(numbers)
-            at, big = np.concatenate(at), np.concatenate(big)
-            order = np.argsort(at)
-            self.at[k], self.big[k] = at[order], big[order]
-
-    def _read(self, k: int, row: int, where: np.ndarray) -> np.ndarray:
-        out = self.small[k][row][where].astype(np.int64)
-        large = np.flatnonzero(out == 255)
-        if len(large):
-            out[large] = self.big[k][np.searchsorted(self.at[k], row * len(self.keys[k]) + where[large])]
-        return out
 
-    def __call__(self, tokens: np.ndarray, edges: np.ndarray):
-        def source(k: int):
-            key, at = np.unique(path_keys(tokens, edges, k) if k else cells(tokens), return_inverse=True)
-            where = np.searchsorted(self.keys[k], key)
-            own = self._read(k, BITS, where)
-            for b in range(BITS - 1, -1, -1):
-                other = self._read(k, b, where)
-                yield b, own, other, at
-                own = own + other
-
-        return source
-
-
-def chunk_keys(slices) -> dict[int, np.ndarray]:
-    """The distinct keys of (tokens, edges) of a chunk, for each context but the empty one."""
-    return {k: np.unique(np.concatenate([np.zeros(0, np.uint64), *(np.unique(path_keys(t, e, k)) for t, e in slices)])) for k in range(1, CONTEXTS)}
-
-
-def table_evidence(tables: np.ndarray, tokens: np.ndarray, edges: np.ndarray):
-    """The same from tables (CONTEXTS, 2 ** SLOTS, 2) of hashed contexts and nodes."""
-    cell, every = cells(tokens), contexts(tokens, edges)
-
-    def source(k: int):
-        for b in range(BITS - 1, -1, -1):
-            bit = ((cell >> U(BITS - 1 - b)) & U(1)).astype(np.int64)
-            n = tables[k][slot(every[k], (U(1) << U(b)) | (cell >> U(BITS - b)))]
-            row = np.arange(len(cell))
-            yield b, n[row, bit], n[row, 1 - bit], row
-
-    return source
-
-
-def _squash(x: np.ndarray) -> np.ndarray:
-    return 1 / (1 + np.exp(-x))
-
-
-def _odds(own: np.ndarray, other: np.ndarray) -> np.ndarray:
-    """Log-odds of the own bit."""
-    return np.log(own.astype(np.float32) + np.float32(0.4)) - np.log(other.astype(np.float32) + np.float32(0.4))
-
-
-def _known(total: np.ndarray) -> np.ndarray:
-    return (total > 0).astype(np.int8) + (total > 3)
-
-
-class Mixer:
-    """Gated weights and the adaptive map; ``tables`` stand in for the counting service where no evidence is given."""
-
-    def __init__(self, tables: np.ndarray | None = None):
-        self.tables = tables
-        self.weight = np.full((BITS * 3, CONTEXTS), 0.4, np.float32)
-        self.map = np.tile(_squash(np.linspace(-8, 8, STAGES)), (BITS, 1))
-
-    def learn(self, tokens: np.ndarray, evidence, batch: int = 4096, rate: float = 0.02) -> None:
-        """Online: batches in text order, one step each; a token's own occurrence is taken off its counts."""
-        cell = cells(tokens)
-        own, other = np.empty((2, CONTEXTS, BITS, len(cell)), np.uint32)
-        for k in range(CONTEXTS):
-            for b, right, wrong, at in evidence(k):
-                own[k, b], other[k, b] = np.minimum(np.maximum(right, 1) - 1, 2**32 - 1)[at], np.minimum(wrong, 2**32 - 1)[at]
-        seen, ones = np.full((BITS, STAGES), 4.0), self.map * 4
-        for a in range(0, len(cell), batch):
-            part = cell[a : a + batch]
-            for b in range(BITS):
-                bit = ((part >> U(BITS - 1 - b)) & U(1)).astype(np.int64)
-                right, wrong = own[:, b, a : a + batch], other[:, b, a : a + batch]
-                x = (_odds(right, wrong) * (2 * bit - 1)).T.astype(np.float64)
-                gate = b * 3 + _known(right[2].astype(np.int64) + wrong[2])
-                z = (x * self.weight[gate]).sum(1)
-                p = _squash(np.clip(z, -8, 8))
-                at = np.clip(np.rint((np.clip(z, -8, 8) + 8) * (STAGES - 1) / 16), 0, STAGES - 1).astype(np.int64)
-                seen[b] += np.bincount(at, minlength=STAGES)
-                ones[b] += np.bincount(at, weights=bit, minlength=STAGES)
-                step = (bit - p)[:, None] * x
-                for k in range(CONTEXTS):
-                    total = np.bincount(gate, weights=step[:, k], minlength=BITS * 3)
-                    norm = np.sqrt(np.bincount(gate, minlength=BITS * 3) + 1)
-                    self.weight[:, k] += rate * total / norm
-        self.map = ones / seen
-
-    def log_chance(self, tokens: np.ndarray, edges: np.ndarray, keep: np.ndarray, evidence=None) -> np.ndarray:
-        """ln P(cell | contexts) of the kept tokens."""
-        evidence = evidence or table_evidence(self.tables, tokens, edges)
-        cell = cells(tokens[keep])
-        z, gate = np.zeros((BITS, len(keep)), np.float32), np.empty((BITS, len(keep)), np.int8)
-        for k in (2, 0, 1, 3):  # the longest context first: it opens the gate
-            kept = None
-            for b, own, other, at in evidence(k):
-                kept = at[keep] if kept is None else kept
-                if k == 2:
-                    gate[b] = b * 3 + _known(own.astype(np.int64) + other)[kept]
-                z[b] += self.weight[:, k][gate[b]] * _odds(own, other)[kept]
-        out = np.zeros(len(keep))
-        for b in range(BITS):
-            bit = ((cell >> U(BITS - 1 - b)) & U(1)) == 1
-            own = np.clip(z[b], -8, 8)
-            one = self.map[b][np.rint((np.where(bit, own, -own) + 8) * ((STAGES - 1) / 16)).astype(np.int64)]
-            out += np.log(0.5 * _squash(own) + 0.5 * np.where(bit, one, 1 - one))
-        return out
+def _straight() -> np.ndarray:
+    """Chance of the likelier bit, less a half, by the size of the log-odds."""
+    return (1 / (1 + np.exp(-np.linspace(0, LIMIT, STAGES))) - 0.5).astype(np.float32)
+
+
+def mixed(start: np.ndarray, size: np.ndarray, fetch, weight: np.ndarray, nodes: int, n: int) -> np.ndarray:
+    """ln chance of each of ``n`` items, which are tokens or bytes of 10 or 8 bits.
+
+    Lane i codes items start[i] .. start[i] + size[i] - 1.  ``fetch(items)`` gives the corpus' log-odds of the own bits (a list
+    of (items, bits)), the gates, and the places of the own bits in the lane's table of ``nodes`` counts (the other bit's is
+    the place ^ 1).  A group of lanes is laid out step by step, so that every step reads its inputs in a row.
+    """
+    width, bits, gates = weight.shape
+    out = np.zeros(n)
+    order = np.argsort(-size, kind="stable")
+    half, one = np.float32(0.5), np.float32(1)
+    for a in range(0, len(order), LANES):
+        mine = order[a : a + LANES]
+        at, left = start[mine], size[mine]
+        if not left[0]:
+            break
+        m = len(mine)
+        live = np.searchsorted(-left, -np.arange(int(left[0])), "left")  # lanes that still go on at each step
+        step = np.concatenate([[0], np.cumsum(live)])
+        lane = np.arange(step[-1]) - np.repeat(step[:-1], live)
+        item = at[lane] + np.repeat(np.arange(len(live)), live)
+        fixed, gate, place = fetch(item)
+        place += (lane * nodes)[:, None]
+        at_w = (lane[:, None] * bits + np.arange(bits)) * gates + gate
+        lane_m = (np.arange(m)[:, None] * bits + np.arange(bits)) * STAGES
+        w = [np.tile(weight[k].ravel(), m) for k in range(width)]
+        seen = np.zeros(m * nodes, np.uint16)
+        curve = np.tile(_straight(), m * bits)
+        chance = np.empty(place.shape, np.float32)
+        for i, j in zip(step[:-1].tolist(), step[1:].tolist(), strict=True):
+            here, to = place[i:j], at_w[i:j]
+            got = seen.take(here)
+            x = [f[i:j] for f in fixed]
+            x.append(_LOG.take(got) - _LOG.take(seen.take(here ^ 1)))
+            now = [v.take(to) for v in w]
+            z = now[0] * x[0]
+            for v, y in zip(now[1:], x[1:], strict=True):
+                z += v * y
+            np.clip(z, -LIMIT, LIMIT, out=z)
+            p = np.exp(-z)
+            p += one
+            np.reciprocal(p, out=p)
+            to_m = lane_m[: j - i] + (np.abs(z) * np.float32((STAGES - 1) / LIMIT) + half).astype(np.int64)
+            c = curve.take(to_m)
+            sign = np.copysign(half, z)
+            np.multiply(sign, 2 * c, out=chance[i:j])
+            chance[i:j] += p
+            miss = np.float32(RATE) * (one - p)
+            for v, o, y in zip(w, now, x, strict=True):
+                o += miss * y
+                v[to] = o
+            sign -= c
+            sign *= np.float32(SPEED)
+            sign += c
+            curve[to_m] = sign
+            got += np.uint16(1)
+            seen[here] = got
+        chance += half
+        chance *= half
+        out[item] = np.log(chance).sum(1, dtype=np.float64)
+    return out
 
 
 class Totals:
-    """N, V, singletons, doubletons, and the tokens of repeated types and of all types in each cell, summed over shards."""
+    """N, V, singletons, and the tokens of repeated types and of all types in each cell."""
 
-    def __init__(self):
-        self.n = self.v = self.once = self.twice = 0
-        self.cell, self.every = np.zeros((2, 1 << BITS))
+    SIZE = 3 + 2 * CELLS
 
-    @staticmethod
-    def stats(keys: np.ndarray, total: np.ndarray) -> bytes:
-        head = np.array([total.sum(), (total > 0).sum(), (total == 1).sum(), (total == 2).sum()], np.float64)
-        more = total > 1
-        cell = np.bincount(cells(keys[more]).astype(np.int64), weights=total[more], minlength=1 << BITS)
-        every = np.bincount(cells(keys).astype(np.int64), weights=total, minlength=1 << BITS)
-        return np.concatenate([head, cell, every]).tobytes()
-
-    def add(self, raw: bytes) -> None:
-        a = np.frombuffer(raw)
-        self.n, self.v, self.once, self.twice = self.n + int(a[0]), self.v + int(a[1]), self.once + int(a[2]), self.twice + int(a[3])
-        self.cell, self.every = self.cell + a[4 : 4 + (1 << BITS)], self.every + a[4 + (1 << BITS) :]
+    def __init__(self, sums: np.ndarray | None = None):
+        a = np.zeros(self.SIZE) if sums is None else sums
+        self.n, self.v, self.once = (int(x) for x in a[:3])
+        self.cell, self.every = a[3 : 3 + CELLS], a[3 + CELLS :]
 
-    @property
-    def unseen(self) -> float:
-        """Share of unseen types in the mass of novel tokens."""
-        return (self.once + 0.5) / (self.once + 2 * self.twice + 1)
+    @staticmethod
+    def stats(keys: np.ndarray, total: np.ndarray) -> np.ndarray:
+        head = np.array([total.sum(), (total > 0).sum(), (total == 1).sum()], np.float64)
+        of = cells(keys).astype(np.int64)
+        return np.concatenate([head, np.bincount(of, weights=total * (total > 1), minlength=CELLS), np.bincount(of, weights=total, minlength=CELLS)])
 
     @property
     def novel(self) -> float:
         return min(0.999, max(1e-6, (self.once + 0.5) / (self.n + 1)))
 
+    def odds(self) -> np.ndarray:
+        """(CELLS, BITS): log-odds of the own bits without context."""
+        every = np.arange(CELLS, dtype=np.uint64) << U(64 - BITS)
+        return path_odds(path_counts(every, self.every.astype(np.int64), 0))[0]
+
+
+class Speller:
+    """Log-odds of the bits of bytes from (slot, byte) counts."""
+
+    def __init__(self, keys: np.ndarray, counts: np.ndarray):
+        table = np.zeros((int(SPELL_AT[-1]), 512), np.float32)
+        at = (keys >> U(SPELL_SHIFT)).astype(np.int64)
+        table[at >> 8, 256 + (at & 255)] = counts
+        for lo in (128, 64, 32, 16, 8, 4, 2, 1):
+            table[:, lo : 2 * lo] = table[:, 2 * lo : 4 * lo : 2] + table[:, 2 * lo + 1 : 4 * lo : 2]
+        self.log = np.log(table + np.float32(SMALL)).ravel()
+
+    def prepare(self, text: np.ndarray, edge: np.ndarray):
+        slots = spell_slots(text, edge)
+        down = np.arange(7, -1, -1)
+        bare = np.float32(2 * math.log(SMALL)) + np.float32(1e-3)
+
+        def fetch(item):
+            node = (text[item][:, None].astype(np.int64) | 256) >> down
+            x, gate = [], 0
+            for k in range(len(SPELL_SLOTS)):
+                place = (slots[k][item] << 9)[:, None] + node
+                a, b = self.log.take(place), self.log.take(place ^ 1)
+                x.append(a - b)
+                if k:
+                    gate = 2 * gate + (a + b > bare)
+            own = ((slots[1][item][:, None] * 512 + (node >> 1)).astype(np.uint64) * U(0xD6E8FEB86659FD93) >> U(64 - OWN_SLOTS)).astype(np.int64) << 1 | (node & 1)
+            return x, gate, own
+
+        return fetch
+
+
+class Model:
+    """What scoring needs beside the replies: totals, spelling counts and the weights at the start."""
+
+    def __init__(self, totals: Totals, spell: tuple[np.ndarray, np.ndarray], word_weight: np.ndarray | None = None, spell_weight: np.ndarray | None = None):
+        self.totals, self.spell = totals, spell
+        self.word_weight = start_weights(BITS, 9) if word_weight is None else word_weight
+        self.spell_weight = start_weights(8, 4) if spell_weight is None else spell_weight
 
-OUT = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double, bits_per_byte double"
 
+_spellers: dict[int, Speller] = {}
 
-def _score(tokens: np.ndarray, edges: np.ndarray, count: np.ndarray, t: Totals, mixer: Mixer, prior: float = 24.0, evidence=None):
+
+def _speller(model: Model) -> Speller:
+    if id(model) not in _spellers:
+        _spellers.clear()
+        _spellers[id(model)] = Speller(*model.spell)
+    return _spellers[id(model)]
+
+
+class Chunk:
+    """The tokens of a chunk's texts, and the places of their keys."""
+
+    def __init__(self, slices, width: int):
+        parts = []
+        for data, offs in slices:
+            tokens, edges, a, z = token_spans(data, offs)
+            parts.append((tokens, edges, a, z, data))
+        self.parts = parts
+        self.tokens = np.concatenate([np.zeros(0, np.uint64), *(p[0] for p in parts)])
+        shift = np.cumsum([0, *(len(p[0]) for p in parts)])
+        self.edges = np.concatenate([[0], *(p[1][1:] + s for p, s in zip(parts, shift, strict=False))]).astype(np.int64)
+        self.bytes = np.concatenate([np.zeros(0, np.int64), *(np.diff(offs) for _, offs in slices)])
+        self.cell = cells(self.tokens)
+        self.types, self.type_of = np.unique(self.tokens, return_inverse=True)
+        self.keys, self.place = [], []
+        for c in contexts(self.tokens, self.edges):
+            k, at = distinct(path_keys(c, self.cell, width), 64 - width - BITS)
+            self.keys.append(k)
+            self.place.append(at)
+
+    def runs(self) -> np.ndarray:
+        """The run of each token."""
+        size = np.diff(self.edges)
+        nth = np.arange(len(self.tokens)) - np.repeat(self.edges[:-1], size)
+        new = (nth % RUN == 0).astype(np.int64)
+        return np.cumsum(new) - 1
+
+
+def token_chances(chunk: Chunk, count: np.ndarray, evidence: list[Evidence], model: Model) -> np.ndarray:
+    """ln chance of each token, given the tokens before it in its text; ``count``: of each token in training."""
+    t, edges, tokens = model.totals, chunk.edges, chunk.tokens
     n = np.diff(edges)
     novel = count <= 1
     before = np.concatenate([[0], np.cumsum(novel)])
     nth = np.arange(len(tokens)) - np.repeat(edges[:-1], n)
     so_far = before[:-1] - np.repeat(before[edges[:-1]], n)
-    p = (prior * t.novel + so_far) / (prior + nth)
-    p = np.clip(p, 1e-6, 1 - 1e-6)
+    p = np.clip((24 * t.novel + so_far) / (24 + nth), 1e-6, 1 - 1e-6)
     out = np.where(novel, np.log(p), np.log1p(-p))
-    out[count == 0] += math.log(t.unseen)
-    if t.once:
-        out[count == 1] += math.log((1 - t.unseen) / t.once)
+    run = chunk.runs()
+    lanes = np.arange(int(run[-1]) + 2) if len(run) else np.zeros(1, np.int64)
+
     more = np.flatnonzero(~novel)
     if len(more):
-        out[more] += mixer.log_chance(tokens, edges, more, evidence) + np.log(count[more] / t.cell[cells(tokens[more]).astype(np.int64)])
+        bare, (one, two) = t.odds(), evidence
+        cell, at_one, at_two = chunk.cell[more].astype(np.int64), chunk.place[0][more], chunk.place[1][more]
+        down = np.arange(BITS - 1, -1, -1)
+
+        def fetch(item):
+            c, a, b = cell[item], at_one[item], at_two[item]
+            return [bare[c], one.odds[a], two.odds[b]], one.known[a] * np.int8(3) + two.known[b], (c[:, None] | CELLS) >> down
+
+        edge = np.searchsorted(run[more], lanes)
+        out[more] += mixed(edge[:-1], np.diff(edge), fetch, model.word_weight, 2 * CELLS, len(more))
+        out[more] += np.log(count[more] / t.cell[cell])
+
+    text, sizes, owner, lo = [np.zeros(0, np.uint8)], [np.zeros(0, np.int64)], [np.zeros(0, np.int64)], 0
+    for part, _, a, z, data in chunk.parts:
+        new = np.flatnonzero(novel[lo : lo + len(part)])
+        bytes_, edge = letters(data, a[new], z[new])
+        text.append(bytes_)
+        sizes.append(np.diff(edge))
+        owner.append(new + lo)
+        lo += len(part)
+    text, sizes, owner = np.concatenate(text), np.concatenate(sizes), np.concatenate(owner)
+    if len(text):
+        edge = np.concatenate([[0], np.cumsum(sizes)])
+        lane = edge[np.searchsorted(run[owner], lanes)]
+        bits = mixed(lane[:-1], np.diff(lane), _speller(model).prepare(text, edge), model.spell_weight, 2 << OWN_SLOTS, len(text))
+        out[owner] += np.add.reduceat(bits, edge[:-1])
+    return out
+
+
+def score_chunk(chunk: Chunk, known: np.ndarray, evidence: list[Evidence], model: Model) -> tuple[np.ndarray, ...]:
+    """Of each text: tokens, known tokens, log10 chance under the base and under the model."""
+    t, edges, n, count = model.totals, chunk.edges, np.diff(chunk.edges), known[chunk.type_of]
+    out = token_chances(chunk, count, evidence, model)
     base = np.log10((count + 0.5) / (t.n + 0.5 * (t.v + 1)))
-    return np.add.reduceat(base, edges[:-1]), np.add.reduceat(out, edges[:-1]) / math.log(10), np.add.reduceat((count > 0).astype(np.int64), edges[:-1])
+    return n, np.add.reduceat((count > 0).astype(np.int64), edges[:-1]), np.add.reduceat(base, edges[:-1]), np.add.reduceat(out, edges[:-1]) / math.log(10)
 
 
-def score_texts(docs: DataFrame, train: Column, mixer_rows: int = 600, chunk_bytes: int = 20 << 20) -> DataFrame:
+OUT = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double, bits_per_byte double"
+_OUT_KINDS = (pa.int64(), pa.bool_(), pa.int64(), pa.int64(), pa.int64(), pa.float64(), pa.float64(), pa.float64())
+
+
+def ask_chunk(number: int, chunk: Chunk, train: np.ndarray, bits: int) -> pa.Table:
+    """The keys of all tokens, counted in the rows of ``train``, and the spelling of the distinct words of these."""
+    use = np.repeat(train, np.diff(chunk.edges))
+    out = [C.request(number, chunk.types, np.bincount(chunk.type_of, weights=use, minlength=len(chunk.types)).astype(np.int64), bits)]
+    for k, (keys, at) in enumerate(zip(chunk.keys, chunk.place, strict=True)):
+        out.append(C.request(number, keys, np.bincount(at, weights=use, minlength=len(keys)).astype(np.int64), bits, k + 1))
+    first = np.full(len(chunk.types), len(chunk.tokens))
+    at = np.flatnonzero(use)
+    first[chunk.type_of[at[::-1]]] = at[::-1]
+    chosen = np.sort(first[first < len(chunk.tokens)])
+    text, sizes, lo = [np.zeros(0, np.uint8)], [np.zeros(0, np.int64)], 0
+    for part, _, a, z, data in chunk.parts:
+        mine = chosen[(chosen >= lo) & (chosen < lo + len(part))] - lo
+        bytes_, edge = letters(data, a[mine], z[mine])
+        text.append(bytes_)
+        sizes.append(np.diff(edge))
+        lo += len(part)
+    edge = np.concatenate([[0], np.cumsum(np.concatenate(sizes))]).astype(np.int64)
+    out.append(C.request(number, *spell_keys(np.concatenate(text), edge), bits, 3))
+    return pa.concat_tables(out)
+
+
+def shard_values(width: int):
+    def values(family: int, keys: np.ndarray, total: np.ndarray):
+        if family == 0:
+            return total[None], [(-1, Totals.stats(keys, total).tobytes())]
+        if family == 3:
+            return None, [(-2, keys.tobytes() + total.astype(np.int64).tobytes())]
+        return path_counts(keys, total, width), []
+
+    return values
+
+
+def _totals(spark: SparkSession, reports: DataFrame) -> Totals:
+    """The shards' statistics, added up in the executors: as many rows as a shard has numbers."""
+
+    def spread(batches):
+        for b in batches:
+            for raw in b.column(0):
+                a = np.frombuffer(raw.as_py())
+                yield pa.record_batch([pa.array(np.arange(len(a))), pa.array(a)], ["i", "x"])
+
+    sums = reports.select("counts").mapInArrow(spread, "i long, x double").groupBy("i").agg(F.sum("x").alias("x")).toArrow()
+    out = np.zeros(Totals.SIZE)
+    out[sums.column("i").to_numpy()] = sums.column("x").to_numpy()
+    return Totals(out)
+
+
+def _spelling(reports: DataFrame) -> tuple[np.ndarray, np.ndarray]:
+    """(slot, node) counts: at most as many as there are places, whatever the corpus."""
+    raw = [np.frombuffer(r["counts"], np.uint64).reshape(2, -1) for r in reports.select("counts").toLocalIterator()]
+    both = np.concatenate([np.zeros((2, 0), np.uint64), *raw], 1)
+    return both[0], both[1].astype(np.int64)
+
+
+def score_texts(docs: DataFrame, train: Column, chunk_bytes: int = 12 << 20, fan: int = C.FAN) -> DataFrame:
     """Scores of all rows of ``docs`` (doc_id, text), learning from the rows where ``train`` is true."""
     spark = docs.sparkSession
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"), F.coalesce(train, F.lit(False)).alias("train"))
-    rows, n_chunks, bits = C.chunked(rows, chunk_bytes)
-    size = rows.agg(F.count(F.when(F.col("train"), 1))).first()[0]
-    u = F.pmod(F.xxhash64(F.lit("mixer"), "doc_id"), F.lit(1 << 30)) / float(1 << 30)
-    chosen = F.coalesce(F.col("train") & (u < mixer_rows / max(1, size)), F.lit(False))
-    also = F.lit(n_chunks).cast("long")  # the chunk of the mixer's documents, which only asks
-    asking = rows.withColumn("chunk", F.explode(F.when(chosen, F.array("chunk", also)).otherwise(F.array("chunk")))).withColumn("train", F.col("train") & (F.col("chunk") < also))
+    rows, plan = C.chunked(rows, chunk_bytes, fan)
+    bits, width = plan.bits, context_bits(plan.chunks * chunk_bytes)
 
     def ask(t: pa.Table) -> pa.Table:
-        chunk, train = t.column("chunk")[0].as_py(), t.column("train").to_numpy()
-        parts, keys, mine = [], [], []
-        for lo, data, offs in C.text_slices(t):
-            tokens, edges = token_stream(data, offs)
-            use = np.repeat(train[lo : lo + len(offs) - 1], np.diff(edges))
-            parts.append((tokens, edges, use))
-            k, at = np.unique(tokens, return_inverse=True)
-            keys.append(k)
-            mine.append(np.bincount(at, weights=use, minlength=len(k)).astype(np.int64))
-        k, at = np.unique(np.concatenate(keys), return_inverse=True)
-        out = C.request(chunk, k, np.bincount(at, weights=np.concatenate(mine), minlength=len(k)).astype(np.int64), bits)
-        del k, at, keys, mine
-        return pa.concat_tables([out, *path_request(chunk, parts, bits)])
-
-    reply = C.answer(Totals.stats)
-
-    def meet(t: pa.Table) -> pa.Table:
-        return path_answer(t) if t.column("shard")[0].as_py() >> bits else reply(t)
-
-    replies = K.materialise(asking.groupBy("chunk").applyInArrow(ask, C.REQUEST).groupBy("shard").applyInArrow(meet, C.REPLY))
-    totals, mixer = Totals(), Mixer()
-    for r in replies.where("chunk = -1").orderBy("shard").toLocalIterator():  # 16 KB for each shard
-        totals.add(r["counts"])
-    texts = [r["text"] for r in rows.where(chosen).select("doc_id", "text").orderBy("doc_id", "text").toLocalIterator()]
-    if texts:
-        slices = [token_stream(data, offs) for _, _, data, offs in K.slices(pa.array(texts, pa.string()))]
-        evidence = Evidence(replies.where(F.col("chunk") == also).toArrow(), chunk_keys(slices), bits, totals.every)
-        for tokens, edges in slices:
-            mixer.learn(tokens, evidence(tokens, edges))
-    shared = spark.sparkContext.broadcast((mixer, totals))  # a few thousand numbers
+        chunk = Chunk([(data, offs) for _, data, offs in C.text_slices(t)], width)
+        return ask_chunk(t.column("chunk")[0].as_py(), chunk, t.column("train").to_numpy(), bits)
+
+    replies = K.materialise(C.serve(rows.groupBy("chunk").applyInArrow(ask, C.REQUEST), plan, shard_values(width), ROWS))
+    shared = spark.sparkContext.broadcast(Model(_totals(spark, replies.where("chunk = -1")), _spelling(replies.where("chunk = -2"))))
 
     def score(docs_: pa.Table, replies_: pa.Table) -> pa.Table:
-        mixer, totals = shared.value
         if not docs_.num_rows:
-            return pa.table({n: pa.array([], k) for n, k in zip((x.split()[0] for x in OUT.split(", ")), (pa.int64(), pa.bool_(), pa.int64(), pa.int64(), pa.int64(), pa.float64(), pa.float64(), pa.float64()), strict=True)})
-        slices = [token_stream(data, offs) for _, data, offs in C.text_slices(docs_)]
-        size = np.concatenate([np.diff(offs) for _, _, offs in C.text_slices(docs_)])
-        keys = np.unique(np.concatenate([np.unique(tokens) for tokens, _ in slices]))
-        known = C.answered(replies_.filter(pa.compute.less(replies_.column("shard"), 1 << bits)), keys, bits)
-        evidence = Evidence(replies_, chunk_keys(slices), bits, totals.every)
-        parts = []
-        for tokens, edges in slices:
-            base, own, n_known = _score(tokens, edges, known[np.searchsorted(keys, tokens)], totals, mixer, evidence=evidence(tokens, edges))
-            parts.append((np.diff(edges), n_known, base, own))
-        n, n_known, base, own = (np.concatenate(x) for x in zip(*parts, strict=True))
+            return pa.table({x.split()[0]: pa.array([], k) for x, k in zip(OUT.split(", "), _OUT_KINDS, strict=True)})
+        model = shared.value
+        chunk = Chunk([(data, offs) for _, data, offs in C.text_slices(docs_)], width)
+        known = C.answered(replies_, chunk.types, bits)
+        n, n_known, base, own = score_chunk(chunk, known, [Evidence(replies_, k + 1, chunk.keys[k], bits) for k in (0, 1)], model)
         return pa.table({
             "doc_id": docs_.column("doc_id"), "held_out": pa.array(~docs_.column("train").to_numpy()), "n_tokens": pa.array(n), "n_known": pa.array(n_known),
-            "train_tokens": pa.array(np.full(len(n), totals.n)), "base_score": pa.array(base), "score": pa.array(own), "bits_per_byte": pa.array(-own * math.log2(10) / np.maximum(1, size)),
+            "train_tokens": pa.array(np.full(len(n), model.totals.n)), "base_score": pa.array(base), "score": pa.array(own), "bits_per_byte": pa.array(-own * math.log2(10) / np.maximum(1, chunk.bytes)),
         })
 
-    return rows.groupBy("chunk").cogroup(replies.where(F.col("chunk").between(0, n_chunks - 1)).groupBy("chunk")).applyInArrow(score, OUT)
+    return rows.groupBy("chunk").cogroup(replies.where("chunk >= 0").groupBy("chunk")).applyInArrow(score, OUT)

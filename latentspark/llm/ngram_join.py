@@ -93,7 +93,8 @@ SETS = "doc_id long, n long, fp1 long, fp2 long, tokens binary, room int, prefix
 def shingle_sets(docs: DataFrame, size: int, percent: int, chunk_bytes: int) -> DataFrame:
     """One row for each document: size of its set and, where its prefix reaches a repeated shingle, the repeated shingles (sorted) and the prefix."""
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
-    rows, _, bits = C.chunked(rows, chunk_bytes)
+    rows, plan = C.chunked(rows, chunk_bytes)
+    bits = plan.bits
 
     def ask(t: pa.Table) -> pa.Table:
         keys = [np.zeros(0, np.uint64)]
@@ -106,7 +107,7 @@ def shingle_sets(docs: DataFrame, size: int, percent: int, chunk_bytes: int) ->
         head = np.flatnonzero(np.concatenate([[True], k[1:] != k[:-1]])) if len(k) else np.zeros(0, np.int64)
         return C.request(t.column("chunk")[0].as_py(), k[head], np.diff(np.append(head, len(k))), bits)
 
-    replies = rows.groupBy("chunk").applyInArrow(ask, C.REQUEST).groupBy("shard").applyInArrow(C.answer(), C.REPLY)
+    replies = C.serve(rows.groupBy("chunk").applyInArrow(ask, C.REQUEST), plan, C.totals_only)
     kinds = [("doc_id", pa.int64()), ("n", pa.int64()), ("fp1", pa.int64()), ("fp2", pa.int64()), ("tokens", pa.binary()), ("room", pa.int32()), ("prefix", pa.binary()), ("matches", pa.int32())]
 
     def decide(t: pa.Table, replies: pa.Table) -> pa.Table:

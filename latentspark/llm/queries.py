@@ -25,6 +25,11 @@ def fold(modulus: int) -> Column:
     return F.pmod(F.crc32(F.col("doc_id").cast("string")), F.lit(modulus))
 
 
+def held_out(modulus: int, remainder: int) -> Column:
+    """Never null: a row without doc_id is not held out."""
+    return F.coalesce(fold(modulus) == remainder, F.lit(False))
+
+
 def op1_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_classes(table(spark, sf_dir, "documents"))
 
@@ -62,7 +67,7 @@ FROM m GROUP BY doc_id
 def op3_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     labels = table(spark, sf_dir, "labels").where(F.coalesce(fold(3) != 1, F.lit(False)))
     out = toxicity(table(spark, sf_dir, "documents").select("doc_id", "text"), labels)
-    return out.select("doc_id", (fold(3) == 1).alias("held_out"), "score", (F.col("score") >= 0.7).cast("int").alias("predicted"), "spans")
+    return out.select("doc_id", held_out(3, 1).alias("held_out"), "score", (F.col("score") >= 0.7).cast("int").alias("predicted"), "spans")
 
 
 def op5_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -84,7 +89,7 @@ def op7_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     training = docs.where(F.coalesce(fold(4) != 2, F.lit(False))).select("text", "lang")
     out = language_id(docs.select("doc_id", "text"), training)
-    return out.select("doc_id", (fold(4) == 2).alias("held_out"), "lang_pred", "score", "rejected")
+    return out.select("doc_id", held_out(4, 2).alias("held_out"), "lang_pred", "score", "rejected")
 
 
 def op4_weak_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -96,8 +101,9 @@ def op6_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op8_context_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every document scored by the mixing model that the rows with remainder other than 1 train; a row without doc_id is neither learned from nor held out."""
     out = score_texts(table(spark, sf_dir, "documents"), fold(5) != 1)
-    return out.withColumn("held_out", fold(5) == 1)
+    return out.withColumn("held_out", held_out(5, 1))
 
 
 def op9_html_text(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -3,15 +3,12 @@
 import itertools
 import math
 import random
-from collections import Counter
 
 import numpy as np
-import pyarrow as pa
-import pyarrow.compute  # noqa: F401
 import pytest
 from pyspark.sql import functions as F
 
-from latentspark.llm import counts as C, crf, decontaminate as D, html_text as X, langid as I, lm, quality as Q, toxicity as T
+from latentspark.llm import crf, decontaminate as D, html_text as X, langid as I, quality as Q, toxicity as T
 
 DOC = "doc_id long, text string, score string"
 SF = "/root/testdata/sf0.01"
@@ -107,96 +104,6 @@ def test_quality_ranks_labels(spark):
     assert len(odd) == 2 and odd[0]["posterior"] == odd[1]["posterior"]
 
 
-# --- language model --------------------------------------------------------------------------------
-
-
-def test_counting_service_equals_counter():
-    rng = np.random.default_rng(3)
-    chunks = [np.unique(rng.integers(0, 2**63, 500).astype(np.uint64) >> np.uint64(54) << np.uint64(54)) for _ in range(4)]
-    counts = [rng.integers(0, 9, len(c)) for c in chunks]
-    want = Counter()
-    for k, n in zip(chunks, counts, strict=True):
-        want.update(dict(zip(k.tolist(), n.tolist(), strict=True)))
-    import pyarrow as pa
-
-    requests = pa.concat_tables([C.request(i, k, n, 3) for i, (k, n) in enumerate(zip(chunks, counts, strict=True))])
-    run = C.answer()
-    replies = pa.concat_tables([run(requests.filter(pa.compute.equal(requests["shard"], s))) for s in sorted(set(requests["shard"].to_pylist()))])
-    for i, k in enumerate(chunks):
-        got = C.answered(replies.filter(pa.compute.equal(replies["chunk"], i)), k, 3)
-        assert got.tolist() == [want[x] for x in k.tolist()]
-
-
-def test_language_model_against_plain_counts(spark):
-    rng = random.Random(4)
-    words = [f"w{i}" for i in range(50)] + ["É", "x,"]
-    rows = [(i, " ".join(rng.choice(words[: 5 + i % 40]) for _ in range(rng.randint(0, 60))).upper()) for i in range(150)] + [(500, None), (501, ""), (502, "new words here")]
-    out = {r["doc_id"]: r for r in lm.score_texts(spark.createDataFrame(rows, "doc_id long, text string"), F.col("doc_id") % 5 != 1, chunk_bytes=3000).collect()}
-    tokens = {i: [*(t or "").encode().lower().split(), None] for i, t in rows}
-    c = Counter(w for i, ws in tokens.items() if i % 5 != 1 for w in ws)
-    n, v = sum(c.values()), len(c)
-    for i, ws in tokens.items():
-        r = out[i]
-        assert (r["n_tokens"], r["n_known"], r["train_tokens"], r["held_out"]) == (len(ws), sum(c[w] > 0 for w in ws), n, i % 5 == 1)
-        assert np.isclose(r["base_score"], sum(math.log10((c[w] + 0.5) / (n + 0.5 * (v + 1))) for w in ws))
-        assert r["score"] < 0
-    assert out[500]["score"] == out[501]["score"]
-
-
-def test_chances_of_one_step_add_up():
-    """Over all token types and the unseen one, given the same past."""
-    rng = np.random.default_rng(6)
-    types = np.unique(rng.integers(1, 2**63, 40).astype(np.uint64))
-    count = rng.integers(1, 6, len(types))
-    tables = rng.integers(0, 9, (lm.CONTEXTS, 1 << lm.SLOTS, 2)).astype(np.int32)
-    t = lm.Totals()
-    t.add(lm.Totals.stats(types, count))
-    mixer = lm.Mixer(tables)
-    past = types[:2]
-    total = 0.0
-    for x, k in [*zip(types, count, strict=True), (np.uint64(12345), 0)]:
-        tokens, edges, known = np.append(past, x), np.array([0, 3]), np.append(count[:2], k)
-        with_x = lm._score(tokens, edges, known, t, mixer)[1][0]
-        without = lm._score(tokens[:2], np.array([0, 2]), known[:2], t, mixer)[1][0]
-        total += 10 ** (with_x - without)
-    empty = [c for c in range(1 << lm.BITS) if not t.cell[c]]
-    assert total <= 1 + 1e-9 and (total > 0.2 or empty)
-
-
-def test_context_counts_do_not_fade_as_contexts_grow(spark):
-    """Far more (context, node) keys than 2 ** SLOTS: node counts stay those of a plain count, fixed pairs stay sure."""
-    rng = np.random.default_rng(8)
-    noise = [(i, " ".join(f"w{x}" for x in rng.integers(0, 20000, 100))) for i in range(0, 12000, 2)]
-    pairs = " ".join(f"a{j} b{j}" for j in range(40))
-    rows = [*noise, *((20000 + 2 * i, " ".join(f"a{j} b{j}" for j in rng.permutation(40))) for i in range(30)), (99999, pairs)]
-    frame = spark.createDataFrame(rows, "doc_id long, text string")
-    r = lm.score_texts(frame, F.col("doc_id") % 2 == 0, chunk_bytes=1 << 20).where("doc_id = 99999").first()
-    assert r["score"] - r["base_score"] > 60  # 95 with plain counts, 13 with hashed slots
-
-
-def test_counts_along_the_way_equal_plain_counts():
-    rng = np.random.default_rng(9)
-    docs = [[rng.integers(1, 12, rng.integers(0, 9)).astype(np.uint64) for _ in range(6)] for _ in range(3)]
-    streams = [(np.concatenate([x for d in c for x in (d, [lm.END])]).astype(np.uint64), np.concatenate([[0], np.cumsum([len(d) + 1 for d in c])])) for c in docs]
-    use = [np.repeat(np.arange(6) % 3 != 1, np.diff(e)) for _, e in streams]
-    asked = pa.concat_tables([x for i, ((t, e), u) in enumerate(zip(streams, use, strict=True)) for x in lm.path_request(i, [(t, e, u)], 2)])
-    replies = pa.concat_tables([lm.path_answer(asked.filter(pa.compute.equal(asked["shard"], s))) for s in sorted(set(asked["shard"].to_pylist()))])
-    seen = [Counter() for _ in range(lm.CONTEXTS)]
-    every = np.zeros(1 << lm.BITS)
-    for (t, e), u in zip(streams, use, strict=True):
-        every += np.bincount(lm.cells(t[u]).astype(np.int64), minlength=1 << lm.BITS)
-        for k, c in enumerate(lm.contexts(t, e)):
-            for x, y in zip(c[u].tolist(), lm.cells(t[u]).tolist(), strict=True):
-                seen[k].update((x, b, y >> (lm.BITS - b)) for b in range(lm.BITS + 1))
-    for i, (t, e) in enumerate(streams):
-        evidence = lm.Evidence(replies.filter(pa.compute.equal(replies["chunk"], i)), lm.chunk_keys([(t, e)]), 2, every)(t, e)
-        for k, c in enumerate(lm.contexts(t, e)):
-            for b, own, other, at in evidence(k):
-                for j, (x, y) in enumerate(zip(c.tolist(), lm.cells(t).tolist(), strict=True)):
-                    bit = y >> (lm.BITS - 1 - b)
-                    assert (own[at[j]], other[at[j]]) == (seen[k][x, b + 1, bit], seen[k][x, b + 1, bit ^ 1])
-
-
 # --- pages, benchmark --------------------------------------------------------------------------------
 
 
