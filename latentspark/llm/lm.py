@@ -7,8 +7,8 @@ is not coded):
   so far in the text, from the share of singletons in training;
 * a token that is not novel is its hash, bit by bit.  Each of the first ``BITS`` bits (the cell) is predicted in four
   contexts: nothing, the token before, the two before, each from counts over all training documents, and the words of
-  this text so far.  The bits after the cell are predicted from the counts without context alone; their product is the
-  token's share of its cell;
+  this text so far.  A bit without an alternative costs nothing.  The bits after the cell are predicted
+  from the counts without context alone; their product is the token's share of its cell;
 * a novel token is spelled, byte by byte and a bit at a time, with an end byte that no word holds.  The bits are
   predicted in hashed contexts of one, two and three bytes before, from counts over the distinct words of every chunk
   of training documents, and in one of two bytes before and this text's novel words so far.
@@ -47,7 +47,7 @@ CELLS = 1 << BITS
 START, END = U(0x1234567890ABCDEF), U(0xFEDCBA0987654321)
 _SEED = [U(0x9E3779B97F4A7C15), U(0xC2B2AE3D27D4EB4F), U(0x165667B19E3779F9)]
 RUN = 1024
-LANES = 2048
+LANES, ITEMS = 2048, 1 << 18  # side by side: lanes, and tokens or bytes of all of them
 STAGES = 17
 RATE, SPEED = 0.02, 0.02
 LIMIT = 8.0
@@ -112,8 +112,8 @@ def distinct(keys: np.ndarray, free: int) -> tuple[np.ndarray, np.ndarray]:
     order, keys = (both & low).astype(np.int64), both & ~low
     first = np.ones(len(keys), bool)
     first[1:] = keys[1:] != keys[:-1]
-    place = np.empty(len(keys), np.int64)
-    place[order] = np.cumsum(first) - 1
+    place = np.empty(len(keys), np.int32)
+    place[order] = np.cumsum(first, dtype=np.int32) - 1
     return keys[first], place
 
 
@@ -235,17 +235,17 @@ def mixed(start: np.ndarray, size: np.ndarray, fetch, weight: np.ndarray, nodes:
     out = np.zeros(n)
     order = np.argsort(-size, kind="stable")
     half, one = np.float32(0.5), np.float32(1)
-    for a in range(0, len(order), LANES):
-        mine = order[a : a + LANES]
+    held, a = np.concatenate([[0], np.cumsum(size[order])]), 0
+    while a < len(order) and size[order[a]]:
+        z = max(a + 1, min(a + LANES, int(np.searchsorted(held, held[a] + ITEMS, "right")) - 1))
+        mine, a = order[a:z], z
         at, left = start[mine], size[mine]
-        if not left[0]:
-            break
         m = len(mine)
         live = np.searchsorted(-left, -np.arange(int(left[0])), "left")  # lanes that still go on at each step
         step = np.concatenate([[0], np.cumsum(live)])
         lane = np.arange(step[-1]) - np.repeat(step[:-1], live)
         item = at[lane] + np.repeat(np.arange(len(live)), live)
-        fixed, gate, place = fetch(item)
+        fixed, gate, place, sure = fetch(item)
         place += (lane * nodes)[:, None]
         at_w = (lane[:, None] * bits + np.arange(bits)) * gates + gate
         lane_m = (np.arange(m)[:, None] * bits + np.arange(bits)) * STAGES
@@ -268,7 +268,7 @@ def mixed(start: np.ndarray, size: np.ndarray, fetch, weight: np.ndarray, nodes:
             np.reciprocal(p, out=p)
             to_m = lane_m[: j - i] + (np.abs(z) * np.float32((STAGES - 1) / LIMIT) + half).astype(np.int64)
             c = curve.take(to_m)
-            sign = np.copysign(half, z)
+            sign = np.sign(z) * half  # 0 where nothing speaks for either bit
             np.multiply(sign, 2 * c, out=chance[i:j])
             chance[i:j] += p
             miss = np.float32(RATE) * (one - p)
@@ -283,6 +283,8 @@ def mixed(start: np.ndarray, size: np.ndarray, fetch, weight: np.ndarray, nodes:
             seen[here] = got
         chance += half
         chance *= half
+        if sure is not None:
+            chance[sure] = 1
         out[item] = np.log(chance).sum(1, dtype=np.float64)
     return out
 
@@ -307,10 +309,10 @@ class Totals:
     def novel(self) -> float:
         return min(0.999, max(1e-6, (self.once + 0.5) / (self.n + 1)))
 
-    def odds(self) -> np.ndarray:
-        """(CELLS, BITS): log-odds of the own bits without context."""
+    def odds(self) -> tuple[np.ndarray, np.ndarray]:
+        """(CELLS, BITS): log-odds of the own bits without context; where no repeated type has the other bit."""
         every = np.arange(CELLS, dtype=np.uint64) << U(64 - BITS)
-        return path_odds(path_counts(every, self.every.astype(np.int64), 0))[0]
+        return path_odds(path_counts(every, self.every.astype(np.int64), 0))[0], path_counts(every, self.cell.astype(np.int64), 0)[:BITS].T == 0
 
 
 class Speller:
@@ -339,7 +341,7 @@ class Speller:
                 if k:
                     gate = 2 * gate + (a + b > bare)
             own = ((slots[1][item][:, None] * 512 + (node >> 1)).astype(np.uint64) * U(0xD6E8FEB86659FD93) >> U(64 - OWN_SLOTS)).astype(np.int64) << 1 | (node & 1)
-            return x, gate, own
+            return x, gate, own, None
 
         return fetch
 
@@ -407,13 +409,13 @@ def token_chances(chunk: Chunk, count: np.ndarray, evidence: list[Evidence], mod
 
     more = np.flatnonzero(~novel)
     if len(more):
-        bare, (one, two) = t.odds(), evidence
+        (bare, sure), (one, two) = t.odds(), evidence
         cell, at_one, at_two = chunk.cell[more].astype(np.int64), chunk.place[0][more], chunk.place[1][more]
         down = np.arange(BITS - 1, -1, -1)
 
         def fetch(item):
             c, a, b = cell[item], at_one[item], at_two[item]
-            return [bare[c], one.odds[a], two.odds[b]], one.known[a] * np.int8(3) + two.known[b], (c[:, None] | CELLS) >> down
+            return [bare[c], one.odds[a], two.odds[b]], one.known[a] * np.int8(3) + two.known[b], (c[:, None] | CELLS) >> down, sure[c]
 
         edge = np.searchsorted(run[more], lanes)
         out[more] += mixed(edge[:-1], np.diff(edge), fetch, model.word_weight, 2 * CELLS, len(more))
@@ -503,7 +505,7 @@ def _spelling(reports: DataFrame) -> tuple[np.ndarray, np.ndarray]:
     return both[0], both[1].astype(np.int64)
 
 
-def score_texts(docs: DataFrame, train: Column, chunk_bytes: int = 12 << 20, fan: int = C.FAN) -> DataFrame:
+def score_texts(docs: DataFrame, train: Column, chunk_bytes: int = 8 << 20, fan: int = C.FAN) -> DataFrame:
     """Scores of all rows of ``docs`` (doc_id, text), learning from the rows where ``train`` is true."""
     spark = docs.sparkSession
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"), F.coalesce(train, F.lit(False)).alias("train"))

@@ -69,7 +69,7 @@ class Coder:
         z = max(-lm.LIMIT, min(lm.LIMIT, sum(a * c for a, c in zip(w, x, strict=True))))
         p = sigmoid(z)
         at = int(abs(z) * (lm.STAGES - 1) / lm.LIMIT + 0.5)
-        right = 1 if z >= 0 else -1
+        right = (z > 0) - (z < 0)
         chance = 0.5 * (p + 0.5 + right * self.curve[b, at])
         self.w[:, b, gate] += lm.RATE * (1 - p) * np.array(x)
         self.curve[b, at] += lm.SPEED * (right * 0.5 - self.curve[b, at])
@@ -99,10 +99,11 @@ def by_hand(rows, chunk_of):
         for word in {w for ws, use, k in zip(tokens, train, chunk_of, strict=True) if use and k == chunk for w in ws}:
             for s, byte in zip(slots(word).T, word + b" ", strict=True):
                 spelled.update((int(x), n) for x in s for _, n in way(byte, 8))
-    mass = Counter()
+    mass, repeated = Counter(), Counter()
     for w, n in c.items():
         if n > 1:
             mass[cell[w]] += n
+            repeated.update(x for _, x in way(cell[w], lm.BITS))
     n_all, once = sum(c.values()), sum(n == 1 for n in c.values())
     first = min(0.999, max(1e-6, (once + 0.5) / (n_all + 1)))
     out = []
@@ -121,7 +122,8 @@ def by_hand(rows, chunk_of):
                         past = tuple(([None] * 2 + ws[:i])[-k:]) if k else ()
                         pairs.append((seen[k, past, n], seen[k, past, n ^ 1]))
                     level = [(a + o > 0) + (a + o > 3) for a, o in pairs]
-                    total += word.cost(b, 3 * level[1] + level[2], [*pairs, (own[n], own[n ^ 1])])
+                    cost = word.cost(b, 3 * level[1] + level[2], [*pairs, (own[n], own[n ^ 1])])
+                    total += cost if repeated[n ^ 1] else 0
                 own.update(n for _, n in path)
             else:
                 new += 1
