@@ -1,7 +1,8 @@
 """Counts of 64-bit keys over all documents, answered chunk by chunk.
 
-Documents go to chunks by a hash of the whole row.  A chunk sends its distinct keys, sorted, with its own
-counts, to shards that are ranges of the key; a shard sums what it gets and answers each chunk, in the
+Documents are packed as they are read into chunks of some megabytes, compressed and written once to the shared
+folder, so a chunk never changes when a task is run again, and no value of a column can crowd one.  A chunk sends its
+distinct keys, sorted, with its own counts, to shards that are ranges of the key; a shard sums what it gets and answers each chunk, in the
 order of the chunk's keys.  So a key found in a third of all documents is one entry for each chunk, no
 document is joined with a key, and keys and counts travel as sorted, difference-coded, compressed arrays.
 
@@ -20,7 +21,9 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import zstandard
+from pyspark import TaskContext
 from pyspark.sql import DataFrame, functions as F
 
 from . import kernel as K
@@ -29,7 +32,6 @@ U = np.uint64
 REQUEST = "shard long, chunk long, n long, keys binary, counts binary"
 REPLY = "chunk long, shard long, counts binary"
 FAN = 256
-_request_names = [x.split()[0] for x in REQUEST.split(", ")]
 
 
 def _squeeze(a: np.ndarray) -> bytes:
@@ -88,11 +90,58 @@ def plan(chunks: int, fan: int = FAN) -> Plan:
     return Plan(chunks, bits) if chunks <= fan else Plan(chunks, (bits + 1) // 2, bits // 2, 1 << (bits + 1) // 2)
 
 
-def chunked(docs: DataFrame, chunk_bytes: int = 20 << 20, fan: int = FAN) -> tuple[DataFrame, Plan]:
-    """Documents with a chunk number, and the plan.  The chunk hangs on id and text, so rows without doc_id or with one repeated spread."""
-    size = docs.agg(F.coalesce(F.sum(F.octet_length("text")), F.lit(0))).first()[0]
-    n = max(2, -(-int(size) // chunk_bytes))
-    return docs.withColumn("chunk", F.pmod(F.xxhash64("doc_id", "text"), F.lit(n))), plan(n, fan)
+CHUNK = "chunk long, size long, body binary"
+
+
+def _pack(chunk_bytes: int):
+    def run(batches):
+        first, nth, held, size = TaskContext.get().partitionId() << 32, 0, [], 0
+
+        def flush():
+            sink = pa.BufferOutputStream()
+            with pa.ipc.new_stream(sink, held[0].schema, options=pa.ipc.IpcWriteOptions(compression="zstd")) as w:
+                for h in held:
+                    w.write_batch(h)
+            return pa.record_batch([pa.array([first + nth]), pa.array([size], pa.int64()), pa.array([sink.getvalue().to_pybytes()], pa.binary())], ["chunk", "size", "body"])
+
+        for b in batches:
+            ends = np.cumsum(pc.fill_null(pc.binary_length(b.column("text")), 0).to_numpy(zero_copy_only=False).astype(np.int64))
+            lo = 0
+            while lo < b.num_rows:
+                done = int(ends[lo - 1]) if lo else 0
+                hi = min(b.num_rows, int(np.searchsorted(ends, done + chunk_bytes - size, "left")) + 1)
+                held.append(b.slice(lo, hi - lo))
+                size += int(ends[hi - 1]) - done
+                lo = hi
+                if size >= chunk_bytes:
+                    yield flush()
+                    nth, held, size = nth + 1, [], 0
+        if held:
+            yield flush()
+
+    return run
+
+
+def unpack(body: pa.Scalar) -> pa.Table:
+    return pa.ipc.open_stream(body.as_buffer()).read_all()
+
+
+def chunked(docs: DataFrame, chunk_bytes: int = 20 << 20, fan: int = FAN) -> tuple[DataFrame, Plan, int]:
+    """Chunks of rows of ``docs`` (with a column text), the plan, and the bytes of all texts."""
+    chunks = K.materialise(docs.mapInArrow(_pack(chunk_bytes), CHUNK))
+    n, size = chunks.agg(F.count(F.lit(1)), F.coalesce(F.sum("size"), F.lit(0))).first()
+    return chunks, plan(max(2, n), fan), int(size)
+
+
+def ask(chunks: DataFrame, request_of: Callable[[int, pa.Table], pa.Table]) -> DataFrame:
+    """What every chunk sends: no shuffle."""
+
+    def run(batches):
+        for b in batches:
+            for chunk, body in zip(b.column(0).to_pylist(), b.column(1), strict=True):
+                yield from request_of(chunk, unpack(body)).to_batches()
+
+    return chunks.select("chunk", "body").mapInArrow(run, REQUEST)
 
 
 def request(chunk: int, keys: np.ndarray, counts: np.ndarray, bits: int, family: int = 0, skip: int = 0) -> pa.Table:
@@ -152,7 +201,7 @@ def serve(requests: DataFrame, p: Plan, values: Values, rows: tuple[int, ...] =
     if not p.more:
         return requests.groupBy("shard").applyInArrow(run, REPLY)
     bits, more = p.bits, p.more
-    sent = K.materialise(requests.withColumn("part", F.floor(F.col("chunk") / p.group)))
+    sent = K.materialise(requests.withColumn("part", F.pmod(F.xxhash64("chunk"), F.lit(-(-p.chunks // p.group)))))
 
     def add(t: pa.Table) -> pa.Table:
         keys, total, _, _ = gather(t)

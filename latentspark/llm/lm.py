@@ -447,7 +447,6 @@ def score_chunk(chunk: Chunk, known: np.ndarray, evidence: list[Evidence], model
 
 
 OUT = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double, bits_per_byte double"
-_OUT_KINDS = (pa.int64(), pa.bool_(), pa.int64(), pa.int64(), pa.int64(), pa.float64(), pa.float64(), pa.float64())
 
 
 def ask_chunk(number: int, chunk: Chunk, train: np.ndarray, bits: int) -> pa.Table:
@@ -505,30 +504,27 @@ def _spelling(reports: DataFrame) -> tuple[np.ndarray, np.ndarray]:
     return both[0], both[1].astype(np.int64)
 
 
-def score_texts(docs: DataFrame, train: Column, chunk_bytes: int = 8 << 20, fan: int = C.FAN) -> DataFrame:
+def score_texts(docs: DataFrame, train: Column, chunk_bytes: int = 10 << 20, fan: int = C.FAN) -> DataFrame:
     """Scores of all rows of ``docs`` (doc_id, text), learning from the rows where ``train`` is true."""
     spark = docs.sparkSession
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"), F.coalesce(train, F.lit(False)).alias("train"))
-    rows, plan = C.chunked(rows, chunk_bytes, fan)
-    bits, width = plan.bits, context_bits(plan.chunks * chunk_bytes)
+    chunks, plan, size = C.chunked(rows, chunk_bytes, fan)
+    bits, width = plan.bits, context_bits(size)
 
-    def ask(t: pa.Table) -> pa.Table:
-        chunk = Chunk([(data, offs) for _, data, offs in C.text_slices(t)], width)
-        return ask_chunk(t.column("chunk")[0].as_py(), chunk, t.column("train").to_numpy(), bits)
+    def ask(number: int, t: pa.Table) -> pa.Table:
+        return ask_chunk(number, Chunk([(data, offs) for _, data, offs in C.text_slices(t)], width), t.column("train").to_numpy(), bits)
 
-    replies = K.materialise(C.serve(rows.groupBy("chunk").applyInArrow(ask, C.REQUEST), plan, shard_values(width), ROWS))
+    replies = K.materialise(C.serve(C.ask(chunks, ask), plan, shard_values(width), ROWS))
     shared = spark.sparkContext.broadcast(Model(_totals(spark, replies.where("chunk = -1")), _spelling(replies.where("chunk = -2"))))
 
-    def score(docs_: pa.Table, replies_: pa.Table) -> pa.Table:
-        if not docs_.num_rows:
-            return pa.table({x.split()[0]: pa.array([], k) for x, k in zip(OUT.split(", "), _OUT_KINDS, strict=True)})
-        model = shared.value
-        chunk = Chunk([(data, offs) for _, data, offs in C.text_slices(docs_)], width)
+    def score(packed: pa.Table, replies_: pa.Table) -> pa.Table:
+        model, t = shared.value, C.unpack(packed.column("body")[0])
+        chunk = Chunk([(data, offs) for _, data, offs in C.text_slices(t)], width)
         known = C.answered(replies_, chunk.types, bits)
         n, n_known, base, own = score_chunk(chunk, known, [Evidence(replies_, k + 1, chunk.keys[k], bits) for k in (0, 1)], model)
         return pa.table({
-            "doc_id": docs_.column("doc_id"), "held_out": pa.array(~docs_.column("train").to_numpy()), "n_tokens": pa.array(n), "n_known": pa.array(n_known),
+            "doc_id": t.column("doc_id"), "held_out": pa.array(~t.column("train").to_numpy()), "n_tokens": pa.array(n), "n_known": pa.array(n_known),
             "train_tokens": pa.array(np.full(len(n), model.totals.n)), "base_score": pa.array(base), "score": pa.array(own), "bits_per_byte": pa.array(-own * math.log2(10) / np.maximum(1, chunk.bytes)),
         })
 
-    return rows.groupBy("chunk").cogroup(replies.where("chunk >= 0").groupBy("chunk")).applyInArrow(score, OUT)
+    return chunks.groupBy("chunk").cogroup(replies.where("chunk >= 0").groupBy("chunk")).applyInArrow(score, OUT)

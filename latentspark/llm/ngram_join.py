@@ -93,10 +93,10 @@ SETS = "doc_id long, n long, fp1 long, fp2 long, tokens binary, room int, prefix
 def shingle_sets(docs: DataFrame, size: int, percent: int, chunk_bytes: int) -> DataFrame:
     """One row for each document: size of its set and, where its prefix reaches a repeated shingle, the repeated shingles (sorted) and the prefix."""
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
-    rows, plan = C.chunked(rows, chunk_bytes)
+    chunks, plan, _ = C.chunked(rows, chunk_bytes)
     bits = plan.bits
 
-    def ask(t: pa.Table) -> pa.Table:
+    def ask(chunk: int, t: pa.Table) -> pa.Table:
         keys = [np.zeros(0, np.uint64)]
         known = np.array(t.column("doc_id").is_valid())
         for lo, data, offs in C.text_slices(t):
@@ -105,15 +105,14 @@ def shingle_sets(docs: DataFrame, size: int, percent: int, chunk_bytes: int) ->
         k = np.concatenate(keys)
         k.sort()
         head = np.flatnonzero(np.concatenate([[True], k[1:] != k[:-1]])) if len(k) else np.zeros(0, np.int64)
-        return C.request(t.column("chunk")[0].as_py(), k[head], np.diff(np.append(head, len(k))), bits)
+        return C.request(chunk, k[head], np.diff(np.append(head, len(k))), bits)
 
-    replies = C.serve(rows.groupBy("chunk").applyInArrow(ask, C.REQUEST), plan, C.totals_only)
+    replies = C.serve(C.ask(chunks, ask), plan, C.totals_only)
     kinds = [("doc_id", pa.int64()), ("n", pa.int64()), ("fp1", pa.int64()), ("fp2", pa.int64()), ("tokens", pa.binary()), ("room", pa.int32()), ("prefix", pa.binary()), ("matches", pa.int32())]
 
-    def decide(t: pa.Table, replies: pa.Table) -> pa.Table:
+    def decide(chunk: pa.Table, replies: pa.Table) -> pa.Table:
         out: list[list] = [[] for _ in kinds]
-        if not t.num_rows:
-            return pa.table({n: pa.array([], k) for n, k in kinds})
+        t = C.unpack(chunk.column("body")[0])
         ids = t.column("doc_id").to_pylist()
         parts = [(lo, *shingles(data, offs, size)) for lo, data, offs in C.text_slices(t)]
         known = np.array(t.column("doc_id").is_valid())
@@ -145,7 +144,7 @@ def shingle_sets(docs: DataFrame, size: int, percent: int, chunk_bytes: int) ->
                     c.append(v)
         return pa.table({n: pa.array(v, k) for (n, k), v in zip(kinds, out, strict=True)})
 
-    return rows.groupBy("chunk").cogroup(replies.groupBy("chunk")).applyInArrow(decide, SETS)
+    return chunks.groupBy("chunk").cogroup(replies.groupBy("chunk")).applyInArrow(decide, SETS)
 
 
 def _explode(batches):

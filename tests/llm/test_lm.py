@@ -69,7 +69,7 @@ class Coder:
         z = max(-lm.LIMIT, min(lm.LIMIT, sum(a * c for a, c in zip(w, x, strict=True))))
         p = sigmoid(z)
         at = int(abs(z) * (lm.STAGES - 1) / lm.LIMIT + 0.5)
-        right = (z > 0) - (z < 0)
+        right = int(z > 0) - int(z < 0)
         chance = 0.5 * (p + 0.5 + right * self.curve[b, at])
         self.w[:, b, gate] += lm.RATE * (1 - p) * np.array(x)
         self.curve[b, at] += lm.SPEED * (right * 0.5 - self.curve[b, at])
@@ -143,13 +143,21 @@ def by_hand(rows, chunk_of):
 @pytest.mark.parametrize("fan", [256, 2])
 def test_scores_equal_the_plain_coder(spark, fan, monkeypatch):
     monkeypatch.setattr(lm, "context_bits", lambda n: 64 - lm.BITS)  # no two contexts share counts
+    chunked, chunk = C.chunked, {}
+
+    def watched(*a):
+        out = chunked(*a)
+        for r in out[0].toArrow().to_pylist():
+            chunk.update({(i, t): r["chunk"] for i, t, _ in zip(*C.unpack(pa.scalar(r["body"], pa.binary())).to_pydict().values(), strict=True)})
+        return out
+
+    monkeypatch.setattr(C, "chunked", watched)
     rows = corpus()
     frame = spark.createDataFrame([(i, t, "x") for i, t in rows], "doc_id long, text string, score string")
-    parts, _ = C.chunked(frame.select("doc_id", F.coalesce("text", F.lit("")).alias("text")), 3000, fan)
-    chunk = {(r["doc_id"], r["text"]): r["chunk"] for r in parts.collect()}
+    out = sorted(lm.score_texts(frame.repartition(3), F.col("doc_id") % 5 != 1, chunk_bytes=3000, fan=fan).collect(), key=lambda r: (str(r["doc_id"]), r["n_tokens"]))
+    assert len(set(chunk.values())) > 5
     tokens, c, want = by_hand(rows, [chunk[i, t or ""] for i, t in rows])
     n, v = sum(c.values()), len(c)
-    out = sorted(lm.score_texts(frame, F.col("doc_id") % 5 != 1, chunk_bytes=3000, fan=fan).collect(), key=lambda r: (str(r["doc_id"]), r["n_tokens"]))
     plain = sorted(zip(rows, tokens, want, strict=True), key=lambda x: (str(x[0][0]), len(x[1])))
     assert len(out) == len(rows)
     for r, ((i, t), ws, score) in zip(out, plain, strict=True):
