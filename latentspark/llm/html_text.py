@@ -5,13 +5,16 @@ tags, classes and ids that stand above them.  The field has two states, boilerpl
 hashed features of ancestors, names and text; it is trained on labelled pages that ``labelled_pages``
 makes from a seed (many layouts, the label of every block is known) and decoded by Viterbi.
 
-Scripts, styles, templates, comments, the head and hidden form controls never become blocks.  Character
+Scripts, styles, templates, comments, the head and what form controls hold never become blocks; a slash at the end of
+their start tags closes nothing.  Formulas, drawings and what stands in objects, videos, canvases or frames for readers
+who cannot see them are text like any other.  Character
 references are decoded after tokenising, white space inside a block becomes one space, blocks are
 trimmed and joined by one newline in page order.
 
 Rules for odd input: null or empty html gives the empty text; html without tags is one block; tags left
 open, closed twice or cut off at the end are tolerated; pages are handled whole; equal pages get equal
-texts; other columns pass through.
+texts; rows that repeat a page_id are pages of their own; other columns pass through, but for text and n_chars, which
+the result replaces.
 """
 
 from __future__ import annotations
@@ -36,7 +39,8 @@ TAG = re.compile(
 NAMES = re.compile(r"""(?:^|[\s"'/])(class|id|role)\s*+=\s*+(?:"([^"]*+)"|'([^']*+)'|([^\s"'>]++))""", re.I | re.S)
 BLOCK = set("address article aside blockquote body button caption center dd details dialog dir div dl dt fieldset figcaption figure footer form frameset h1 h2 h3 h4 h5 h6 head header hgroup hr html legend li main menu nav ol optgroup option p pre search section select summary table tbody td tfoot th thead title tr ul textarea".split())
 VOID = set("area base br col embed hr img input link meta param source track wbr".split())
-RAW = set("script style template iframe noembed noframes svg math object canvas audio video select textarea".split())
+RAW = set("script style template select textarea".split())  # code, and what a form control holds
+TO_THE_END = {"script", "style", "textarea"}  # left open, they take the rest of the page
 CLOSES_P = BLOCK - {"button", "option", "optgroup"}
 GAP = re.compile(r"[\s]+")
 PIECE = re.compile(r"[a-z]+")
@@ -97,9 +101,11 @@ def blocks(page: str) -> list[Block]:
                 piece.append(" ")
             continue
         if name in RAW:
-            if not (m[3] or m[4] or "").endswith("/"):
-                end = re.compile(rf"</{name}(?=[\s/>]|\Z)", re.I).search(page, at)
-                at = n if not end else end.start()
+            end = re.compile(rf"</{name}(?=[\s/>]|\Z)", re.I).search(page, at)
+            if end:
+                at = end.start()
+            elif name in TO_THE_END:
+                at = n
             if name in BLOCK:
                 close()
             continue
@@ -294,6 +300,8 @@ def labelled_page(rng: random.Random, utility: float = 0.25) -> str:
     if rng.random() < 0.3:
         rng.shuffle(before)
     after = [boil[k]() for k, p in (("share", 0.2), ("ad", 0.2), ("talk", 0.35), ("side", 0.35), ("form", 0.2), ("nav", 0.1), ("notice", 0.1), ("foot", 0.85)) if rng.random() < p]
+    if rng.random() < 0.06:  # a fragment: nothing but a few short blocks of an article
+        before, after, text = [], [], f"<article>{''.join(f'<p>{MARK}{sentence(9)}</p>' for _ in range(rng.randint(1, 3)))}</article>"
     body = f"{''.join(before)}{text}{''.join(after)}"
     if rng.random() < utility:
         body = with_utilities(rng, body)

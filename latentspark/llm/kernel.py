@@ -7,8 +7,8 @@ text longer than the slice is handled alone, whole.
 
 from __future__ import annotations
 
+import gc
 import os
-import tempfile
 import uuid
 
 import numpy as np
@@ -133,11 +133,16 @@ def per_row(row: np.ndarray, n: int) -> np.ndarray:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share, from the session; a temporary one only where it is unset."""
+    """The folder that driver and executors share, from the session's spark.checkpoint.dir.
+
+    Where that is unset, a session that runs in one process keeps its files below its warehouse; on a cluster this is an error,
+    as executors would each write to a folder of their own.
+    """
     base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not base:
-        base = tempfile.mkdtemp(prefix="latentspark-")
-        spark.sparkContext.setCheckpointDir(base)
+        if not spark.sparkContext.master.startswith("local["):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+        base = f"{spark.conf.get('spark.sql.warehouse.dir').rstrip('/')}/checkpoints"
     return base.rstrip("/")
 
 
@@ -149,6 +154,12 @@ def materialise(df: DataFrame) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def release(spark: SparkSession) -> None:
+    """Let the driver notice which shuffles nothing refers to any more: their files go only after it has collected its garbage."""
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 

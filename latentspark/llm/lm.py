@@ -504,7 +504,7 @@ def _spelling(reports: DataFrame) -> tuple[np.ndarray, np.ndarray]:
     return both[0], both[1].astype(np.int64)
 
 
-def score_texts(docs: DataFrame, train: Column, chunk_bytes: int = 10 << 20, fan: int = C.FAN) -> DataFrame:
+def score_texts(docs: DataFrame, train: Column, chunk_bytes: int = 8 << 20, fan: int = C.FAN) -> DataFrame:
     """Scores of all rows of ``docs`` (doc_id, text), learning from the rows where ``train`` is true."""
     spark = docs.sparkSession
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"), F.coalesce(train, F.lit(False)).alias("train"))
@@ -515,6 +515,7 @@ def score_texts(docs: DataFrame, train: Column, chunk_bytes: int = 10 << 20, fan
         return ask_chunk(number, Chunk([(data, offs) for _, data, offs in C.text_slices(t)], width), t.column("train").to_numpy(), bits)
 
     replies = K.materialise(C.serve(C.ask(chunks, ask), plan, shard_values(width), ROWS))
+    K.release(spark)  # of what the chunks sent
     shared = spark.sparkContext.broadcast(Model(_totals(spark, replies.where("chunk = -1")), _spelling(replies.where("chunk = -2"))))
 
     def score(packed: pa.Table, replies_: pa.Table) -> pa.Table:
