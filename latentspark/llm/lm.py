@@ -33,6 +33,7 @@ other columns are not kept; an empty table gives an empty result.
 
 from __future__ import annotations
 
+import functools
 import math
 
 import numpy as np
@@ -67,7 +68,7 @@ def token_spans(data: np.ndarray, offs: np.ndarray) -> tuple[np.ndarray, np.ndar
     per = K.per_row(row, n)
     out = np.full(len(starts) + n, END, np.uint64)
     at = np.arange(len(starts)) + row
-    a, z = np.zeros(len(out), np.int64), np.zeros(len(out), np.int64)
+    a, z = np.zeros((2, len(out)), np.int32 if len(data) < 1 << 31 else np.int64)
     out[at], a[at], z[at] = K.Spans(K.LOWER[data]).hash(starts, ends), starts, ends
     return out, per + np.arange(n + 1), a, z
 
@@ -366,25 +367,28 @@ def _speller(model: Model) -> Speller:
 
 
 class Chunk:
-    """The tokens of a chunk's texts, and the places of their keys."""
-
-    def __init__(self, slices, width: int):
-        parts = []
-        for data, offs in slices:
-            tokens, edges, a, z = token_spans(data, offs)
-            parts.append((tokens, edges, a, z, data))
-        self.parts = parts
-        self.tokens = np.concatenate([np.zeros(0, np.uint64), *(p[0] for p in parts)])
-        shift = np.cumsum([0, *(len(p[0]) for p in parts)])
-        self.edges = np.concatenate([[0], *(p[1][1:] + s for p, s in zip(parts, shift, strict=False))]).astype(np.int64)
+    """The tokens of a chunk's texts."""
+
+    def __init__(self, slices):
+        self.parts = [(*token_spans(data, offs), data) for data, offs in slices]
+        self.tokens = np.concatenate([np.zeros(0, np.uint64), *(p[0] for p in self.parts)])
+        shift = np.cumsum([0, *(len(p[0]) for p in self.parts)])
+        self.edges = np.concatenate([[0], *(p[1][1:] + s for p, s in zip(self.parts, shift, strict=False))]).astype(np.int64)
         self.bytes = np.concatenate([np.zeros(0, np.int64), *(np.diff(offs) for _, offs in slices)])
-        self.cell = cells(self.tokens)
-        self.types, self.type_of = np.unique(self.tokens, return_inverse=True)
-        self.keys, self.place = [], []
-        for c in contexts(self.tokens, self.edges):
-            k, at = distinct(path_keys(c, self.cell, width), 64 - width - BITS)
-            self.keys.append(k)
-            self.place.append(at)
+
+    @functools.cached_property
+    def cell(self) -> np.ndarray:
+        return cells(self.tokens).astype(np.uint16)
+
+    @functools.cached_property
+    def types(self) -> tuple[np.ndarray, np.ndarray]:
+        """Distinct tokens, and of each token its place among them."""
+        types, of = np.unique(self.tokens, return_inverse=True)
+        return types, of.astype(np.int32)
+
+    def ways(self, width: int) -> list[tuple[np.ndarray, np.ndarray]]:
+        """Of both contexts: distinct path keys, and of each token its place among them."""
+        return [distinct(path_keys(c, self.cell.astype(np.uint64), width), 64 - width - BITS) for c in contexts(self.tokens, self.edges)]
 
     def runs(self) -> np.ndarray:
         """The run of each token."""
@@ -394,8 +398,8 @@ class Chunk:
         return np.cumsum(new) - 1
 
 
-def token_chances(chunk: Chunk, count: np.ndarray, evidence: list[Evidence], model: Model) -> np.ndarray:
-    """ln chance of each token, given the tokens before it in its text; ``count``: of each token in training."""
+def token_chances(chunk: Chunk, count: np.ndarray, evidence: list[tuple[Evidence, np.ndarray]], model: Model) -> np.ndarray:
+    """ln chance of each token, given the tokens before it in its text; ``count``: of each token in training; ``evidence``: of both contexts, and where each token stands in it."""
     t, edges, tokens = model.totals, chunk.edges, chunk.tokens
     n = np.diff(edges)
     novel = count <= 1
@@ -409,8 +413,8 @@ def token_chances(chunk: Chunk, count: np.ndarray, evidence: list[Evidence], mod
 
     more = np.flatnonzero(~novel)
     if len(more):
-        (bare, sure), (one, two) = t.odds(), evidence
-        cell, at_one, at_two = chunk.cell[more].astype(np.int64), chunk.place[0][more], chunk.place[1][more]
+        (bare, sure), ((one, at_one), (two, at_two)) = t.odds(), evidence
+        cell, at_one, at_two = chunk.cell[more].astype(np.int64), at_one[more], at_two[more]
         down = np.arange(BITS - 1, -1, -1)
 
         def fetch(item):
@@ -438,9 +442,9 @@ def token_chances(chunk: Chunk, count: np.ndarray, evidence: list[Evidence], mod
     return out
 
 
-def score_chunk(chunk: Chunk, known: np.ndarray, evidence: list[Evidence], model: Model) -> tuple[np.ndarray, ...]:
+def score_chunk(chunk: Chunk, known: np.ndarray, evidence: list[tuple[Evidence, np.ndarray]], model: Model) -> tuple[np.ndarray, ...]:
     """Of each text: tokens, known tokens, log10 chance under the base and under the model."""
-    t, edges, n, count = model.totals, chunk.edges, np.diff(chunk.edges), known[chunk.type_of]
+    t, edges, n, count = model.totals, chunk.edges, np.diff(chunk.edges), known[chunk.types[1]]
     out = token_chances(chunk, count, evidence, model)
     base = np.log10((count + 0.5) / (t.n + 0.5 * (t.v + 1)))
     return n, np.add.reduceat((count > 0).astype(np.int64), edges[:-1]), np.add.reduceat(base, edges[:-1]), np.add.reduceat(out, edges[:-1]) / math.log(10)
@@ -449,15 +453,14 @@ def score_chunk(chunk: Chunk, known: np.ndarray, evidence: list[Evidence], model
 OUT = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double, bits_per_byte double"
 
 
-def ask_chunk(number: int, chunk: Chunk, train: np.ndarray, bits: int) -> pa.Table:
-    """The keys of all tokens, counted in the rows of ``train``, and the spelling of the distinct words of these."""
+def ask_words(number: int, chunk: Chunk, train: np.ndarray, bits: int) -> pa.Table:
+    """The types of all tokens, counted in the rows of ``train``, and the spelling of the distinct words of these."""
+    types, of = chunk.types
     use = np.repeat(train, np.diff(chunk.edges))
-    out = [C.request(number, chunk.types, np.bincount(chunk.type_of, weights=use, minlength=len(chunk.types)).astype(np.int64), bits)]
-    for k, (keys, at) in enumerate(zip(chunk.keys, chunk.place, strict=True)):
-        out.append(C.request(number, keys, np.bincount(at, weights=use, minlength=len(keys)).astype(np.int64), bits, k + 1))
-    first = np.full(len(chunk.types), len(chunk.tokens))
+    out = C.request(number, types, np.bincount(of, weights=use, minlength=len(types)).astype(np.int64), bits)
+    first = np.full(len(types), len(chunk.tokens))
     at = np.flatnonzero(use)
-    first[chunk.type_of[at[::-1]]] = at[::-1]
+    first[of[at[::-1]]] = at[::-1]
     chosen = np.sort(first[first < len(chunk.tokens)])
     text, sizes, lo = [np.zeros(0, np.uint8)], [np.zeros(0, np.int64)], 0
     for part, _, a, z, data in chunk.parts:
@@ -467,8 +470,13 @@ def ask_chunk(number: int, chunk: Chunk, train: np.ndarray, bits: int) -> pa.Tab
         sizes.append(np.diff(edge))
         lo += len(part)
     edge = np.concatenate([[0], np.cumsum(np.concatenate(sizes))]).astype(np.int64)
-    out.append(C.request(number, *spell_keys(np.concatenate(text), edge), bits, 3))
-    return pa.concat_tables(out)
+    return pa.concat_tables([out, C.request(number, *spell_keys(np.concatenate(text), edge), bits, 3)])
+
+
+def ask_ways(number: int, chunk: Chunk, train: np.ndarray, bits: int, width: int) -> pa.Table:
+    """The path keys of all tokens, counted in the rows of ``train``."""
+    use = np.repeat(train, np.diff(chunk.edges))
+    return pa.concat_tables([C.request(number, keys, np.bincount(at, weights=use, minlength=len(keys)).astype(np.int64), bits, k + 1) for k, (keys, at) in enumerate(chunk.ways(width))])
 
 
 def shard_values(width: int):
@@ -510,22 +518,25 @@ def score_texts(docs: DataFrame, train: Column, chunk_bytes: int = 8 << 20, fan:
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"), F.coalesce(train, F.lit(False)).alias("train"))
     chunks, plan, size = C.chunked(rows, chunk_bytes, fan)
     bits, width = plan.bits, context_bits(size)
-
-    def ask(number: int, t: pa.Table) -> pa.Table:
-        return ask_chunk(number, Chunk([(data, offs) for _, data, offs in C.text_slices(t)], width), t.column("train").to_numpy(), bits)
-
-    replies = K.materialise(C.serve(C.ask(chunks, ask), plan, shard_values(width), ROWS))
-    K.release(spark)  # of what the chunks sent
-    shared = spark.sparkContext.broadcast(Model(_totals(spark, replies.where("chunk = -1")), _spelling(replies.where("chunk = -2"))))
-
-    def score(packed: pa.Table, replies_: pa.Table) -> pa.Table:
+    read = lambda t: Chunk([(data, offs) for _, data, offs in C.text_slices(t)])
+    train_of = lambda t: t.column("train").to_numpy()
+    values = shard_values(width)
+    # words first: what all texts need of them is one broadcast; the answers on contexts then go to the texts without a stop on disk
+    words = K.materialise(C.serve(C.ask(chunks, lambda number, t: ask_words(number, read(t), train_of(t), bits)), plan, values, ROWS))
+    K.release(spark)
+    shared = spark.sparkContext.broadcast(Model(_totals(spark, words.where("chunk = -1")), _spelling(words.where("chunk = -2"))))
+    ways = C.serve(C.ask(chunks, lambda number, t: ask_ways(number, read(t), train_of(t), bits, width)), plan, values, ROWS)
+
+    def score(packed: pa.Table, replies: pa.Table) -> pa.Table:
         model, t = shared.value, C.unpack(packed.column("body")[0])
-        chunk = Chunk([(data, offs) for _, data, offs in C.text_slices(t)], width)
-        known = C.answered(replies_, chunk.types, bits)
-        n, n_known, base, own = score_chunk(chunk, known, [Evidence(replies_, k + 1, chunk.keys[k], bits) for k in (0, 1)], model)
+        chunk = read(t)
+        known = C.answered(replies, chunk.types[0], bits)
+        evidence = [(Evidence(replies, k + 1, keys, bits), place) for k, (keys, place) in enumerate(chunk.ways(width))]
+        n, n_known, base, own = score_chunk(chunk, known, evidence, model)
         return pa.table({
             "doc_id": t.column("doc_id"), "held_out": pa.array(~t.column("train").to_numpy()), "n_tokens": pa.array(n), "n_known": pa.array(n_known),
             "train_tokens": pa.array(np.full(len(n), model.totals.n)), "base_score": pa.array(base), "score": pa.array(own), "bits_per_byte": pa.array(-own * math.log2(10) / np.maximum(1, chunk.bytes)),
         })
 
-    return chunks.groupBy("chunk").cogroup(replies.where("chunk >= 0").groupBy("chunk")).applyInArrow(score, OUT)
+    replies = words.where("chunk >= 0").unionByName(ways)
+    return chunks.groupBy("chunk").cogroup(replies.groupBy("chunk")).applyInArrow(score, OUT)

@@ -168,13 +168,17 @@ def test_scores_equal_the_plain_coder(spark, fan, monkeypatch):
         assert np.isclose(r["bits_per_byte"], -r["score"] * math.log2(10) / max(1, len((t or "").encode())))
 
 
+def asks(number, chunk, train, width):
+    return pa.concat_tables([lm.ask_words(number, chunk, train, 1), lm.ask_ways(number, chunk, train, 1, width)])
+
+
 def small_model(rng):
     words = [f"t{i}" for i in range(30)]
     texts = [" ".join(rng.choice(words, 12)) for _ in range(60)]
     width = lm.context_bits(1 << 20)
     slices = lambda ts: [(np.frombuffer("".join(ts).encode(), np.uint8), np.concatenate([[0], np.cumsum([len(t) for t in ts])]))]
-    chunk = lm.Chunk(slices(texts), width)
-    asked = lm.ask_chunk(0, chunk, np.ones(len(texts), bool), 1)
+    chunk = lm.Chunk(slices(texts))
+    asked = asks(0, chunk, np.ones(len(texts), bool), width)
     run = C.answer(lm.shard_values(width), 1)
     replies = pa.concat_tables([run(asked.filter(pc.equal(asked["shard"], s))) for s in sorted(set(asked["shard"].to_pylist()))])
     report = lambda k: [r.as_py() for r in replies.filter(pc.equal(replies["chunk"], k))["counts"]]
@@ -186,18 +190,17 @@ def small_model(rng):
 def test_chances_of_one_step_add_up():
     """Over all repeated types, given the same past, to the chance that the token is not novel."""
     words, chunk, replies, model, width, slices = small_model(np.random.default_rng(6))
-    known = dict(zip(chunk.types.tolist(), C.answered(replies.filter(pc.equal(replies["chunk"], 0)), chunk.types, 1).tolist(), strict=True))
-    assert all(n > 1 for n in known.values())
+    count = C.answered(replies.filter(pc.equal(replies["chunk"], 0)), chunk.types[0], 1)
+    assert (count > 1).all()
     total = 0.0
     for w in [*words, None]:
-        probe = lm.Chunk(slices([f"t3 t5 {w}" if w else "t3 t5"]), width)
-        asked = lm.ask_chunk(1, probe, np.zeros(1, bool), 1)
+        probe = lm.Chunk(slices([f"t3 t5 {w}" if w else "t3 t5"]))
         run = C.answer(lm.shard_values(width), 1)
-        asked = pa.concat_tables([lm.ask_chunk(0, chunk, np.ones(60, bool), 1), asked])
+        asked = pa.concat_tables([asks(0, chunk, np.ones(60, bool), width), asks(1, probe, np.zeros(1, bool), width)])
         got = pa.concat_tables([run(asked.filter(pc.equal(asked["shard"], s))) for s in sorted(set(asked["shard"].to_pylist())) if s >> 1 < 3])
         got = got.filter(pc.equal(got["chunk"], 1))
-        count = C.answered(got, probe.types, 1)[probe.type_of]
-        ln = lm.token_chances(probe, count, [lm.Evidence(got, k + 1, probe.keys[k], 1) for k in (0, 1)], model)
+        count = C.answered(got, probe.types[0], 1)[probe.types[1]]
+        ln = lm.token_chances(probe, count, [(lm.Evidence(got, k + 1, keys, 1), place) for k, (keys, place) in enumerate(probe.ways(width))], model)
         total += math.exp(ln[2])
     p_novel = 24 * model.totals.novel / 26
     assert abs(total - (1 - p_novel)) < 1e-4
