@@ -24,7 +24,8 @@ The two chances of each bit add up to one, so -score * log2(10) is the length of
 
 What is learned grows with the corpus: the counts of (context, cell) are keyed by the cell under a hash of the context
 whose bits grow with the corpus, and come from the chunked counting service.  Sorted, the cells under a node stand
-together, so a shard sums each node on a key's way down and answers with the counts of the key and of the sibling at every bit.
+together, so a shard sums each node on a key's way down and answers with the counts of the key and of the sibling at every
+bit, one byte each: counts of 16 and more are rounded by an eighth at most.
 
 Rules for odd input: null is the empty text, which is one end token; without training documents every token is novel;
 rows that repeat a doc_id each count; equal texts have equal scores; a row whose ``train`` is null is not learned from;
@@ -136,16 +137,25 @@ def path_counts(keys: np.ndarray, total: np.ndarray, width: int) -> np.ndarray:
     return out
 
 
-def path_odds(paths: np.ndarray, less: int = 0) -> tuple[np.ndarray, np.ndarray]:
-    """(n, BITS) each: log-odds of the own bit and how well the node is known (0, 1 or 2), with ``less`` taken off the own counts."""
-    last = np.maximum(paths[BITS].astype(np.float32) - np.float32(less), 0)
+def coded(n: np.ndarray) -> np.ndarray:
+    """One byte for a count of any size: itself below 16, from there on the power of two and the two bits after the first."""
+    power = np.maximum(np.frexp(n.astype(np.float64))[1].astype(np.int64) - 1, 4)
+    return np.where(n < 16, n, 4 * power + (n >> (power - 2) & 3)).astype(np.uint8)
+
+
+# what a code stands for: the count, or the middle of the counts that share it
+_COUNT = np.array([*range(16), *((4 + c % 4 + 0.5) * 2.0 ** (c // 4 - 2) for c in range(16, 256))], np.float32)
+
+
+def path_odds(paths: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(n, BITS) each: log-odds of the own bit and how well the node is known (0, 1 or 2)."""
+    last = paths[BITS].astype(np.float32)
     odds = np.repeat((np.log(last + np.float32(SMALL)) - np.float32(math.log(SMALL)))[:, None], BITS, 1)
     known = np.repeat(((last > 0).astype(np.int8) + (last > 3))[:, None], BITS, 1)
     some = np.flatnonzero(paths[:BITS].any(0))
     if len(some):
         part = paths[:, some]
-        own = np.cumsum(part[:0:-1], axis=0, dtype=np.float32)[::-1] - np.float32(less)
-        np.maximum(own, 0, out=own)
+        own = np.cumsum(part[:0:-1], axis=0, dtype=np.float32)[::-1]
         other = part[:-1].astype(np.float32)
         odds[some] = (np.log(own + np.float32(SMALL)) - np.log(other + np.float32(SMALL))).T
         known[some] = ((own + other > 0).astype(np.int8) + (own + other > 3)).T
@@ -155,14 +165,14 @@ def path_odds(paths: np.ndarray, less: int = 0) -> tuple[np.ndarray, np.ndarray]
 class Evidence:
     """Log-odds of the ways to a chunk's keys of one family, from the replies."""
 
-    def __init__(self, replies: pa.Table, family: int, keys: np.ndarray, bits: int, less: int = 0):
+    def __init__(self, replies: pa.Table, family: int, keys: np.ndarray, bits: int):
         self.odds, self.known = np.zeros((len(keys), BITS), np.float32), np.zeros((len(keys), BITS), np.int8)
         edge = np.searchsorted(keys >> U(64 - bits), np.arange((1 << bits) + 1, dtype=np.uint64))
         for s, raw in zip(replies.column("shard").to_pylist(), replies.column("counts"), strict=True):
             if s >> bits == family:
                 s &= (1 << bits) - 1
                 a, z = edge[s], edge[s + 1]
-                self.odds[a:z], self.known[a:z] = path_odds(C.unpack_counts(raw.as_py(), int(z - a), BITS + 1), less)
+                self.odds[a:z], self.known[a:z] = path_odds(_COUNT[C.unpack_counts(raw.as_py(), int(z - a), BITS + 1)])
 
 
 # --- spelling ----------------------------------------------------------------------------------------
@@ -485,7 +495,7 @@ def shard_values(width: int):
             return total[None], [(-1, Totals.stats(keys, total).tobytes())]
         if family == 3:
             return None, [(-2, keys.tobytes() + total.astype(np.int64).tobytes())]
-        return path_counts(keys, total, width), []
+        return coded(path_counts(keys, total, width)), []
 
     return values
 

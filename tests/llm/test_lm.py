@@ -54,6 +54,19 @@ def cell_of(word):
     return int(lm.cells(np.array([h], U))[0])
 
 
+def rounded(n):
+    """Counts of 16 and more by their first three bits, at the middle of what these leave open."""
+    if n < 16:
+        return n
+    step = 2.0 ** (n.bit_length() - 3)
+    return (n // step + 0.5) * step
+
+
+def test_a_byte_holds_any_count():
+    n = [*range(70), 1000, 2**40 + 12345, 2**62]
+    assert lm._COUNT[lm.coded(np.array(n))].tolist() == [np.float32(rounded(x)) for x in n]
+
+
 def sigmoid(x):
     return 1 / (1 + math.exp(-x))
 
@@ -120,7 +133,11 @@ def by_hand(rows, chunk_of):
                     pairs = []
                     for k in (0, 1, 2):
                         past = tuple(([None] * 2 + ws[:i])[-k:]) if k else ()
-                        pairs.append((seen[k, past, n], seen[k, past, n ^ 1]))
+                        if k:
+                            beside = [rounded(seen[k, past, m ^ 1]) for _, m in path[b:]]
+                            pairs.append((rounded(seen[k, past, path[-1][1]]) + sum(beside[1:]), beside[0]))
+                        else:
+                            pairs.append((seen[k, past, n], seen[k, past, n ^ 1]))
                     level = [(a + o > 0) + (a + o > 3) for a, o in pairs]
                     cost = word.cost(b, 3 * level[1] + level[2], [*pairs, (own[n], own[n ^ 1])])
                     total += cost if repeated[n ^ 1] else 0
