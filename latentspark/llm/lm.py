@@ -24,8 +24,8 @@ The two chances of each bit add up to one, so -score * log2(10) is the length of
 
 What is learned grows with the corpus: the counts of (context, cell) are keyed by the cell under a hash of the context
 whose bits grow with the corpus, and come from the chunked counting service.  Sorted, the cells under a node stand
-together, so a shard sums each node on a key's way down and answers with the counts of the key and of the sibling at every
-bit, one byte each: counts of 16 and more are rounded by an eighth at most.
+together, so a shard sums each node on a key's way down and answers with a byte for every bit: its log-odds in steps of a
+half, and how well the node is known.
 
 Rules for odd input: null is the empty text, which is one end token; without training documents every token is novel;
 rows that repeat a doc_id each count; equal texts have equal scores; a row whose ``train`` is null is not learned from;
@@ -44,7 +44,7 @@ from pyspark.sql import Column, DataFrame, SparkSession, functions as F
 from . import counts as C, kernel as K
 
 U = np.uint64
-BITS = 10
+BITS = 9
 CELLS = 1 << BITS
 START, END = U(0x1234567890ABCDEF), U(0xFEDCBA0987654321)
 _SEED = [U(0x9E3779B97F4A7C15), U(0xC2B2AE3D27D4EB4F), U(0x165667B19E3779F9)]
@@ -57,8 +57,9 @@ SPACE = 32
 SPELL_SLOTS = (8, 12, 14)  # bits of the slots of one, two and three bytes before
 SPELL_AT = np.cumsum([0, *(1 << b for b in SPELL_SLOTS)])
 OWN_SLOTS = 11
-ROWS = (1, BITS + 1, BITS + 1, 0)  # numbers that each family of keys is answered with
+ROWS = (1, BITS, BITS, 0)  # numbers that each family of keys is answered with
 SMALL = 0.4
+STEP, MOST = 0.5, 24  # log-odds travel in steps, as many to either side
 _LOG = np.log(np.arange(1 << 16) + SMALL).astype(np.float32)
 
 
@@ -95,8 +96,8 @@ def cells(tokens: np.ndarray) -> np.ndarray:
 
 
 def context_bits(corpus_bytes: int) -> int:
-    """Bits of a context's hash: some five more than the number of contexts needs, so about one in a hundred shares its counts."""
-    return min(64 - BITS, int(corpus_bytes).bit_length() + 4)
+    """Bits of a context's hash: as many places as the corpus has bytes, so about one context in sixteen shares its counts."""
+    return min(64 - BITS, max(8, int(corpus_bytes).bit_length()))
 
 
 def path_keys(context: np.ndarray, cell: np.ndarray, width: int) -> np.ndarray:
@@ -137,42 +138,32 @@ def path_counts(keys: np.ndarray, total: np.ndarray, width: int) -> np.ndarray:
     return out
 
 
-def coded(n: np.ndarray) -> np.ndarray:
-    """One byte for a count of any size: itself below 16, from there on the power of two and the two bits after the first."""
-    power = np.maximum(np.frexp(n.astype(np.float64))[1].astype(np.int64) - 1, 4)
-    return np.where(n < 16, n, 4 * power + (n >> (power - 2) & 3)).astype(np.uint8)
+def coded(paths: np.ndarray) -> np.ndarray:
+    """(BITS, n) bytes for path counts of any size: log-odds of the own bit in steps of ``STEP``, and how well the node is known (0, 1 or 2).
 
-
-# what a code stands for: the count, or the middle of the counts that share it
-_COUNT = np.array([*range(16), *((4 + c % 4 + 0.5) * 2.0 ** (c // 4 - 2) for c in range(16, 256))], np.float32)
+    The sibling's log-odds are the same with the other sign, so chances add up.
+    """
+    own, other = np.cumsum(paths[:0:-1], axis=0)[::-1], paths[:-1]
+    q = np.rint(np.clip((np.log(own + SMALL) - np.log(other + SMALL)) / STEP, -MOST, MOST)).astype(np.int64)
+    total = own + other
+    return ((q + MOST) * 3 + (total > 0) + (total > 3)).astype(np.uint8)
 
 
-def path_odds(paths: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """(n, BITS) each: log-odds of the own bit and how well the node is known (0, 1 or 2)."""
-    last = paths[BITS].astype(np.float32)
-    odds = np.repeat((np.log(last + np.float32(SMALL)) - np.float32(math.log(SMALL)))[:, None], BITS, 1)
-    known = np.repeat(((last > 0).astype(np.int8) + (last > 3))[:, None], BITS, 1)
-    some = np.flatnonzero(paths[:BITS].any(0))
-    if len(some):
-        part = paths[:, some]
-        own = np.cumsum(part[:0:-1], axis=0, dtype=np.float32)[::-1]
-        other = part[:-1].astype(np.float32)
-        odds[some] = (np.log(own + np.float32(SMALL)) - np.log(other + np.float32(SMALL))).T
-        known[some] = ((own + other > 0).astype(np.int8) + (own + other > 3)).T
-    return odds, known
+_ODDS = ((np.arange(256) // 3 - MOST) * STEP).astype(np.float32)
+_KNOWN = (np.arange(256) % 3).astype(np.int8)
 
 
 class Evidence:
-    """Log-odds of the ways to a chunk's keys of one family, from the replies."""
+    """Codes (n, BITS) of the ways to a chunk's keys of one family, from the replies."""
 
     def __init__(self, replies: pa.Table, family: int, keys: np.ndarray, bits: int):
-        self.odds, self.known = np.zeros((len(keys), BITS), np.float32), np.zeros((len(keys), BITS), np.int8)
+        self.codes = np.full((len(keys), BITS), MOST * 3, np.uint8)
         edge = np.searchsorted(keys >> U(64 - bits), np.arange((1 << bits) + 1, dtype=np.uint64))
         for s, raw in zip(replies.column("shard").to_pylist(), replies.column("counts"), strict=True):
             if s >> bits == family:
                 s &= (1 << bits) - 1
                 a, z = edge[s], edge[s + 1]
-                self.odds[a:z], self.known[a:z] = path_odds(_COUNT[C.unpack_counts(raw.as_py(), int(z - a), BITS + 1)])
+                self.codes[a:z] = C.unpack_counts(raw.as_py(), int(z - a), BITS).T
 
 
 # --- spelling ----------------------------------------------------------------------------------------
@@ -236,7 +227,7 @@ def _straight() -> np.ndarray:
 
 
 def mixed(start: np.ndarray, size: np.ndarray, fetch, weight: np.ndarray, nodes: int, n: int) -> np.ndarray:
-    """ln chance of each of ``n`` items, which are tokens or bytes of 10 or 8 bits.
+    """ln chance of each of ``n`` items, which are tokens or bytes of 9 or 8 bits.
 
     Lane i codes items start[i] .. start[i] + size[i] - 1.  ``fetch(items)`` gives the corpus' log-odds of the own bits (a list
     of (items, bits)), the gates, and the places of the own bits in the lane's table of ``nodes`` counts (the other bit's is
@@ -323,7 +314,9 @@ class Totals:
     def odds(self) -> tuple[np.ndarray, np.ndarray]:
         """(CELLS, BITS): log-odds of the own bits without context; where no repeated type has the other bit."""
         every = np.arange(CELLS, dtype=np.uint64) << U(64 - BITS)
-        return path_odds(path_counts(every, self.every.astype(np.int64), 0))[0], path_counts(every, self.cell.astype(np.int64), 0)[:BITS].T == 0
+        paths = path_counts(every, self.every.astype(np.int64), 0)
+        own = np.cumsum(paths[:0:-1], axis=0)[::-1]
+        return (np.log(own + SMALL) - np.log(paths[:-1] + SMALL)).T.astype(np.float32), path_counts(every, self.cell.astype(np.int64), 0)[:BITS].T == 0
 
 
 class Speller:
@@ -429,7 +422,8 @@ def token_chances(chunk: Chunk, count: np.ndarray, evidence: list[tuple[Evidence
 
         def fetch(item):
             c, a, b = cell[item], at_one[item], at_two[item]
-            return [bare[c], one.odds[a], two.odds[b]], one.known[a] * np.int8(3) + two.known[b], (c[:, None] | CELLS) >> down, sure[c]
+            x, y = one.codes[a], two.codes[b]
+            return [bare[c], _ODDS[x], _ODDS[y]], _KNOWN[x] * np.int8(3) + _KNOWN[y], (c[:, None] | CELLS) >> down, sure[c]
 
         edge = np.searchsorted(run[more], lanes)
         out[more] += mixed(edge[:-1], np.diff(edge), fetch, model.word_weight, 2 * CELLS, len(more))

@@ -54,17 +54,10 @@ def cell_of(word):
     return int(lm.cells(np.array([h], U))[0])
 
 
-def rounded(n):
-    """Counts of 16 and more by their first three bits, at the middle of what these leave open."""
-    if n < 16:
-        return n
-    step = 2.0 ** (n.bit_length() - 3)
-    return (n // step + 0.5) * step
-
-
-def test_a_byte_holds_any_count():
-    n = [*range(70), 1000, 2**40 + 12345, 2**62]
-    assert lm._COUNT[lm.coded(np.array(n))].tolist() == [np.float32(rounded(x)) for x in n]
+def stepped(a, o):
+    """Log-odds as they travel."""
+    x = (math.log(a + lm.SMALL) - math.log(o + lm.SMALL)) / lm.STEP
+    return float(np.rint(max(-lm.MOST, min(lm.MOST, x)))) * lm.STEP
 
 
 def sigmoid(x):
@@ -76,8 +69,8 @@ class Coder:
         self.w = lm.start_weights(bits, gates).astype(float)
         self.curve = np.tile(lm._straight().astype(float), (bits, 1))
 
-    def cost(self, b, gate, pairs):
-        x = [math.log(a + lm.SMALL) - math.log(o + lm.SMALL) for a, o in pairs]
+    def cost(self, b, gate, pairs, steps=()):
+        x = [stepped(a, o) if i in steps else math.log(a + lm.SMALL) - math.log(o + lm.SMALL) for i, (a, o) in enumerate(pairs)]
         w = self.w[:, b, gate]
         z = max(-lm.LIMIT, min(lm.LIMIT, sum(a * c for a, c in zip(w, x, strict=True))))
         p = sigmoid(z)
@@ -133,13 +126,9 @@ def by_hand(rows, chunk_of):
                     pairs = []
                     for k in (0, 1, 2):
                         past = tuple(([None] * 2 + ws[:i])[-k:]) if k else ()
-                        if k:
-                            beside = [rounded(seen[k, past, m ^ 1]) for _, m in path[b:]]
-                            pairs.append((rounded(seen[k, past, path[-1][1]]) + sum(beside[1:]), beside[0]))
-                        else:
-                            pairs.append((seen[k, past, n], seen[k, past, n ^ 1]))
+                        pairs.append((seen[k, past, n], seen[k, past, n ^ 1]))
                     level = [(a + o > 0) + (a + o > 3) for a, o in pairs]
-                    cost = word.cost(b, 3 * level[1] + level[2], [*pairs, (own[n], own[n ^ 1])])
+                    cost = word.cost(b, 3 * level[1] + level[2], [*pairs, (own[n], own[n ^ 1])], (1, 2))
                     total += cost if repeated[n ^ 1] else 0
                 own.update(n for _, n in path)
             else:
