@@ -4,17 +4,18 @@ Shingles are ordered by document frequency, rarest first, ties by hash; the freq
 in all documents come from the chunked counting service.  Two linked documents share a shingle among
 the first n - ceil(t n) + 1 of each, and with l - 1 shingles more of each they share at least l.  A
 document's l is chosen by estimated cost: more prefix rows and longer lists against fewer verifications.
-A pair needs min(l, l') shared prefix shingles before it is verified on whole sets.
+No pair is verified on whole sets before min(l, l') shared prefix shingles of it have been counted.
 
 Most shingles occur once.  They fill prefixes but join nothing, so only documents whose prefix reaches
 a repeated shingle take part at all.  Documents with equal sets are one class, of which one member goes
 on.  Classes that near copies form are found in two steps that lose no link between components:
 
-1. every member of a list (documents with one prefix shingle) is verified against the list's smallest
-   member, which is as many pairs as list entries, and connected components are taken;
+1. every member of a list (documents with one prefix shingle) meets the list's smallest member, which is as many
+   pairs as list entries; those that share enough of their prefixes are verified, and connected components are taken;
 2. only lists that still span several components are searched for pairs across them: all pairs in
-   lists of at most ``short`` members (with the multi-match count), and in longer lists the members
-   outside the largest component against all members, in blocks of bounded size, by matrix products.
+   lists of at most ``short`` members, counted over their lists, and in longer lists the members outside the
+   largest component against all members, in blocks of bounded size, where a first matrix product counts shared
+   prefix shingles and only rows and columns with a pair that has enough go on to a second one over whole sets.
 
 Rules for odd input: null, empty and blank texts have no shingles and no links; a text with fewer words
 than the n-gram is one shingle; rows that repeat a doc_id are one node; a row without doc_id has no
@@ -155,60 +156,82 @@ def _explode(batches):
         yield pa.RecordBatch.from_arrays([pa.array(np.concatenate([np.zeros(0, np.int64), *prefix])), b.column(0).take(at), b.column(1).take(at), b.column(3).take(at)], ["token", "id", "n", "l"])
 
 
+def _shared(p: np.ndarray, q: np.ndarray) -> int:
+    """How many of the ascending p stand in the ascending q."""
+    if not len(q):
+        return 0
+    at = np.searchsorted(q, p)
+    at[at == len(q)] = 0
+    return int((q[at] == p).sum())
+
+
 def _verify(percent: int):
+    """Pairs (a, b, na, nb, ta, tb, pa, pb, need): those that share ``need`` prefix shingles and link on whole sets."""
+
     def run(batches):
         for b in batches:
             keep = []
-            n, m = b.column(2).to_numpy(), b.column(3).to_numpy()
-            for i, (x, y) in enumerate(zip(b.column(4), b.column(5), strict=True)):
-                p, q = np.frombuffer(x.as_py(), np.uint64), np.frombuffer(y.as_py(), np.uint64)
-                at = np.searchsorted(q, p)
-                at[at == len(q)] = 0
-                inter = int((q[at] == p).sum()) if len(q) else 0
-                if 100 * inter >= percent * (n[i] + m[i] - inter):
-                    keep.append(i)
-            yield pa.RecordBatch.from_arrays([b.column(0).take(pa.array(keep, pa.int64())), b.column(1).take(pa.array(keep, pa.int64()))], ["a", "b"])
+            n, m, need = (b.column(i).to_numpy() for i in (2, 3, 8))
+            u = lambda c, i: np.frombuffer(b.column(c)[i].as_py(), np.uint64)
+            for i in range(b.num_rows):
+                if _shared(np.sort(u(6, i)), np.sort(u(7, i))) >= need[i]:
+                    inter = _shared(u(4, i), u(5, i))
+                    if 100 * inter >= percent * (n[i] + m[i] - inter):
+                        keep.append(i)
+            at = pa.array(keep, pa.int64())
+            yield pa.RecordBatch.from_arrays([b.column(0).take(at), b.column(1).take(at)], ["a", "b"])
 
     return run
 
 
+def _dense(rows: list[np.ndarray]) -> np.ndarray:
+    every = np.unique(np.concatenate(rows))
+    out = np.zeros((len(rows), len(every)), np.float32)
+    for i, r in enumerate(rows):
+        out[i, np.searchsorted(every, r)] = 1
+    return out
+
+
 def _blocks(percent: int):
     """Members outside the largest component against a block of the list; one link for each member and component."""
 
     def run(t: pa.Table) -> pa.Table:
         left = t.column("side").to_numpy() == 0
-        ids, comp, n = (t.column(c).to_numpy() for c in ("id", "comp", "n"))
-        sets = [np.frombuffer(x.as_py(), np.uint64) for x in t.column("tokens")]
-        every = np.unique(np.concatenate(sets))
-        dense = np.zeros((len(sets), len(every)), np.float32)
-        for i, s in enumerate(sets):
-            dense[i, np.searchsorted(every, s)] = 1
+        ids, comp, n, match = (t.column(c).to_numpy() for c in ("id", "comp", "n", "l"))
         a, b = np.flatnonzero(left), np.flatnonzero(~left)
-        inter = np.rint(dense[a] @ dense[b].T).astype(np.int64)
-        ok = links(inter, n[a][:, None], n[b][None], percent) & (comp[a][:, None] != comp[b][None])
-        x, y = np.nonzero(ok)
         best: dict[tuple[int, int], int] = {}
-        for i, j in zip(a[x], b[y], strict=True):
-            key = (int(ids[i]), int(comp[j]))
-            best[key] = min(best.get(key, 2**63 - 1), int(ids[j]))
+        if len(a) and len(b):
+            first = _dense([np.frombuffer(x.as_py(), np.uint64) for x in t.column("prefix")])
+            enough = np.rint(first[a] @ first[b].T) >= np.minimum(match[a][:, None], match[b][None])
+            small, large = np.minimum(n[a][:, None], n[b][None]), np.maximum(n[a][:, None], n[b][None])
+            enough &= (comp[a][:, None] != comp[b][None]) & (100 * small >= percent * large)
+            rows, cols = np.flatnonzero(enough.any(1)), np.flatnonzero(enough.any(0))
+            if len(rows):
+                a, b, enough = a[rows], b[cols], enough[np.ix_(rows, cols)]
+                whole = _dense([np.frombuffer(t.column("tokens")[int(i)].as_py(), np.uint64) for i in np.concatenate([a, b])])
+                inter = np.rint(whole[: len(a)] @ whole[len(a) :].T).astype(np.int64)
+                x, y = np.nonzero(links(inter, n[a][:, None], n[b][None], percent) & enough)
+                for i, j in zip(a[x], b[y], strict=True):
+                    key = (int(ids[i]), int(comp[j]))
+                    best[key] = min(best.get(key, 2**63 - 1), int(ids[j]))
         return pa.table({"a": pa.array([k[0] for k in best], pa.int64()), "b": pa.array(list(best.values()), pa.int64())})
 
     return run
 
 
 def near_classes(docs: DataFrame, size: int = 5, percent: int = 75, short: int = 48, block: int = 256, chunk_bytes: int = 8 << 20) -> DataFrame:
-    """(doc_id, n_shingles, component_id) of every row."""
+    """(doc_id, n_shingles, component_id) of every row; other columns of ``docs`` are not read."""
     sets = K.materialise(shingle_sets(docs, size, percent, chunk_bytes))
     taking = sets.where("fp1 IS NOT NULL")
     # one member of every class of equal sets
     one = taking.groupBy("fp1", "fp2").agg(F.min("doc_id").alias("id"), F.min_by(F.struct("n", "tokens", "prefix", "matches"), "doc_id").alias("s"))
     one = K.materialise(one.select("fp1", "fp2", "id", "s.*"))
-    body = one.select("id", "n", "tokens")
+    body = one.select("id", "n", "tokens", "prefix", "matches")
     entry = K.materialise(one.select("id", "n", "prefix", "matches").mapInArrow(_explode, "token long, id long, n long, l int"))
 
     def verified(pairs: DataFrame) -> DataFrame:
-        x, y = (body.select(F.col("id").alias(k), F.col("tokens").alias(f"t{k}"), F.col("n").alias(f"n{k}")) for k in ("a", "b"))
-        full = pairs.select("a", "b").join(x, "a").join(y, "b").select("a", "b", "na", "nb", "ta", "tb")
+        x, y = (body.select(F.col("id").alias(k), F.col("tokens").alias(f"t{k}"), F.col("n").alias(f"n{k}"), F.col("prefix").alias(f"p{k}"), F.col("matches").alias(f"l{k}")) for k in ("a", "b"))
+        full = pairs.select("a", "b").join(x, "a").join(y, "b").select("a", "b", "na", "nb", "ta", "tb", "pa", "pb", F.least("la", "lb").alias("need"))
         return full.mapInArrow(_verify(percent), "a long, b long")
 
     fits = lambda n, m: F.least(n, m) * 100 >= F.greatest(n, m) * percent
@@ -231,9 +254,9 @@ def near_classes(docs: DataFrame, size: int = 5, percent: int = 75, short: int =
     lefts, rights = F.ceil(F.col("outside") / block).cast("int"), F.ceil(F.col("members") / (2 * block)).cast("int")
     mine = lambda n: F.pmod(F.xxhash64("id"), n).cast("int")
     each = lambda n: F.explode(F.sequence(F.lit(0), n - 1))
-    left = long_.where("comp <> top").select("token", "id", "n", "comp", mine(lefts).alias("i"), each(rights).alias("j"), F.lit(0).alias("side"))
-    right = long_.select("token", "id", "n", "comp", each(lefts).alias("i"), mine(rights).alias("j"), F.lit(1).alias("side"))
-    grouped = left.unionByName(right).join(body.select("id", "tokens"), "id")
+    left = long_.where("comp <> top").select("token", "id", "comp", mine(lefts).alias("i"), each(rights).alias("j"), F.lit(0).alias("side"))
+    right = long_.select("token", "id", "comp", each(lefts).alias("i"), mine(rights).alias("j"), F.lit(1).alias("side"))
+    grouped = left.unionByName(right).join(body.withColumnRenamed("matches", "l"), "id")
     crossed = grouped.groupBy("token", "i", "j").applyInArrow(_blocks(percent), "a long, b long")
     extra = K.materialise(more.unionByName(crossed).distinct())
     if not extra.isEmpty():
