@@ -4,15 +4,17 @@ One pass hashes the lines of every text and counts, for each line key, the docum
 the largest doc_id among them (aggregated inside each Arrow batch and again map-side before the only
 shuffle, so a line found in a third of all documents is a few rows).  Keys at or over the threshold go
 into shards by hash; each shard becomes a minimal perfect hash (levels of collision-free bit arrays
-with ranks) that indexes three flat arrays: 64-bit fingerprint, document count, keeper.  A second pass
-over the texts probes the arrays; no line is joined.
+with ranks) that indexes three flat arrays: 64-bit fingerprint (a shorter one would drop lines that no other document
+has, a few thousand in 10 ** 13), document count, keeper.  A second pass over the texts probes fingerprint, count and
+keeper; no line is joined.
 
 Shards travel to the executors in rounds of at most ``round_bytes``; with more than one round each
 round emits the line numbers that it drops, and these are joined to the texts by document at the end.
 
 Rules for odd input: a null or empty text is one empty line; a row without doc_id never is the keeper
-and its lines do not count; rows that repeat a doc_id count as documents of their own; other
-columns pass through ``line_dedup`` untouched.
+and its lines do not count, but go where other documents hold them; rows that repeat a doc_id are one document: they
+count once and, if it is the keeper, keep the line in all of them; lines repeated inside a document go together; other
+columns pass through ``line_dedup`` untouched, but for n_lines, n_dropped and kept_sha256, which the result replaces.
 """
 
 from __future__ import annotations
@@ -143,17 +145,17 @@ class Shard:
         self.keeper = np.zeros(len(keys), np.int64)
         self.print[at], self.n_docs[at], self.keeper[at] = keys, n_docs, keeper
 
-    def probe(self, keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    def probe(self, keys: np.ndarray, min_docs: int) -> tuple[np.ndarray, np.ndarray]:
         at = self.hash.index(keys)
         at[at < 0] = 0
-        return self.print[at] == keys, self.keeper[at]
+        return (self.print[at] == keys) & (self.n_docs[at] >= min_docs), self.keeper[at]
 
 
 class Table:
     """Shards of one round: probe() tells which line keys are repeated and which document keeps them."""
 
-    def __init__(self, keys: np.ndarray, n_docs: np.ndarray, keeper: np.ndarray, shards: int = 16):
-        self.n = shards
+    def __init__(self, keys: np.ndarray, n_docs: np.ndarray, keeper: np.ndarray, min_docs: int = 1, shards: int = 16):
+        self.n, self.min_docs = shards, min_docs
         of = (keys >> U(58)).astype(np.int64) % shards
         self.shards = {int(s): Shard(keys[of == s], n_docs[of == s], keeper[of == s]) for s in np.unique(of)}
 
@@ -163,7 +165,7 @@ class Table:
         for s, shard in self.shards.items():
             mine = np.flatnonzero(of == s)
             if len(mine):
-                found[mine], keeper[mine] = shard.probe(keys[mine])
+                found[mine], keeper[mine] = shard.probe(keys[mine], self.min_docs)
         return found, keeper
 
 
@@ -219,10 +221,36 @@ def _numbers(table: Table, min_chars: int):
     return run
 
 
+def _pairs(min_chars: int):
+    """(key, doc_id) of every line, each once for a batch."""
+
+    def run(batches):
+        for b in batches:
+            doc = b.column(0).to_numpy(zero_copy_only=False)
+            for lo, _, data, offs in K.slices(b.column(1)):
+                row, _, _, at, h = line_keys(data, offs, min_chars)
+                both = np.unique(np.stack([h.view(np.int64), doc[row[at] + lo]], 1), axis=0) if len(h) else np.zeros((0, 2), np.int64)
+                yield pa.record_batch([pa.array(both[:, 0]), pa.array(both[:, 1])], ["key", "doc_id"])
+
+    return run
+
+
 def repeated_lines(docs: DataFrame, min_chars: int = 40, min_docs: int = 5) -> DataFrame:
-    """(key, n_docs, keeper) of every line key that is long enough and in enough documents."""
-    rows = docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string"))
-    part = rows.mapInArrow(_count(min_chars), "key long, n_docs long, keeper long")
+    """(key, n_docs, keeper) of every line key that is long enough and in enough different documents.
+
+    Documents of one row, as a rule all, are counted in place.  Those of several rows (found by a count of doc_ids, which is
+    a few bytes a row) send (key, doc_id) pairs, of which each counts once.
+    """
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
+    again = K.materialise(rows.where("doc_id IS NOT NULL").groupBy("doc_id").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("doc_id", F.lit(True).alias("_again")))
+    kinds = "key long, n_docs long, keeper long"
+    if again.isEmpty():
+        part = rows.mapInArrow(_count(min_chars), kinds)
+    else:
+        flagged = rows.join(again, "doc_id", "left")
+        part = flagged.where("_again IS NULL").select("doc_id", "text").mapInArrow(_count(min_chars), kinds)
+        pairs = flagged.where("_again").select("doc_id", "text").mapInArrow(_pairs(min_chars), "key long, doc_id long").distinct()
+        part = part.unionByName(pairs.groupBy("key").agg(F.count(F.lit(1)).alias("n_docs"), F.max("doc_id").alias("keeper")))
     return part.groupBy("key").agg(F.sum("n_docs").alias("n_docs"), F.max("keeper").alias("keeper")).where(F.col("n_docs") >= min_docs)
 
 
@@ -243,17 +271,17 @@ def line_dedup(docs: DataFrame, min_chars: int = 40, min_docs: int = 5, round_by
     def load(k: int) -> Table:
         mine = hot if rounds == 1 else hot.where(F.pmod(F.shiftright("key", 20), F.lit(rounds)) == k)
         t = mine.toArrow()
-        return Table(*(t.column(i).to_numpy().astype(np.int64).view(dt) for i, dt in enumerate((np.uint64, np.int64, np.int64))))
+        return Table(*(t.column(i).to_numpy().astype(np.int64).view(dt) for i, dt in enumerate((np.uint64, np.int64, np.int64))), min_docs)
 
     kinds = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in rows.schema if f.name != "text")
     out = f"{kinds}, text string, n_lines long, n_dropped long, kept_sha256 string"
     if rounds == 1:
         return rows.mapInArrow(_apply(load(0), min_chars), out).select(*docs.columns, *sorted(clash))
-    # a row is named by a hash of what it holds: equal rows have equal lines to drop
-    row_id = F.xxhash64("doc_id", "text")
+    # a row is named by 128 bits of hash of what it holds: equal rows have equal lines to drop
+    row_id = F.concat_ws(":", F.xxhash64("doc_id", "text"), F.xxhash64(F.lit("row"), "text", "doc_id"))
     gone = None
     for k in range(rounds):
-        part = K.materialise(rows.select(F.col("doc_id").cast("long"), "text", row_id.alias("_row")).mapInArrow(_numbers(load(k), min_chars), "_row long, gone array<long>").distinct())
+        part = K.materialise(rows.select(F.col("doc_id").cast("long"), "text", row_id.alias("_row")).mapInArrow(_numbers(load(k), min_chars), "_row string, gone array<long>").distinct())
         gone = part if gone is None else gone.unionByName(part)
     gone = gone.groupBy("_row").agg(F.flatten(F.collect_list("gone")).alias("_gone"))
     lines = F.split(F.coalesce("text", F.lit("")), "\n", -1)

@@ -12,16 +12,16 @@ DOC = "doc_id long, text string, note string, n_lines string"
 
 def by_hand(rows, min_chars, min_docs):
     key = lambda x: "".join(c.lower() if c.isascii() else c for c in x.strip(SPACE))
-    seen, keeper = defaultdict(int), {}
+    seen, keeper = defaultdict(set), {}
     for i, text, *_ in rows:
         for k in {key(x) for x in (text or "").split("\n")}:
             if len(k) >= min_chars and i is not None:
-                seen[k] += 1
+                seen[k].add(i)
                 keeper[k] = max(keeper.get(k, i), i)
     out = []
     for i, text, *_ in rows:
         lines = (text or "").split("\n")
-        kept = [x for x in lines if not (seen.get(key(x), 0) >= min_docs and keeper[key(x)] != i)]
+        kept = [x for x in lines if not (len(seen.get(key(x), ())) >= min_docs and keeper[key(x)] != i)]
         out.append((i, "\n".join(kept), len(lines), len(lines) - len(kept)))
     return sorted(out, key=str)
 
@@ -60,3 +60,11 @@ def test_equals_plain_version_in_one_and_many_rounds(spark):
 
 def test_empty(spark):
     assert L.line_dedup(spark.createDataFrame([], DOC)).count() == 0
+
+
+def test_rows_of_one_document_count_once(spark):
+    line = "a line that is long enough to count, wherever it stands"
+    rows = [(1, line, "", "")] * 4 + [(2, line, "", "")]
+    assert [r["n_dropped"] for r in L.line_dedup(spark.createDataFrame(rows, DOC)).collect()] == [0] * 5
+    rows += [(i, line, "", "") for i in (3, 4, 5)]
+    assert sorted((r["doc_id"], r["n_dropped"]) for r in L.line_dedup(spark.createDataFrame(rows, DOC)).collect()) == [(1, 1)] * 4 + [(2, 1), (3, 1), (4, 1), (5, 0)]
