@@ -345,7 +345,7 @@ def edit_fingerprints(docs: DataFrame, parts: int | None = None, group_bytes: in
     """Per document: n_chars, edited_sha256, fingerprint, edited_fingerprint, near_edited, near_next."""
     parts = parts or int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     rows, used = ordered_neighbours(docs.select("doc_id", "text"), parts)
-    rows = rows.repartition(max(1, used), "_b").sortWithinPartitions("_b", "_end", F.desc("_key"), "text")
+    rows = rows.repartitionById(max(1, used), F.col("_b").cast("int")).sortWithinPartitions("_b", "_end", F.desc("_key"), "text")
     out = "doc_id long, n_chars long, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double, bands array<long>"
     names = [x.split()[0] for x in out.split(", ")]  # bands: keys for candidate search
 
