@@ -49,7 +49,7 @@ CELLS = 1 << BITS
 START, END = U(0x1234567890ABCDEF), U(0xFEDCBA0987654321)
 _SEED = [U(0x9E3779B97F4A7C15), U(0xC2B2AE3D27D4EB4F), U(0x165667B19E3779F9)]
 RUN = 1024
-LANES, ITEMS = 2048, 1 << 18  # side by side: lanes, and tokens or bytes of all of them
+LANES, ITEMS = 2048, 1 << 17  # side by side: lanes, and tokens or bytes of all of them
 STAGES = 17
 RATE, SPEED = 0.02, 0.02
 LIMIT = 8.0
