@@ -38,16 +38,17 @@ def count_topic(z: DataFrame) -> DataFrame:
     return z.groupBy(F.col("z").alias("topic")).agg(F.count(F.lit(1)).alias("n"))
 
 
-def _wide(z: DataFrame, key: str, k: int, prefix: str) -> DataFrame:
-    """One row for each key with a count column for each topic; map-side combined."""
-    return z.groupBy(key).agg(*[F.sum(F.when(F.col("z") == t, 1).otherwise(0)).alias(f"{prefix}{t}") for t in range(k)])
+def _wide(z: DataFrame, key: str | None, k: int, prefix: str) -> DataFrame:
+    """One row for each key (or one row) with a count column for each topic; map-side combined.  A column n holds counts of rows that stand for many tokens."""
+    one = F.col("n") if "n" in z.columns else F.lit(1)
+    return (z.groupBy(key) if key else z.groupBy()).agg(*[F.sum(F.when(F.col("z") == t, one).otherwise(0)).alias(f"{prefix}{t}") for t in range(k)])
 
 
 def topic_weights(z: DataFrame, k: int, vocab_size, alpha: float | list[float] = ALPHA, beta: float = BETA, counts_from: DataFrame | None = None) -> DataFrame:
     """Tokens with integer weights q0..q(k-1): the collapsed conditional with the token's own count taken off."""
     source = z if counts_from is None else counts_from
     words, docs = _wide(source, "word_id", k, "w"), _wide(z, "doc_id", k, "d")
-    totals = source.agg(*[F.sum(F.when(F.col("z") == t, 1).otherwise(0)).alias(f"t{t}") for t in range(k)])
+    totals = _wide(source, None, k, "t")
     joined = z.join(words, "word_id", "left" if counts_from is not None else "inner").join(docs, "doc_id").join(F.broadcast(totals))  # totals is one row
     size = F.lit(float(vocab_size)) if not hasattr(vocab_size, "cast") else vocab_size
     q = []
@@ -135,14 +136,20 @@ def _site_uniform(seed: int, epoch: int, doc: int, n: int) -> np.ndarray:
     return np.random.Generator(np.random.Philox(key=[seed * 1_000_003 + epoch, doc])).random(n)
 
 
-def sweep_replica(local: DataFrame, word_topic: DataFrame, totals: DataFrame, k: int, vocab_size: int, epoch: int, seed: int = 7, alpha: float | list = ALPHA, beta: float = BETA, kernel: str = "dense") -> DataFrame:
+def sweep_replica(local: DataFrame, word_topic: DataFrame, totals: DataFrame, k: int, vocab_size: int, epoch: int, seed: int = 7, alpha: float | list = ALPHA, beta: float = BETA, kernel: str = "dense", unsent: DataFrame | None = None) -> DataFrame:
     """(kind, bucket, doc_id, z, word_id, topic, delta): new local topics (kind 0) and merged-later differences (kind 1).
 
     ``local``: (bucket, doc_id, words ARRAY, z ARRAY); ``word_topic``: (word_id, n ARRAY).  Each bucket gets
-    only the count rows of the words that it holds.
+    only the count rows of the words that it holds, and adds its own ``unsent`` differences (bucket, word_id, topic, delta) of
+    earlier sweeps, which only it knows of.
     """
     need = local.select(F.col("bucket").alias("holder"), F.explode(F.array_distinct("words")).alias("word_id")).distinct()
     slice_ = need.join(word_topic, "word_id", "left").select("holder", "word_id", F.coalesce("n", F.array_repeat(F.lit(0).cast("long"), k)).alias("n")).crossJoin(F.broadcast(totals.agg(F.sort_array(F.collect_list(F.struct("topic", "n"))).alias("t"))))  # one row
+    if unsent is None:
+        slice_ = slice_.withColumn("own", F.array_repeat(F.lit(0).cast("long"), k))
+    else:
+        mine = unsent.groupBy(F.col("bucket").alias("holder"), "word_id").agg(F.array(*[F.coalesce(F.sum(F.when(F.col("topic") == t, F.col("delta"))), F.lit(0)) for t in range(k)]).alias("own"))
+        slice_ = slice_.join(mine, ["holder", "word_id"], "left").withColumn("own", F.coalesce("own", F.array_repeat(F.lit(0).cast("long"), k)))
     a = np.full(k, alpha) if np.isscalar(alpha) else np.array(alpha, float)
     sample = _sample_doc_sparse if kernel == "sparse" else _sample_doc
     schema = "kind int, bucket int, doc_id long, z array<int>, word_id int, topic int, delta long"
@@ -154,10 +161,11 @@ def sweep_replica(local: DataFrame, word_topic: DataFrame, totals: DataFrame, k:
             order = np.argsort(ids)
             ids = ids[order]
             rows = np.array(model.column("n").to_pylist(), float)[order]
-            before = rows.copy()
-            total = np.zeros(k)
+            own = np.array(model.column("own").to_pylist(), float)[order]
+            rows += own
+            before, total = rows.copy(), own.sum(0)
             for t in model.column("t")[0].as_py():
-                total[t["topic"]] = t["n"]
+                total[t["topic"]] += t["n"]
             bucket = docs.column("bucket")[0].as_py()
             listed = sorted(zip(docs.column("doc_id").to_pylist(), docs.column("words").to_pylist(), docs.column("z").to_pylist(), strict=True), key=lambda r: r[0])
             for doc, words, z in listed:
@@ -165,6 +173,8 @@ def sweep_replica(local: DataFrame, word_topic: DataFrame, totals: DataFrame, k:
                 sample(np.searchsorted(ids, np.array(words)), z, rows, total, _site_uniform(seed, epoch, doc, len(z)), a, beta, vocab_size * beta)
                 for c, v in zip(out, (0, bucket, doc, z.tolist(), None, None, None), strict=True):
                     out[c].append(v)
+            if rows.min() < 0 or total.min() < 0:
+                raise ValueError("a bucket's counts do not hold its own tokens")
             w, t = np.nonzero(rows != before)
             for i, j in zip(w, t, strict=True):
                 for c, v in zip(out, (1, bucket, None, None, int(ids[i]), int(j), int(rows[i, j] - before[i, j])), strict=True):
@@ -202,20 +212,29 @@ def to_local(z: DataFrame, buckets: int) -> DataFrame:
 
 
 def fit(local: DataFrame, k: int, vocab_size: int, epochs: int, rounds_per_epoch: int = 1, cut=None, trace=None, seed: int = 7, alpha: float = ALPHA, beta: float = BETA, kernel: str = "dense", stop=None):
-    """Replica sweeps.  With R rounds in an epoch, a round sweeps one R-th of the documents and then synchronises; R = 0 never synchronises until the end."""
+    """Replica sweeps.  With R rounds in an epoch, a round sweeps one R-th of the documents and then synchronises.
+
+    R = 0 never synchronises until the end: every bucket goes on with its own differences and the counts of the start.
+    """
     cut = cut or (lambda df: df.checkpoint())
     counts = cut(long_counts(local))
+    unsent = None
     step = 0
     for epoch in range(1, epochs + 1):
         for r in range(max(1, rounds_per_epoch)):
             part = F.pmod(F.xxhash64("doc_id", F.lit("round")), F.lit(max(1, rounds_per_epoch))) == r
             totals = counts.groupBy("topic").agg(F.sum("n").alias("n"))
             step += 1
-            swept = cut(sweep_replica(local.where(part), word_rows(counts, k), totals, k, vocab_size, step, seed, alpha, beta, kernel))
+            swept = cut(sweep_replica(local.where(part), word_rows(counts, k), totals, k, vocab_size, step, seed, alpha, beta, kernel, unsent))
             fresh = new_local(local.where(part), swept)
             local = cut(fresh.unionByName(local.where(~part)))
-            if rounds_per_epoch or epoch == epochs:
-                counts = cut(long_counts(local) if not rounds_per_epoch else apply_deltas(counts, swept))
+            if rounds_per_epoch:
+                counts = cut(apply_deltas(counts, swept))
+            else:
+                new = swept.where("kind = 1").select("bucket", "word_id", "topic", "delta")
+                unsent = cut((new if unsent is None else unsent.unionByName(new)).groupBy("bucket", "word_id", "topic").agg(F.sum("delta").alias("delta")).where("delta <> 0"))
+                if epoch == epochs:
+                    counts = cut(long_counts(local))
         if trace is not None:
             trace(epoch, local, counts)
         if stop is not None and stop():

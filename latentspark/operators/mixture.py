@@ -32,13 +32,14 @@ def _wide(stats: DataFrame, k: int, cols: list[str]) -> DataFrame:
     return stats.agg(*[F.coalesce(F.max(F.when(F.col("j") == j, F.col(c))), F.lit(0)).alias(f"{c}_{j}") for j in range(k) for c in cols])
 
 
-def draw_components(stats: DataFrame, dims: list[str], k: int, sigma: float = 1.0, tau: float = 10.0, seed: int = 3, epoch: int = 1) -> DataFrame:
-    """(j, m_*, n): means from their normal posteriors, prior N(0, tau^2), known spread sigma."""
+def draw_components(stats: DataFrame, dims: list[str], k: int, sigma: float = 1.0, tau: float = 10.0, seed: int = 3, epoch: int = 1, mode: str = "draw") -> DataFrame:
+    """(j, m_*, n): means from their normal posteriors, prior N(0, tau^2), known spread sigma; mode ``map`` takes the posteriors' modes."""
     every = stats.sparkSession.range(k).select(F.col("id").cast("int").alias("j")).join(stats, "j", "left").fillna(0)
     out = [F.col("j"), F.col("n")]
     for i, d in enumerate(dims):
         precision = F.col("n") / F.lit(sigma**2) + F.lit(1 / tau**2)
-        out.append((F.col(f"s_{d}") / F.lit(sigma**2) / precision + normal(seed, epoch, "j", F.lit(i)) / F.sqrt(precision)).alias(f"m_{d}"))
+        mean = F.col(f"s_{d}") / F.lit(sigma**2) / precision
+        out.append((mean if mode == "map" else mean + normal(seed, epoch, "j", F.lit(i)) / F.sqrt(precision)).alias(f"m_{d}"))
     return every.select(*out)
 
 
@@ -62,7 +63,7 @@ def gibbs(points: DataFrame, dims: list[str], k: int, epochs: int, sigma: float
     """Alternate components given memberships and memberships given components."""
     z = init_memberships(points, k, seed)
     for epoch in range(1, epochs + 1):
-        params = draw_components(component_stats(z, dims), dims, k, sigma, seed=seed, epoch=epoch)
+        params = draw_components(component_stats(z, dims), dims, k, sigma, seed=seed, epoch=epoch, mode=mode)
         z = draw_memberships(z, params, dims, k, sigma, seed, epoch, mode)
         if cut is not None:
             z = cut(z)
@@ -96,10 +97,10 @@ def collapsed_predictive(n: Column, s: Column, ss: Column, x: Column, cov: str =
     return lgamma(an + 0.5) - lgamma(an) - 0.5 * F.log(F.lit(2 * math.pi) * an * scale) - (an + 0.5) * F.log(1 + F.pow(x - mean, 2) / (2 * an * scale))
 
 
-def sweep_frozen(z: DataFrame, dims: list[str], k: int, sigma: float = 1.0, tau: float = 10.0, seed: int = 3, epoch: int = 1) -> DataFrame:
-    """Collapsed sweep in which every point reads the statistics at the start of the epoch less itself."""
+def sweep_frozen(z: DataFrame, dims: list[str], k: int, sigma: float = 1.0, tau: float = 10.0, seed: int = 3, epoch: int = 1, cov: str = "known") -> DataFrame:
+    """Collapsed sweep in which every point reads the statistics at the start of the epoch less itself; ``cov``: known or diag."""
     stats = component_stats(z, dims)
-    cols = ["n", *[f"s_{d}" for d in dims]]
+    cols = ["n", *[f"{s}_{d}" for d in dims for s in ("s", "ss")]]
     j = z.join(F.broadcast(_wide(stats, k, cols)))  # one row
     logs = []
     for i in range(k):
@@ -107,7 +108,7 @@ def sweep_frozen(z: DataFrame, dims: list[str], k: int, sigma: float = 1.0, tau:
         n = F.col(f"n_{i}") - own
         part = F.log(n + F.lit(1.0))  # symmetric Dirichlet weight 1
         for d in dims:
-            part = part + collapsed_predictive(n, F.col(f"s_{d}_{i}") - own * F.col(d), F.lit(0.0), F.col(d), "known", sigma, tau)
+            part = part + collapsed_predictive(n, F.col(f"s_{d}_{i}") - own * F.col(d), F.col(f"ss_{d}_{i}") - own * F.col(d) * F.col(d), F.col(d), cov, sigma, tau)
         logs.append(part.alias(f"l{i}"))
     t = j.select(*z.columns, *logs)
     top = F.greatest(*[F.col(f"l{i}") for i in range(k)])
@@ -184,6 +185,26 @@ def extend_state(state: DataFrame, points: DataFrame, k: int, seed: int = 3) ->
     return state.select("id", "z").unionByName(init_memberships(fresh, k, seed).select("id", "z"))
 
 
+def moments_of_vectors(points: DataFrame, vector: str) -> DataFrame:
+    """The same (i, j, v) for vectors of any one width: matrix products of Arrow batches, summed by cell."""
+
+    def run(batches):
+        total = None
+        for b in batches:
+            column = b.column(0).drop_null()
+            if len(column):
+                x = np.asarray(column.flatten(), float).reshape(len(column), -1)
+                x = np.concatenate([x, np.ones((len(x), 1))], 1)
+                total = x.T @ x if total is None else total + x.T @ x
+        if total is not None:
+            width = len(total) - 1
+            i, j = np.tril_indices(width + 1)
+            # the column of ones is the last: its row holds sums, its own cell the count
+            yield pa.record_batch([pa.array(np.where(i == width, np.where(j == width, -1, j), i).astype(np.int32)), pa.array(np.where(i == width, -1, j).astype(np.int32)), pa.array(total[i, j])], ["i", "j", "v"])
+
+    return points.select(F.col(vector).cast("array<double>")).mapInArrow(run, "i int, j int, v double").groupBy("i", "j").agg(F.sum("v").alias("v"))
+
+
 def moments(points: DataFrame, dims: list[str]) -> DataFrame:
     """Additive first and second moments (i, j, v); i = j = -1 is the count, j = -1 the sums."""
     cells = [F.struct(F.lit(-1).alias("i"), F.lit(-1).alias("j"), F.count(F.lit(1)).cast("double").alias("v"))]

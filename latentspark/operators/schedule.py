@@ -8,8 +8,6 @@ import math
 import numpy as np
 from pyspark.sql import Column, DataFrame, Window as W, functions as F
 
-WALK = 64
-
 
 def _bits(p: int) -> int:
     b = max(2, (p - 1).bit_length())
@@ -32,12 +30,13 @@ def _encrypt(client: Column, v: Column, p: int, rounds: int) -> Column:
 def contact_order(client: Column, i: Column, p: int, rounds: int = 4) -> Column:
     """The server at position i of the client's order: a keyed block cipher walked until it falls below p.
 
-    The cipher permutes a domain below 4p, so the walk ends; ``WALK`` steps are far more than it needs.
+    The cipher permutes a domain below 4p.  A walk leaves the places from p on after as many steps as there are such places,
+    at the latest; once it is inside, a step costs one comparison.
     """
     if p == 1:
         return F.lit(0).cast("long")
     start = _encrypt(client, i.cast("long"), p, rounds)
-    return F.aggregate(F.sequence(F.lit(1), F.lit(WALK)), start, lambda v, _: F.when(v < p, v).otherwise(_encrypt(client, v, p, rounds)))
+    return F.aggregate(F.sequence(F.lit(1), F.lit(max(1, (1 << _bits(p)) - p))), start, lambda v, _: F.when(v < p, v).otherwise(_encrypt(client, v, p, rounds)))
 
 
 def contact_order_numpy(client: int, p: int, rounds: int = 4) -> list[int]:

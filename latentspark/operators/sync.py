@@ -108,10 +108,12 @@ def run_sync(master: DataFrame, replica: DataFrame, updates: DataFrame, rounds:
     return master, replica
 
 
-def quiesce(master: DataFrame, replica: DataFrame, group: Group | None = None) -> tuple[DataFrame, DataFrame]:
-    """Drain: everything outstanding is pushed, applied and read back by all; then every replica equals the master."""
-    pushed = push_deltas(replica.withColumn("inflight", F.lit(False)), group)
-    new = apply_merged(master, messages(pushed), group)
+def quiesce(master: DataFrame, replica: DataFrame, group: Group | None = None, in_flight: DataFrame | None = None) -> tuple[DataFrame, DataFrame]:
+    """Drain: what is under way (client, key, delta) arrives, what is still local is pushed, and all read back; then every replica equals the master."""
+    sent = messages(push_deltas(replica.withColumn("inflight", F.lit(False)), group))
+    if in_flight is not None:  # its differences are in ``base`` already, so no push holds them
+        sent = sent.unionByName(in_flight.select("client", "key", "delta"))
+    new = apply_merged(master, sent, group)
     settled = replica.select("client", "key").join(new, "key").select("client", "key", F.col("val").alias("cur"), F.col("val").alias("base"), F.lit(False).alias("inflight"))
     return new, settled
 

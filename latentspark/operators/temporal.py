@@ -7,6 +7,8 @@ a topic is a base plus decayed topic-action counts.
 
 from __future__ import annotations
 
+import math
+
 import numpy as np
 from pyspark.sql import Column, DataFrame, Window as W, functions as F
 
@@ -16,8 +18,9 @@ from latentspark.functions.rng import pick, scaled, uniform
 def decayed_past(counts: DataFrame, keys: list[str], decay: float, day: str = "day_idx", n: str = "n", window: int | None = None) -> DataFrame:
     """(keys, day, past): sum over earlier days s of n * decay ** (day - s), for days with counts.
 
-    The running sum uses weights decay ** -s relative to the key's first day in the frame, so one ordered
-    pass over each key suffices; ``window`` keeps only so many days back.
+    One ordered pass over each key: days are cut into spans of so many days that decay takes a factor of 10 ** 250, inside a
+    span the running sum uses weights decay ** -s from its first day, and of earlier spans only the last can matter to a
+    double.  ``window`` keeps only so many days back.
     """
     w = W.partitionBy(*keys).orderBy(day)
     if decay == 0:
@@ -29,8 +32,13 @@ def decayed_past(counts: DataFrame, keys: list[str], decay: float, day: str = "d
     if window:
         total = F.aggregate(grown, F.lit(0.0), lambda a, x: a + x["n"] * F.pow(F.lit(decay), F.col(day) - x["s"]))
         return counts.select(*keys, day, total.alias("past"))
-    base = F.sum(F.col(n) * F.pow(F.lit(decay), -F.col(day).cast("double"))).over(frame)
-    return counts.select(*keys, day, F.coalesce(base * F.pow(F.lit(decay), F.col(day).cast("double")), F.lit(0.0)).alias("past"))
+    span = max(1, int(250 / -math.log10(decay)))
+    power = lambda e: F.pow(F.lit(decay), e.cast("double"))
+    nth = F.floor(F.col(day) / span)
+    into = F.col(day) - nth * span
+    here = F.sum(F.col(n) * power(-into)).over(W.partitionBy(*keys, nth).orderBy(day).rangeBetween(W.unboundedPreceding, -1))
+    last = F.sum(F.col(n) * power(span - into)).over(W.partitionBy(*keys).orderBy(nth).rangeBetween(-1, -1))
+    return counts.select(*keys, day, ((F.coalesce(here, F.lit(0.0)) + F.coalesce(last, F.lit(0.0))) * power(into)).alias("past"))
 
 
 def carry(history: DataFrame, today: DataFrame, keys: list[str], decay: float) -> DataFrame:
@@ -49,11 +57,11 @@ def init_user_days(events: DataFrame, symbols: list[str], k: int, seed: int = 13
     return t.withColumn("z", F.floor(uniform(seed, 0, "user_id", "day_idx", "pos") * k).cast("int"))
 
 
-def day_sweep(day: DataFrame, user_past: DataFrame, topic_past: DataFrame, action_past: DataFrame, k: int, n_words: int, epoch: int, seed: int = 13, base: float = 0.1, share: float = 1.0, kappa: float = 1.0, beta: float = 0.01) -> DataFrame:
+def day_sweep(day: DataFrame, user_past: DataFrame, topic_past: DataFrame, action_past: DataFrame, k: int, n_words: int, epoch: int, seed: int = 13, base: float = 0.1, share: float = 1.0, kappa: float = 1.0, beta: float = 0.01, omega: list[float] | None = None) -> DataFrame:
     """One frozen sweep of a day's actions given decayed histories.
 
-    The document prior of topic t is ``base`` + share * omega_t + the user's past, omega the smoothed
-    global past; the action prior is ``beta`` + kappa * past of (topic, action).
+    The document prior of topic t is ``base`` + share * omega_t + the user's past, omega the drawn global interest if
+    given, else the smoothed global past; the action prior is ``beta`` + kappa * past of (topic, action).
     """
     def wide(df: DataFrame, key: list[str], value: Column, prefix: str) -> DataFrame:
         cols = [F.coalesce(F.sum(F.when(F.col("topic") == t, value)), F.lit(0.0)).alias(f"{prefix}{t}") for t in range(k)]
@@ -68,8 +76,8 @@ def day_sweep(day: DataFrame, user_past: DataFrame, topic_past: DataFrame, actio
     q = []
     for t in range(k):
         own = F.when(F.col("z") == t, 1.0).otherwise(0.0)
-        omega = (F.col(f"g{t}") + F.lit(base)) / (g + F.lit(k * base))
-        prior = F.lit(base) + F.lit(share) * omega + F.coalesce(f"u{t}", F.lit(0.0))
+        interest = F.lit(omega[t]) if omega else (F.col(f"g{t}") + F.lit(base)) / (g + F.lit(k * base))
+        prior = F.lit(base) + F.lit(share) * interest + F.coalesce(f"u{t}", F.lit(0.0))
         action = F.lit(beta) + F.lit(kappa) * F.coalesce(f"a{t}", F.lit(0.0))
         mass = F.lit(n_words * beta) + F.lit(kappa) * F.col(f"b{t}")
         q.append(scaled((F.col(f"d{t}") - own + prior) * (F.col(f"w{t}") - own + action) / (F.col(f"t{t}") - own + mass)))
@@ -92,7 +100,8 @@ def resample_omega(topic_counts: DataFrame, k: int, gamma: float = 1.0, seed: in
 def run(events: DataFrame, symbols: list[str], k: int, days: list[int], sweeps: int = 2, decay: float = 0.8, seed: int = 13, cut=None):
     """Day by day: a few sweeps of the day's block, then it is frozen and only counts go on.
 
-    Yields (day, assignments, omega).  Earlier days are never read again.
+    Before every sweep the global interest omega is drawn from the decayed history and the day's counts, and the sweep reads
+    it.  Yields (day, assignments, omega).  Earlier days are never read again.
     """
     cut = cut or (lambda df: df.checkpoint())
     all_days = init_user_days(events, symbols, k, seed).persist()
@@ -101,12 +110,14 @@ def run(events: DataFrame, symbols: list[str], k: int, days: list[int], sweeps:
         z = all_days.where(F.col("day_idx") == d)
         past = lambda kind, key: history.where(F.col("kind") == kind).select(F.col("id").alias(key), "topic", "past")  # noqa: B023, E731
         for s in range(sweeps):
-            z = cut(day_sweep(z, past("user", "user_id"), past("all", "all").drop("all"), past("word", "word"), k, len(symbols), d * 100 + s + 1, seed))
+            so_far = past("all", "all").select("topic", F.col("past").alias("n")).unionByName(z.groupBy(F.col("z").alias("topic")).agg(F.count(F.lit(1)).cast("double").alias("n")))
+            omega = resample_omega(so_far.groupBy("topic").agg(F.sum("n").alias("n")), k, seed=seed, stage=d * 100 + s)
+            z = cut(day_sweep(z, past("user", "user_id"), past("all", "all").drop("all"), past("word", "word"), k, len(symbols), d * 100 + s + 1, seed, omega=omega))
         each = F.explode(F.array(*[F.struct(F.lit(kind).alias("kind"), key.cast("long").alias("id")) for kind, key in (("user", F.col("user_id")), ("word", F.col("word")), ("all", F.lit(0)))]))
         today = z.select(each.alias("e"), F.col("z").alias("topic")).groupBy("e.kind", "e.id", "topic").agg(F.count(F.lit(1)).alias("n"))
-        omega = resample_omega(today.where("kind = 'all'"), k, seed=seed, stage=d)
         history = cut(carry(history, today, ["kind", "id", "topic"], decay))
         yield d, z, omega
+    all_days.unpersist()
 
 
 # --- tree barrier ---------------------------------------------------------------------------------

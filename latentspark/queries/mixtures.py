@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, functions as F
+from pyspark.sql import DataFrame, Window as W, functions as F
 
 from latentspark.operators import metrics, mixture as M
 from latentspark.registry import query
@@ -43,7 +43,10 @@ def mix_gibbs_k2(spark, sf):
     return M.gibbs(points(spark, sf), ["x"], K, 2, seed=SEED).select("id", "z")
 
 
-@query(f"WITH {PTS}{comp_sql('z0', 'z1', 1)} SELECT id, CASE WHEN d0 <= d1 THEN 0 ELSE 1 END AS z FROM w_z1")
+MODES = "m AS (SELECT j, coalesce(sum(x), 0) / (count(x) + 1 / 100e0) AS m FROM range(0, 2) r(j) LEFT JOIN z0 ON z = j GROUP BY j)"
+
+
+@query(f"WITH {PTS}, {MODES} SELECT id, CASE WHEN (x - a.m) ** 2 <= (x - b.m) ** 2 THEN 0 ELSE 1 END AS z FROM z0, m a, m b WHERE a.j = 0 AND b.j = 1")
 def mix_map_assign(spark, sf):
     return M.gibbs(points(spark, sf), ["x"], K, 1, seed=SEED, mode="map").select("id", "z")
 
@@ -82,9 +85,22 @@ def mix_frozen_sweep(spark, sf):
     return M.sweep_frozen(M.init_memberships(points(spark, sf), K, SEED), ["x"], K, seed=SEED).select("id", "z")
 
 
+@query(f"""WITH {PTS}, s AS (SELECT z AS j, count(*)::DOUBLE AS n, sum(x) AS s, sum(x * x) AS ss FROM z0 GROUP BY 1),
+t AS (SELECT id, x, j, n - (z = j)::INTEGER AS n, s - (z = j)::INTEGER * x AS s, ss - (z = j)::INTEGER * x * x AS ss FROM z0, s),
+v AS (SELECT *, 1e-1 + n AS kn, 1 + n / 2 AS an, 1 + (ss - s * s / (1e-1 + n)) / 2 AS bn FROM t),
+l AS (SELECT id, j, ln(n + 1) + lgamma(an + 5e-1) - lgamma(an) - 5e-1 * ln(2 * pi() * an * (bn * (kn + 1) / (an * kn))) - (an + 5e-1) * ln(1 + (x - s / kn) ** 2 / (2 * an * (bn * (kn + 1) / (an * kn)))) AS l FROM v),
+q AS (SELECT id, j, floor(exp(l - max(l) OVER (PARTITION BY id)) * 1099511627776e0)::BIGINT AS q FROM l)
+SELECT id, CASE WHEN (max(q) FILTER (j = 0))::DOUBLE > {U.format(e=1, site='id')} * sum(q) THEN 0 ELSE 1 END AS z FROM q GROUP BY id""")
+def mix_frozen_diag(spark, sf):
+    """The frozen sweep with unknown means and spreads."""
+    return M.sweep_frozen(M.init_memberships(points(spark, sf), K, SEED), ["x"], K, seed=SEED, cov="diag").select("id", "z")
+
+
 def planes(spark, sf) -> DataFrame:
+    """Every line item once: lines are numbered in their order, as order and line number do not name a row."""
     li = load(spark, sf, "lineitem")
-    return li.select((F.col("l_orderkey") * 8 + F.col("l_linenumber")).alias("id"), (F.col("l_quantity") / 10).alias("x"), (F.col("l_discount") * 20).alias("y")).dropDuplicates(["id"])
+    nth = F.row_number().over(W.partitionBy("l_orderkey").orderBy("l_linenumber", "l_partkey", "l_suppkey", "l_extendedprice", "l_shipdate"))
+    return li.select((F.col("l_orderkey") * 1000 + nth).alias("id"), (F.col("l_quantity") / 10).alias("x"), (F.col("l_discount") * 20).alias("y"))
 
 
 @query()
@@ -113,13 +129,12 @@ def state_extend(spark, sf):
     return M.extend_state(old, c, K, SEED)
 
 
-@query("""WITH e AS (SELECT embedding[1]::DOUBLE AS x0, embedding[2]::DOUBLE AS x1, embedding[3]::DOUBLE AS x2 FROM embeddings), c AS (
-SELECT -1 AS i, -1 AS j, count(*)::DOUBLE AS v FROM e UNION ALL SELECT 0, -1, sum(x0) FROM e UNION ALL SELECT 1, -1, sum(x1) FROM e UNION ALL SELECT 2, -1, sum(x2) FROM e
-UNION ALL SELECT 0, 0, sum(x0 * x0) FROM e UNION ALL SELECT 1, 0, sum(x1 * x0) FROM e UNION ALL SELECT 1, 1, sum(x1 * x1) FROM e UNION ALL SELECT 2, 0, sum(x2 * x0) FROM e UNION ALL SELECT 2, 1, sum(x2 * x1) FROM e UNION ALL SELECT 2, 2, sum(x2 * x2) FROM e)
-SELECT i::INTEGER AS i, j::INTEGER AS j, round(v, 6) AS v FROM c""")
+@query("""WITH e AS (SELECT row_number() OVER () AS r, embedding FROM embeddings), x AS (SELECT r, unnest(range(0, len(embedding))) AS i, unnest(embedding)::DOUBLE AS x FROM e)
+SELECT -1 AS i, -1 AS j, count(*)::DOUBLE AS v FROM e UNION ALL SELECT i::INTEGER, -1, round(sum(x), 4) FROM x GROUP BY i
+UNION ALL SELECT a.i::INTEGER, b.i::INTEGER, round(sum(a.x * b.x), 4) FROM x a JOIN x b ON a.r = b.r AND b.i <= a.i GROUP BY a.i, b.i""")
 def moments_sync(spark, sf):
-    e = load(spark, sf, "embeddings").select(*[F.get("embedding", F.lit(i)).cast("double").alias(f"x{i}") for i in range(3)])
-    return M.moments(e, ["x0", "x1", "x2"]).select("i", "j", F.round("v", 6).alias("v"))
+    """First and second moments of all coordinates: what a subspace model keeps in step."""
+    return M.moments_of_vectors(load(spark, sf, "embeddings"), "embedding").select("i", "j", F.round("v", 4).alias("v"))
 
 
 @query("""WITH t AS (SELECT (user_id % 4)::INTEGER AS chain, event_id AS epoch, value FROM events), l AS (SELECT *, lag(value) OVER (PARTITION BY chain ORDER BY epoch) AS p FROM t),

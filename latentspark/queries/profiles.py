@@ -78,6 +78,14 @@ def tlda_day1_sweep(spark, sf):
     return P.day_sweep(z.where("day_idx = 1"), n("user_id"), n(), n("word"), K, 5, 1).select("user_id", "pos", "word", "z")
 
 
+@query(DAY1.replace("((gp.n + 1e-1) / (g.n + 3 * 1e-1))", "[5e-1, 3e-1, 2e-1][tp.k + 1]"))
+def tlda_omega_sweep(spark, sf):
+    """The second day given decayed counts of the first and a drawn global interest."""
+    z = start(spark, sf).persist()
+    n = lambda *keys: z.where("day_idx = 0").groupBy(*keys, F.col("z").alias("topic")).agg((F.count(F.lit(1)) * F.lit(DECAY)).alias("past"))
+    return P.day_sweep(z.where("day_idx = 1"), n("user_id"), n(), n("word"), K, 5, 1, omega=[0.5, 0.3, 0.2]).select("user_id", "pos", "word", "z")
+
+
 @query(f"WITH {DAYS} SELECT day_idx, z AS topic, count(*)::BIGINT AS n FROM z0 GROUP BY ALL")
 def omega_counts(spark, sf):
     return start(spark, sf).groupBy("day_idx", F.col("z").alias("topic")).agg(F.count(F.lit(1)).alias("n"))

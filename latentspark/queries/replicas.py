@@ -233,27 +233,40 @@ def sync_cost_model(spark, sf):
     return S.sync_cost(S.messages(S.push_deltas(S.edit(r, u))))
 
 
-@query(f"WITH {UPD}, d AS (SELECT count(*) AS n FROM edits WHERE e <> 0) SELECT 'delta' AS protocol, n::BIGINT AS records, n::BIGINT AS round_trips FROM d UNION ALL SELECT 'locked', count(*)::BIGINT, (4 * count(*))::BIGINT FROM upd")
+@query(f"WITH {UPD}, d AS (SELECT count(*) AS n FROM edits WHERE e <> 0) SELECT 'delta' AS protocol, n::BIGINT AS records, n::BIGINT AS round_trips FROM d UNION ALL SELECT 'locked', n::BIGINT, (4 * n)::BIGINT FROM d")
 def sync_roundtrips(spark, sf):
+    """Both protocols carry a client's sum for a key once in a pass."""
     u, _, r = setup(spark, sf)
     sent = S.messages(S.push_deltas(S.edit(r, u)))
     row = lambda df, name, k: df.agg(F.count(F.lit(1)).alias("records")).select(F.lit(name).alias("protocol"), "records", (F.col("records") * k).alias("round_trips"))
-    return row(sent, "delta", 1).unionByName(row(u, "locked", 4))
+    return row(sent, "delta", 1).unionByName(row(sent, "locked", 4))
 
 
 @query(f"WITH {UPD}, m AS (SELECT key, sum(e) AS v FROM edits GROUP BY key) SELECT client, key, v AS cur, v AS base, false AS inflight FROM edits JOIN m USING (key)")
 def snap_quiesce(spark, sf):
-    """After draining, every replica equals the master."""
+    """Draining while half of the first differences are under way and second ones are made: every replica equals the master, nothing is lost."""
     u, m, r = setup(spark, sf)
-    return S.quiesce(m, S.edit(r, u))[1]
+    pushed = S.push_deltas(S.edit(r, u.where("round = 0")))
+    sent = S.messages(pushed)
+    delivered, under_way = sent.where("client % 2 = 0"), sent.where("client % 2 = 1")
+    new = S.apply_merged(m, delivered)
+    back = S.absorb_master(S.edit(S.commit(pushed), u.where("round = 1")), S.replies(new, delivered, r))
+    return S.quiesce(new, back, in_flight=under_way)[1]
 
 
 @query("""WITH li AS (SELECT (l_orderkey % 64)::INTEGER AS c64, l_partkey AS key FROM lineitem), p AS (SELECT unnest([8, 16, 32, 64]) AS p),
-u AS (SELECT p, c64 % p AS client, key, count(*) AS n FROM li, p GROUP BY ALL), d AS (SELECT p, client, count(*) AS m, sum(n) AS n FROM u GROUP BY ALL)
-SELECT p::INTEGER AS clients, (4 * max(n))::BIGINT AS locked_cost, max(ceil(m / 100))::BIGINT AS delta_cost FROM d GROUP BY p""")
+u AS (SELECT DISTINCT p, c64 % p AS client, key FROM li, p), h AS (SELECT p, key, count(*) AS holders FROM u GROUP BY ALL), d AS (SELECT p, client, count(*) AS m, sum(holders - 1) AS others FROM u JOIN h USING (p, key) GROUP BY ALL)
+SELECT p::INTEGER AS clients, max(m)::BIGINT AS records, max(ceil(4 * m / 100))::BIGINT AS locked_waits, max(ceil(m / 100))::BIGINT AS delta_waits, round(avg(others / m), 6) AS rivals FROM d GROUP BY p""")
 def w_sync_time(spark, sf):
-    """Modelled time of one pass for growing numbers of clients: four waits a record against batches of outstanding differences."""
+    """Waits of the busiest client in one pass, for growing numbers of clients.
+
+    Both schemes carry one record for each key that a client holds and have 100 requests under way; a lock, a read, a write and a
+    release wait for one another, a difference is pushed once.  ``rivals``: other clients that hold a record's key, who can
+    make a lock fail; differences never wait for them.
+    """
     li = load(spark, sf, "lineitem").select((F.col("l_orderkey") % 64).cast("int").alias("c"), F.col("l_partkey").alias("key"))
     u = li.withColumn("clients", F.explode(F.array(*[F.lit(p) for p in (8, 16, 32, 64)]))).withColumn("client", F.col("c") % F.col("clients"))
-    d = u.groupBy("clients", "client", "key").agg(F.count(F.lit(1)).alias("n")).groupBy("clients", "client").agg(F.count(F.lit(1)).alias("m"), F.sum("n").alias("n"))
-    return d.groupBy("clients").agg((4 * F.max("n")).alias("locked_cost"), F.max(F.ceil(F.col("m") / 100)).alias("delta_cost"))
+    one = u.select("clients", "client", "key").distinct()
+    held = one.join(one.groupBy("clients", "key").agg(F.count(F.lit(1)).alias("holders")), ["clients", "key"])
+    d = held.groupBy("clients", "client").agg(F.count(F.lit(1)).alias("m"), F.sum(F.col("holders") - 1).alias("others"))
+    return d.groupBy("clients").agg(F.max("m").alias("records"), F.max(F.ceil(4 * F.col("m") / 100)).alias("locked_waits"), F.max(F.ceil(F.col("m") / 100)).alias("delta_waits"), F.round(F.avg(F.col("others") / F.col("m")), 6).alias("rivals"))

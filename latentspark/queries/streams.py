@@ -55,18 +55,36 @@ def stream_stream_join(spark, sf):
     return out.select("user_id", F.unix_micros("click_ts").alias("click_us"), F.unix_micros("buy_ts").alias("buy_us"))
 
 
+def _where(spark) -> str:
+    import uuid
+
+    from latentspark.operators.snapshot import shared_dir
+
+    return f"{shared_dir(spark)}/stream-{uuid.uuid4().hex}"
+
+
+def _timed(spark, sf):
+    e = load(spark, sf, "events")
+    return e.withColumn("ts", F.col("ts").cast("timestamp"))
+
+
 @query("SELECT event_id, user_id FROM events")
 def stream_dedup(spark, sf):
-    """Every event streamed twice, kept once."""
-    e = S.stream_table(spark, sf, "events").select("event_id", "user_id", "ts")
-    twice = e.withColumn("_copy", F.explode(F.array(F.lit(0), F.lit(1)))).drop("_copy")
-    return S.drain(S.deduplicated(twice)).select("event_id", "user_id")
+    """Every event arrives twice, the copies in a later batch; each is kept once."""
+    e, where = _timed(spark, sf).select("event_id", "user_id", "ts"), _where(spark)
+    out = S.arriving(spark, [e, e], lambda s: S.drain(S.deduplicated(s, "60 days"), checkpoint=where))
+    return out.select("event_id", "user_id")
 
 
-@query()
+@query("""WITH m AS (SELECT max(ts) - INTERVAL 1 DAY AS mark, min(ts)::DATE AS first FROM events)
+SELECT (ts::DATE)::VARCHAR AS day, event_type, count(*)::BIGINT AS n FROM events, m WHERE ts::DATE >= first + 2 AND ts::DATE + INTERVAL 1 DAY <= mark GROUP BY ALL""")
 def stream_late(spark, sf):
-    """Day counts in append mode: days past the watermark are final, the last ones stay open."""
-    return S.drain(S.tumbling(S.stream_table(spark, sf, "events")))
+    """Day counts that are final: the first two days arrive after all others, past the watermark, and are dropped; the last day stays open."""
+    e, where = _timed(spark, sf).select("ts", "event_type"), _where(spark)
+    first = F.lit(e.agg(F.min(F.to_date("ts"))).first()[0])
+    late = F.to_date("ts") < F.date_add(first, 2)
+    out = S.arriving(spark, [e.where(~late), e.where(late)], lambda s: S.drain(S.tumbling(s), checkpoint=where))
+    return out.select(F.to_date("start").cast("string").alias("day"), "event_type", "n")
 
 
 @query("SELECT l_partkey AS key, count(*)::BIGINT AS replies, sum(l_quantity) AS val FROM lineitem GROUP BY 1")
@@ -78,27 +96,32 @@ def stream_replies(spark, sf):
 
 @query()
 def stream_docs_topics(spark, sf):
-    """Documents in micro-batches: each batch is folded in against the counts of those before it, then its counts join them."""
-    import uuid
+    """Documents arrive in three parts: each batch is folded in against the counts of those before it, then its counts join them.
 
+    What a batch leaves is written by its number, so a batch that runs again finds what it found before.
+    """
     from latentspark.operators import lda
-    from latentspark.operators.snapshot import materialiser, shared_dir
+    from latentspark.operators.snapshot import materialiser
     from latentspark.sources import tables as T
 
-    k, cut = 4, materialiser(spark)
+    k, cut, where = 4, materialiser(spark), _where(spark)
     docs = load(spark, sf, "documents").select("doc_id", "text")
     vocab = cut(T.build_vocab(T.tokenise(docs), 20))
     v = vocab.count()
-    state = {"counts": None, "out": None}
+    done = []
 
-    def stage(batch, batch_id: int) -> None:
+    def stage(batch, i: int) -> None:
         z = cut(lda.init_topics(T.to_ids(T.tokenise(batch), vocab), k))
+        tally = lambda rows: rows.groupBy("word_id", "z").agg(F.sum("n").alias("n"))
+        before = spark.read.parquet(f"{where}/counts/{done[-1]}") if done else None
         for s in range(2):
-            base = z if state["counts"] is None else state["counts"].unionByName(z)
-            z = cut(lda.sweep_frozen(z, k, v, 10 * batch_id + s + 1, counts_from=base))
-        state["counts"] = z if state["counts"] is None else state["counts"].unionByName(z)
-        n = cut(lda.count_doc_topic(z).withColumn("batch", F.lit(batch_id)))
-        state["out"] = n if state["out"] is None else state["out"].unionByName(n)
-
-    S.stages(S.stream_table(spark, sf, "documents", 1).select("doc_id", "text"), stage, f"{shared_dir(spark)}/stages-{uuid.uuid4().hex}")
-    return state["out"]
+            own = z.withColumn("n", F.lit(1).cast("long")).select("word_id", "z", "n")
+            z = cut(lda.sweep_frozen(z, k, v, 10 * i + s + 1, counts_from=tally(own if before is None else own.unionByName(before))))
+        own = z.withColumn("n", F.lit(1).cast("long")).select("word_id", "z", "n")
+        tally(own if before is None else own.unionByName(before)).write.mode("overwrite").parquet(f"{where}/counts/{i}")
+        lda.count_doc_topic(z).withColumn("batch", F.lit(i)).write.mode("overwrite").parquet(f"{where}/topics/{i}")
+        done.append(i)
+
+    part = F.pmod(F.xxhash64("doc_id"), F.lit(3))
+    S.arriving(spark, [docs.where(part == i) for i in range(3)], lambda s: S.stages(s, stage, f"{where}/cp"))
+    return spark.read.parquet(*[f"{where}/topics/{i}" for i in done])

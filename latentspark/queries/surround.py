@@ -280,12 +280,14 @@ def udtf_slots(spark, sf):
     return spark.sql("SELECT s.client, s.slot, s.server FROM range(16) r, LATERAL expand_slots(CAST(r.id AS INT), 16, 4) s")
 
 
-@query()
+@query("""WITH u AS (SELECT i, ('0x' || substr(md5('5:0:' || i), 1, 13))::BIGINT / 4503599627370496e0 AS a, ('0x' || substr(md5('5:1:' || i), 1, 13))::BIGINT / 4503599627370496e0 AS b, ('0x' || substr(md5('5:2:' || i), 1, 13))::BIGINT / 4503599627370496e0 AS c FROM range(0, 300) r(i)),
+t AS (SELECT *, floor(a * 3)::INTEGER AS truth, sqrt(-2 * ln(1 - b)) AS r FROM u)
+SELECT i::INTEGER AS id, round(CASE truth WHEN 1 THEN 6 ELSE 0 END + r * cos(2 * pi() * c), 9) AS x, round(CASE truth WHEN 2 THEN 6 ELSE 0 END + r * sin(2 * pi() * c), 9) AS y, truth FROM t""")
 def udtf_planted(spark, sf):
     from latentspark.functions.udtf import planted_mixture
 
     spark.udtf.register("planted_mixture", planted_mixture)
-    return spark.sql("SELECT * FROM planted_mixture(300, 5)")
+    return spark.sql("SELECT id, round(x, 9) AS x, round(y, 9) AS y, truth FROM planted_mixture(300, 5)")
 
 
 # --- local state, snapshots ---------------------------------------------------------------------------

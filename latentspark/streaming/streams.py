@@ -31,7 +31,8 @@ def _is_dir(spark: SparkSession, path: str) -> bool:
 def drain(stream: DataFrame, mode: str = "append", checkpoint: str | None = None) -> DataFrame:
     """Run a stream over everything that is there and give its output as a table.
 
-    Output goes to files in the shared folder for append mode and to a memory table otherwise.
+    Output goes to files in the shared folder: appended, or in the other modes one folder for each batch, of which the last
+    holds the whole result (a batch that runs again writes its folder again).
     """
     spark = stream.sparkSession
     name = f"s{uuid.uuid4().hex}"
@@ -40,9 +41,24 @@ def drain(stream: DataFrame, mode: str = "append", checkpoint: str | None = None
         q = stream.writeStream.format("parquet").option("path", f"{where}/out").option("checkpointLocation", f"{where}/cp").trigger(availableNow=True).start()
         q.awaitTermination()
         return spark.read.schema(stream.schema).parquet(f"{where}/out")
-    q = stream.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", f"{where}/cp").trigger(availableNow=True).start()
+    done = []
+
+    def keep(batch: DataFrame, i: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{where}/out/{i}")
+        done.append(i)
+
+    q = stream.writeStream.foreachBatch(keep).outputMode(mode).option("checkpointLocation", f"{where}/cp").trigger(availableNow=True).start()
     q.awaitTermination()
-    return spark.table(name)
+    return spark.read.schema(stream.schema).parquet(f"{where}/out/{max(done)}") if done else spark.createDataFrame([], stream.schema)
+
+
+def arriving(spark: SparkSession, parts: list[DataFrame], run: Callable[[DataFrame], DataFrame | None]) -> DataFrame | None:
+    """``run`` over a stream of files, once for each part that arrives; whatever ``run`` checkpoints goes on from part to part."""
+    src, out = f"{shared_dir(spark)}/arriving-{uuid.uuid4().hex}", None
+    for part in parts:
+        part.write.mode("append").parquet(src)
+        out = run(spark.readStream.schema(part.schema).parquet(src))
+    return out
 
 
 def tumbling(events: DataFrame, width: str = "1 day", late: str = "1 day") -> DataFrame:
