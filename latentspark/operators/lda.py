@@ -195,6 +195,11 @@ def long_counts(local: DataFrame) -> DataFrame:
     return pairs.groupBy(F.col("p.words").alias("word_id"), F.col("p.z").alias("topic")).agg(F.count(F.lit(1)).alias("n"))
 
 
+def doc_counts(local: DataFrame) -> DataFrame:
+    flat = local.select("doc_id", F.explode("z").alias("topic"))
+    return flat.groupBy("doc_id", "topic").agg(F.count(F.lit(1)).alias("n"))
+
+
 def apply_deltas(counts: DataFrame, swept: DataFrame) -> DataFrame:
     """Counts after all buckets' differences: one sum for each key, combined before the shuffle."""
     d = swept.where("kind = 1").select("word_id", "topic", F.col("delta").alias("n"))
@@ -211,15 +216,20 @@ def to_local(z: DataFrame, buckets: int) -> DataFrame:
     return z.groupBy("doc_id").agg(packed.alias("p")).select(F.pmod(F.xxhash64("doc_id"), F.lit(buckets)).cast("int").alias("bucket"), "doc_id", F.col("p.word_id").alias("words"), F.col("p.z").alias("z"))
 
 
-def fit(local: DataFrame, k: int, vocab_size: int, epochs: int, rounds_per_epoch: int = 1, cut=None, trace=None, seed: int = 7, alpha: float = ALPHA, beta: float = BETA, kernel: str = "dense", stop=None):
+def fit(local: DataFrame, k: int, vocab_size: int, epochs: int, rounds_per_epoch: int = 1, cut=None, trace=None, seed: int = 7, alpha: float | list = ALPHA, beta: float = BETA, kernel: str = "dense", stop=None, tol: float | None = None, learn_alpha: bool = False):
     """Replica sweeps.  With R rounds in an epoch, a round sweeps one R-th of the documents and then synchronises.
 
+    ``tol`` ends the run once the likelihood gains less (``stop_when``).  ``learn_alpha`` takes a fixed-point step of the
+    document prior after every epoch; ``alpha`` must then be a list of k values, which is updated in place.
     R = 0 never synchronises until the end: every bucket goes on with its own differences and the counts of the start.
     """
     cut = cut or (lambda df: df.checkpoint())
     counts = cut(long_counts(local))
     unsent = None
     step = 0
+    levels: list[float] = []
+    if learn_alpha and not isinstance(alpha, list):
+        raise ValueError("alpha must be a list where it is learned")
     for epoch in range(1, epochs + 1):
         for r in range(max(1, rounds_per_epoch)):
             part = F.pmod(F.xxhash64("doc_id", F.lit("round")), F.lit(max(1, rounds_per_epoch))) == r
@@ -237,6 +247,17 @@ def fit(local: DataFrame, k: int, vocab_size: int, epochs: int, rounds_per_epoch
                     counts = cut(long_counts(local))
         if trace is not None:
             trace(epoch, local, counts)
+        if tol is not None or learn_alpha:
+            ndk = doc_counts(local)
+            if tol is not None:
+                from latentspark.operators.metrics import topic_log_lik
+
+                levels.append(topic_log_lik(long_counts(local), ndk, vocab_size, k, alpha, beta).first()[0])
+                if stop_when(levels, tol):
+                    break
+            if learn_alpha:
+                for r in alpha_step(ndk, k, alpha).collect():  # k rows at most
+                    alpha[r["topic"]] = max(r["alpha"], 1e-6)
         if stop is not None and stop():
             break
     return local, counts

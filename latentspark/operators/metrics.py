@@ -8,10 +8,11 @@ from latentspark.functions.special import lgamma
 from latentspark.operators.lda import ALPHA, BETA
 
 
-def topic_log_lik(nwk: DataFrame, ndk: DataFrame, vocab_size: int, k: int, alpha: float = ALPHA, beta: float = BETA) -> DataFrame:
+def topic_log_lik(nwk: DataFrame, ndk: DataFrame, vocab_size: int, k: int, alpha: float | list[float] = ALPHA, beta: float = BETA) -> DataFrame:
     """Joint log-likelihood of words and topics with the parameters integrated out.
 
-    Cells are grouped by their count first, so log-gamma is evaluated once for each distinct count.
+    Cells are grouped by their count first, so log-gamma is evaluated once for each distinct count (and topic, where
+    ``alpha`` is a list of a prior for each topic).
     """
     def cells(df: DataFrame, prior: float) -> DataFrame:
         hist = df.groupBy("n").agg(F.count(F.lit(1)).alias("c"))
@@ -21,7 +22,14 @@ def topic_log_lik(nwk: DataFrame, ndk: DataFrame, vocab_size: int, k: int, alpha
         hist = df.groupBy(key).agg(F.sum("n").alias("n")).groupBy("n").agg(F.count(F.lit(1)).alias("c"))
         return hist.agg(F.sum(F.col("c") * (lgamma(F.lit(prior)) - lgamma(F.col("n") + F.lit(prior)))).alias("x"))
 
-    parts = cells(nwk, beta).unionByName(totals(nwk, "topic", vocab_size * beta)).unionByName(cells(ndk, alpha)).unionByName(totals(ndk, "doc_id", k * alpha))
+    if isinstance(alpha, list):
+        prior = F.element_at(F.array(*[F.lit(float(a)) for a in alpha]), F.col("topic") + 1)
+        hist = ndk.groupBy("topic", "n").agg(F.count(F.lit(1)).alias("c"))
+        docs = hist.agg(F.sum(F.col("c") * (lgamma(F.col("n") + prior) - lgamma(prior))).alias("x"))
+    else:
+        docs = cells(ndk, alpha)
+    whole = sum(alpha) if isinstance(alpha, list) else k * alpha
+    parts = cells(nwk, beta).unionByName(totals(nwk, "topic", vocab_size * beta)).unionByName(docs).unionByName(totals(ndk, "doc_id", whole))
     return parts.agg(F.sum("x").alias("log_lik"))
 
 

@@ -130,6 +130,112 @@ def log_student_full(x: np.ndarray, n: float, s: np.ndarray, outer: np.ndarray,
     return float(g[0] - g[1] - d / 2 * math.log(dof * math.pi) - np.log(np.diag(chol)).sum() - (dof + d) / 2 * math.log1p(y @ y / dof))
 
 
+def full_stats(z: DataFrame, dims: list[str]) -> DataFrame:
+    """(j, n, s ARRAY, ss ARRAY): counts, sums and products of all pairs of coordinates, combined map-side."""
+    pairs = [F.sum(F.col(a) * F.col(b)) for a in dims for b in dims]
+    return z.groupBy(F.col("z").alias("j")).agg(F.count(F.lit(1)).alias("n"), F.array(*[F.sum(d).cast("double") for d in dims]).alias("s"), F.array(*[x.cast("double") for x in pairs]).alias("ss"))
+
+
+def _full_arrays(z: DataFrame, dims: list[str], k: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    d = len(dims)
+    n, s, ss = np.zeros(k), np.zeros((k, d)), np.zeros((k, d, d))
+    for r in full_stats(z, dims).collect():  # k rows
+        n[r["j"]], s[r["j"]], ss[r["j"]] = r["n"], r["s"], np.reshape(r["ss"], (d, d))
+    return n, s, ss
+
+
+def _log_full(x: np.ndarray, z: np.ndarray, n: np.ndarray, s: np.ndarray, ss: np.ndarray, k0: float = 0.1, v0: float | None = None) -> np.ndarray:
+    """(rows, k): log predictives with a full covariance, every row's own component taken without the row."""
+    (rows, d), k = x.shape, len(n)
+    v0 = v0 or d + 2.0
+    out = np.empty((rows, k))
+
+    def student(y: np.ndarray, cn, cs, css) -> np.ndarray:
+        kn, dof = k0 + cn, v0 + cn - d + 1
+        mean = cs / kn[:, None]
+        scale = np.eye(d) + css - cs[:, :, None] * cs[:, None, :] / kn[:, None, None]
+        chol = np.linalg.cholesky(scale * ((kn + 1) / (kn * dof))[:, None, None])
+        r = np.linalg.solve(chol, (y - mean)[:, :, None])[:, :, 0]
+        g = lgamma_array((dof + d) / 2) - lgamma_array(dof / 2)
+        return g - d / 2 * np.log(dof * math.pi) - np.log(np.diagonal(chol, axis1=1, axis2=2)).sum(1) - (dof + d) / 2 * np.log1p((r * r).sum(1) / dof)
+
+    for j in range(k):
+        kn, dof = k0 + n[j], v0 + n[j] - d + 1
+        chol = np.linalg.cholesky((np.eye(d) + ss[j] - np.outer(s[j], s[j]) / kn) * (kn + 1) / (kn * dof))
+        r = np.linalg.solve(chol, (x - s[j] / kn).T)
+        g = lgamma_array(np.array([(dof + d) / 2, dof / 2]))
+        out[:, j] = g[0] - g[1] - d / 2 * math.log(dof * math.pi) - np.log(np.diag(chol)).sum() - (dof + d) / 2 * np.log1p((r * r).sum(0) / dof)
+        own = np.flatnonzero(z == j)
+        step = max(1, (1 << 21) // (d * d))  # matrices of a step hold 16 MB
+        for i in range(0, len(own), step):
+            at = own[i : i + step]
+            y = x[at]
+            out[at, j] = student(y, np.full(len(at), n[j] - 1), s[j] - y, ss[j] - y[:, :, None] * y[:, None, :])
+    return out
+
+
+def _drawn(logs: np.ndarray, u: np.ndarray) -> np.ndarray:
+    p = np.cumsum(np.exp(logs - logs.max(1, keepdims=True)), 1)
+    return np.minimum((p <= (u * p[:, -1])[:, None]).sum(1), logs.shape[1] - 1).astype(np.int32)
+
+
+def _redraw(z: DataFrame, dims: list[str], logs, seed: int, epoch: int) -> DataFrame:
+    """(id, x.., z) with z drawn from logs(x, z) in Arrow batches."""
+    others = [c for c in z.columns if c != "z"]
+
+    def run(batches):
+        for b in batches:
+            t = pa.Table.from_batches([b])
+            x = np.stack([t.column(d).to_numpy() for d in dims], 1).astype(float)
+            zs = _drawn(logs(x, t.column("z").to_numpy()), t.column("_u").to_numpy()) if len(x) else np.zeros(0, np.int32)
+            yield pa.RecordBatch.from_arrays([*[b.column(b.schema.get_field_index(c)) for c in others], pa.array(zs)], [*others, "z"])
+
+    from pyspark.sql.types import IntegerType, StructField, StructType
+
+    schema = StructType([*[z.schema[c] for c in others], StructField("z", IntegerType())])
+    return z.withColumn("_u", uniform(seed, epoch, "id")).mapInArrow(run, schema)
+
+
+def sweep_full(z: DataFrame, dims: list[str], k: int, seed: int = 3, epoch: int = 1) -> DataFrame:
+    """Collapsed sweep with a full covariance integrated out; every point reads the epoch's statistics less itself."""
+    n, s, ss = _full_arrays(z, dims, k)
+    return _redraw(z, dims, lambda x, at: np.log(n - (at[:, None] == np.arange(k)) + 1.0) + _log_full(x, at, n, s, ss), seed, epoch)
+
+
+def draw_gaussian(n: float, s: np.ndarray, ss: np.ndarray, rng: np.random.Generator, cov: str = "full", k0: float = 0.1, v0: float | None = None, a0: float = 1.0, b0: float = 1.0) -> tuple[np.ndarray, np.ndarray]:
+    """A mean and a covariance from their posterior: normal-inverse-Wishart (``full``) or normal-inverse-gamma by coordinate (``diag``)."""
+    d = len(s)
+    kn = k0 + n
+    mean = s / kn
+    if cov == "diag":
+        var = (b0 + (np.diag(ss) - s * s / kn) / 2) / rng.standard_gamma(a0 + n / 2, d)
+        return mean + rng.standard_normal(d) * np.sqrt(var / kn), np.diag(var)
+    if cov != "full":
+        raise ValueError(cov)
+    vn = (v0 or d + 2.0) + n
+    scale = np.eye(d) + ss - np.outer(s, s) / kn
+    low = np.tril(rng.standard_normal((d, d)), -1) + np.diag(np.sqrt(rng.chisquare(vn - np.arange(d))))
+    root = np.linalg.cholesky(scale) @ np.linalg.inv(low).T  # root root' is inverse Wishart
+    return mean + root @ rng.standard_normal(d) / math.sqrt(kn), root @ root.T
+
+
+def gibbs_gaussian(points: DataFrame, dims: list[str], k: int, epochs: int, cov: str = "full", seed: int = 3, cut=None) -> DataFrame:
+    """Alternate drawn means and spreads of k components, and memberships given them; ``cov``: diag or full."""
+    z = init_memberships(points, k, seed)
+    for epoch in range(1, epochs + 1):
+        n, s, ss = _full_arrays(z, dims, k)
+        drawn = [draw_gaussian(n[j], s[j], ss[j], np.random.Generator(np.random.Philox(key=[seed * 1_000_003 + epoch, j])), cov) for j in range(k)]
+        roots = [(m, np.linalg.cholesky(c)) for m, c in drawn]
+
+        def logs(x: np.ndarray, _: np.ndarray, roots=roots) -> np.ndarray:
+            return np.stack([-np.log(np.diag(c)).sum() - 0.5 * (np.linalg.solve(c, (x - m).T) ** 2).sum(0) for m, c in roots], 1)
+
+        z = _redraw(z, dims, logs, seed, epoch)
+        if cut is not None:
+            z = cut(z)
+    return z
+
+
 def _sweep_rows(x: np.ndarray, z: np.ndarray, k: int, n: np.ndarray, s: np.ndarray, u: np.ndarray, sigma: float, tau: float) -> None:
     """Sequential collapsed updates in place, statistics live."""
     for i in range(len(x)):

@@ -148,6 +148,25 @@ def pf_vs_single(spark, sf):
     return a.unionByName(C.spread(u, [1, 16], "prior").withColumn("proposal", F.lit("prior")))
 
 
+@query()
+def pf_resampled(spark, sf):
+    """Error of the evidence by filters that resample, by their number of particles; the prior proposal."""
+    return C.resampled_spread(users(spark, sf), [1, 4, 16, 64], "prior")
+
+
+@query()
+def pf_own_proposal(spark, sf):
+    """A proposal of the caller's own: the root of the one-step posterior."""
+    return C.log_evidence(C.particles(users(spark, sf), 16, lambda prior, e: [F.sqrt(p * x) for p, x in zip(prior, e, strict=True)]))
+
+
+@query(f"WITH RECURSIVE {FORWARD} SELECT key, round(arg_max(ll + ln(a + c + d), t), 6) AS log_lik FROM f GROUP BY key")
+def hmm_model_tables(spark, sf):
+    """The likelihood under a model that comes from tables."""
+    model = C.ChainModel.from_tables(*C.EXAMPLE.to_tables(spark))
+    return users(spark, sf).select("key", F.round(C.forward(F.col("obs"), model=model)["ll"], 6).alias("log_lik"))
+
+
 @query("SELECT conv_id, turn, role, lag(role) OVER (PARTITION BY conv_id ORDER BY turn) AS before, (turn - lag(turn) OVER (PARTITION BY conv_id ORDER BY turn))::BIGINT AS gap FROM conversations")
 def conv_turns(spark, sf):
     from pyspark.sql import Window as W

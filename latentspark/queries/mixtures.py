@@ -103,6 +103,29 @@ def planes(spark, sf) -> DataFrame:
     return li.select((F.col("l_orderkey") * 1000 + nth).alias("id"), (F.col("l_quantity") / 10).alias("x"), (F.col("l_discount") * 20).alias("y"))
 
 
+@query("""WITH li AS (SELECT l_orderkey * 1000 + row_number() OVER (PARTITION BY l_orderkey ORDER BY l_linenumber, l_partkey, l_suppkey, l_extendedprice, l_shipdate) AS id, l_quantity::DOUBLE / 10 AS x, l_discount::DOUBLE * 20 AS y FROM lineitem)
+SELECT floor(('0x' || substr(md5('3:0:' || id), 1, 13))::BIGINT / 4503599627370496e0 * 3)::INTEGER AS j, count(*)::BIGINT AS n, round(sum(x), 4) AS s_x, round(sum(y), 4) AS s_y, round(sum(x * x), 4) AS ss_xx, round(sum(x * y), 4) AS ss_xy, round(sum(y * y), 4) AS ss_yy FROM li GROUP BY 1""")
+def mix_full_stats(spark, sf):
+    """Statistics of components with a full covariance."""
+    s = M.full_stats(M.init_memberships(planes(spark, sf), 3, 3), ["x", "y"])
+    cells = [F.round(F.get("s", F.lit(i)), 4).alias(f"s_{c}") for i, c in enumerate("xy")] + [F.round(F.get("ss", F.lit(i)), 4).alias(f"ss_{c}") for i, c in ((0, "xx"), (1, "xy"), (3, "yy"))]
+    return s.select("j", "n", *cells)
+
+
+@query()
+def mix_frozen_full(spark, sf):
+    """The frozen sweep with unknown means and full covariances."""
+    return M.sweep_full(M.init_memberships(planes(spark, sf), 3, SEED), ["x", "y"], 3, seed=SEED).select("id", "z")
+
+
+@query()
+def mix_drawn_spread(spark, sf):
+    """Means and full covariances are drawn, then memberships given them: two epochs."""
+    from latentspark.operators.snapshot import materialiser
+
+    return M.gibbs_gaussian(planes(spark, sf), ["x", "y"], 3, 2, seed=SEED, cut=materialiser(spark)).select("id", "z")
+
+
 @query()
 def mix_seq_collapsed(spark, sf):
     """Sequential collapsed sampler: one worker, live statistics."""

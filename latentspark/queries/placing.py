@@ -51,6 +51,14 @@ def place_moves(spark, sf):
     return k.agg(F.count(F.lit(1)).alias("keys"), F.sum(F.when(a != b, 1).otherwise(0)).alias("moved"), F.sum(F.when((a != b) & (b != 16), 1).otherwise(0)).alias("strays"))
 
 
+@query(f"WITH {min_sql('part', 'p_partkey', 16, 'a')}, {min_sql('part', 'p_partkey', 15, 'b')} SELECT count(*)::BIGINT AS keys, (count(*) FILTER (a.server <> b.server))::BIGINT AS moved, (count(*) FILTER (a.server <> b.server AND a.server <> 15))::BIGINT AS strays FROM a JOIN b USING (key)")
+def place_removal(spark, sf):
+    """The last server leaves: only its keys move."""
+    k = keys(spark, sf)
+    a, b = P.place(F.col("key"), 16), P.place(F.col("key"), 15)
+    return k.agg(F.count(F.lit(1)).alias("keys"), F.sum(F.when(a != b, 1).otherwise(0)).alias("moved"), F.sum(F.when((a != b) & (a != 15), 1).otherwise(0)).alias("strays"))
+
+
 @query("SELECT count(*)::BIGINT AS keys, (count(*) FILTER (p_partkey % 16 <> p_partkey % 17))::BIGINT AS moved FROM part")
 def place_modulo_moves(spark, sf):
     return P.moved_fraction(keys(spark, sf), P.place_modulo(F.col("key"), 16), P.place_modulo(F.col("key"), 17))
