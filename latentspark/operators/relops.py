@@ -69,3 +69,16 @@ def hash_sample(df: DataFrame, fraction: float, seed: int, *keys: str) -> DataFr
 
 def changed_keys(new: DataFrame, old: DataFrame) -> DataFrame:
     return new.exceptAll(old)
+
+
+def count_min(df: DataFrame, key: str, depth: int = 4, width: int = 256) -> DataFrame:
+    """(key, n, estimate): exact counts beside those of a count-min sketch; null keys are left out.
+
+    The sketch is depth * width cells whatever the number of keys; sketches of parts add up by cell.
+    """
+    n = df.where(F.col(key).isNotNull()).groupBy(F.col(key).alias("key")).agg(F.count(F.lit(1)).alias("n"))
+    at = n.withColumn("row", F.explode(F.sequence(F.lit(0), F.lit(depth - 1))))
+    digits = F.substring(F.md5(F.concat_ws(":", F.col("row").cast("string"), F.col("key").cast("string"))), 1, 8)
+    at = at.withColumn("cell", F.conv(digits, 16, 10).cast("long") % width)
+    sketch = at.groupBy("row", "cell").agg(F.sum("n").alias("total"))
+    return at.join(F.broadcast(sketch), ["row", "cell"]).groupBy("key").agg(F.max("n").alias("n"), F.min("total").alias("estimate"))  # depth * width rows

@@ -264,6 +264,28 @@ def json_props(spark, sf):
     return load(spark, sf, "events").groupBy(F.floor(k / 10).cast("int").alias("decade")).agg(F.count(F.lit(1)).alias("n"))
 
 
+@query("""WITH n AS (SELECT l_partkey AS key, count(*)::BIGINT AS n FROM lineitem GROUP BY 1), c AS (SELECT key, n, r, ('0x' || substr(md5(r || ':' || key), 1, 8))::BIGINT % 256 AS cell FROM n, range(0, 4) t(r)),
+s AS (SELECT r, cell, sum(n)::BIGINT AS total FROM c GROUP BY 1, 2) SELECT key, max(n) AS n, min(total) AS estimate FROM c JOIN s USING (r, cell) GROUP BY key""")
+def sketch_count_min(spark, sf):
+    """Line items of a part, exact and by a count-min sketch of 1,024 cells."""
+    return R.count_min(load(spark, sf, "lineitem").select("l_partkey"), "l_partkey")
+
+
+@query("SELECT c_custkey, c_name FROM customer c WHERE EXISTS (SELECT 1 FROM orders o WHERE o.o_custkey = c.c_custkey AND o.o_totalprice > 300000)")
+def sql_exists(spark, sf):
+    """SQL with frames and a parameter in it: a correlated EXISTS becomes a semi join."""
+    text = "SELECT c_custkey, c_name FROM {c} c WHERE EXISTS (SELECT 1 FROM {o} o WHERE o.o_custkey = c.c_custkey AND o.o_totalprice > :least)"
+    return spark.sql(text, args={"least": 300000}, c=load(spark, sf, "customer"), o=load(spark, sf, "orders"))
+
+
+@query("SELECT o_orderkey, o_custkey FROM orders o WHERE o_totalprice > 1.5 * (SELECT avg(i.o_totalprice) FROM orders i WHERE i.o_custkey = o.o_custkey)")
+def sql_correlated(spark, sf):
+    """Orders well above their customer's mean: a correlated scalar subquery becomes an aggregate and a join."""
+    text = "SELECT o_orderkey, o_custkey FROM {a} o WHERE o_totalprice > :times * (SELECT avg(i.o_totalprice) FROM {b} i WHERE i.o_custkey = o.o_custkey)"
+    orders = load(spark, sf, "orders").select("o_orderkey", "o_custkey", "o_totalprice")
+    return spark.sql(text, args={"times": 1.5}, a=orders, b=orders.select("o_custkey", "o_totalprice"))
+
+
 @query()
 def approx_vocab(spark, sf):
     """Sketches beside exact values: distinct words and the median document length."""
