@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import Column, DataFrame, SparkSession, functions as F
 
 from .decontaminate import contaminated
-from .editprint import edit_fingerprints
+from .editprint import edit_fingerprints, near_pairs
 from .html_text import extract_text
 from .kernel import table
 from .langid import language_id
@@ -114,8 +114,13 @@ def op10_edit_fingerprint(spark: SparkSession, sf_dir: str) -> DataFrame:
     return edit_fingerprints(table(spark, sf_dir, "documents"))
 
 
+def edit_near_pairs(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Bands and verification of operator 10: pairs of fingerprints alike, one text for each fingerprint, and the links of equal ones to it."""
+    return near_pairs(table(spark, sf_dir, "documents"))
+
+
 def queries() -> dict[str, Query]:
-    return {"op1_ngram_join": op1_ngram_join, "op2_line_dedup": op2_line_dedup, "op3_toxicity": op3_toxicity, "op4_weak_quality": op4_weak_quality, "op5_mix_sources": op5_mix_sources, "op6_decontaminate": op6_decontaminate, "op7_language_id": op7_language_id, "op8_context_mixing": op8_context_mixing, "op9_html_text": op9_html_text, "op10_edit_fingerprint": op10_edit_fingerprint}
+    return {"op1_ngram_join": op1_ngram_join, "op2_line_dedup": op2_line_dedup, "op3_toxicity": op3_toxicity, "op4_weak_quality": op4_weak_quality, "op5_mix_sources": op5_mix_sources, "op6_decontaminate": op6_decontaminate, "op7_language_id": op7_language_id, "op8_context_mixing": op8_context_mixing, "op9_html_text": op9_html_text, "op10_edit_fingerprint": op10_edit_fingerprint, "edit_near_pairs": edit_near_pairs}
 
 
 def oracle_sql() -> dict[str, str]:

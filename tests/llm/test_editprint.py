@@ -108,3 +108,18 @@ def test_near_pairs_in_crowded_buckets_equal_brute_force(spark):
         found = {(r["a"], r["b"]): r["likeness"] for r in E.near_pairs(spark.createDataFrame(rows, DOC), least, block=16).collect()}
         assert found == {k: x for k, x in near.items() if x >= least and keys[k[0]] & keys[k[1]]}
         assert len(found) >= 0.95 * sum(x >= least for x in near.values())
+
+
+def test_query_of_near_pairs_finds_what_all_pairs_hold(spark):
+    from latentspark.llm.queries import queries
+
+    sf = "/root/testdata/sf0.001"
+    rows = sorted((r["doc_id"], (r["text"] or "").encode()) for r in spark.read.parquet(f"{sf}/documents.parquet").collect())
+    first = {}
+    for (i, _), p in zip(rows, E.fingerprints([t for _, t in rows]), strict=True):
+        first.setdefault(p, []).append(i)
+    one = sorted((ids[0], p) for p, ids in first.items())
+    want = {(ids[0], i) for ids in first.values() for i in ids[1:]}
+    want |= {(i, j) for n, (i, p) in enumerate(one) for j, q in one[n + 1 :] if E.likeness(p, q) >= 0.5}
+    got = {(r["a"], r["b"]) for r in queries()["edit_near_pairs"](spark, sf).collect()}
+    assert got <= want and len(got) >= 0.9 * len(want)
