@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
 from latentspark.operators import lda, metrics
+from latentspark.operators.snapshot import materialiser
 from latentspark.registry import query
 from latentspark.sources import tables as T
 
@@ -221,10 +222,12 @@ def lda_alpha_step(spark, sf):
 @query()
 def lda_replica_delta(spark, sf):
     """Differences of one replica sweep over eight buckets."""
-    z, vocab = start(spark, sf)
-    local = lda.to_local(z, 8)
-    counts = lda.count_word_topic(z)
-    swept = lda.sweep_replica(local, lda.word_rows(counts, K), lda.count_topic(z), K, v_size(vocab), 1, SEED)
+    cut = materialiser(spark)
+    docs = T.load(spark, sf, "documents").select("doc_id", "text")
+    vocab = T.number_words(T.tokenise(docs), 20, cut)
+    local = cut(lda.local_from_texts(docs, vocab, K, 8, SEED))
+    counts = cut(lda.long_counts(local))
+    swept = lda.sweep_replica(local, lda.word_rows(counts, K), counts.groupBy("topic").agg(F.sum("n").alias("n")), K, v_size(vocab), 1, SEED, texts=False)
     return swept.where("kind = 1").groupBy("word_id", "topic").agg(F.sum("delta").alias("delta"), F.count_distinct("bucket").alias("senders"))
 
 
